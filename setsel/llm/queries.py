@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import licenses, mixing, packing, sharding, urls
+from . import fingerprints, licenses, mixing, packing, sharding, simhash, urls
 from .common import table
 
 SHARD_LIMIT = 4 << 20
@@ -41,12 +41,22 @@ def op6_extendible_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard(table(spark, sf_dir, "documents"), SHARD_LIMIT)
 
 
+def op7_prefix_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.compare(table(spark, sf_dir, "documents"))
+
+
+def op9_simhash_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.classes(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_mix_sources": op1_mix_sources,
         "op3_pack_lengths": op3_pack_lengths,
         "op4_url_filter": op4_url_filter,
         "op8_license_scan": op8_license_scan,
+        "op9_simhash_classes": op9_simhash_classes,
+        "op7_prefix_fingerprints": op7_prefix_fingerprints,
         "op6_extendible_shards": op6_extendible_shards,
     }
 
