@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import fingerprints, licenses, mixing, packing, sharding, simhash, urls
+from . import fingerprints, licenses, mixing, packing, quality, sharding, simhash, urls
 from .common import table
 
 SHARD_LIMIT = 4 << 20
@@ -18,6 +18,11 @@ def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return plan.where(F.col("pass") == 0).select("doc_id", "size", "source_size", "target", "taken", F.col("shard").alias("first_shard"))
 
 
+def op2_quality_grades(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return quality.classify(docs, quality.learn(docs, quality.graded(table(spark, sf_dir, "labels"))))
+
+
 def op3_pack_lengths(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
@@ -52,6 +57,7 @@ def op9_simhash_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_mix_sources": op1_mix_sources,
+        "op2_quality_grades": op2_quality_grades,
         "op3_pack_lengths": op3_pack_lengths,
         "op4_url_filter": op4_url_filter,
         "op8_license_scan": op8_license_scan,
