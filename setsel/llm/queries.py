@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import fingerprints, licenses, mixing, packing, quality, sharding, simhash, urls
+from . import ann, fingerprints, licenses, mixing, packing, quality, sharding, simhash, urls
 from .common import table
 
 SHARD_LIMIT = 4 << 20
@@ -54,6 +54,10 @@ def op9_simhash_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.classes(table(spark, sf_dir, "documents"))
 
 
+def op10_multiprobe_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann.neighbours(table(spark, sf_dir, "embeddings"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_mix_sources": op1_mix_sources,
@@ -63,6 +67,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op8_license_scan": op8_license_scan,
         "op9_simhash_classes": op9_simhash_classes,
         "op7_prefix_fingerprints": op7_prefix_fingerprints,
+        "op10_multiprobe_neighbours": op10_multiprobe_neighbours,
         "op6_extendible_shards": op6_extendible_shards,
     }
 
