@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import ann, fingerprints, licenses, mixing, packing, quality, sharding, simhash, urls
+from . import ann, fingerprints, licenses, mixing, packing, quality, sharding, simhash, suffixes, urls
 from .common import table
 
 SHARD_LIMIT = 4 << 20
@@ -42,6 +42,10 @@ def op8_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan(table(spark, sf_dir, "documents"))
 
 
+def op5_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixes.report(table(spark, sf_dir, "documents"))
+
+
 def op6_extendible_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard(table(spark, sf_dir, "documents"), SHARD_LIMIT)
 
@@ -68,6 +72,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op9_simhash_classes": op9_simhash_classes,
         "op7_prefix_fingerprints": op7_prefix_fingerprints,
         "op10_multiprobe_neighbours": op10_multiprobe_neighbours,
+        "op5_suffix_dedup": op5_suffix_dedup,
         "op6_extendible_shards": op6_extendible_shards,
     }
 
