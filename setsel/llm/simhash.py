@@ -140,12 +140,16 @@ def keys_of(fps: np.ndarray, parts: list[tuple[list[int], int]]) -> Iterator[np.
             yield (v & mask) | np.uint64(i << 60 | j << 40)
 
 
+def _near(a: np.ndarray, b: np.ndarray, radius: int) -> np.ndarray:
+    return np.bitwise_count(a ^ b).sum(axis=-1, dtype=np.int32) <= radius
+
+
 def _roots(a: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
     """Links that connect the rows of one group as all pairs within `radius` would; compares in slices."""
     root = np.arange(len(a))
     left, right = [], []
     for lo in range(0, len(a), 256):
-        near = np.bitwise_count(a[lo : lo + 256, None] ^ a[None, :]) <= radius
+        near = _near(a[lo : lo + 256, None], a[None, :], radius)
         for i in range(near.shape[0]):
             r = np.unique(root[np.flatnonzero(near[i, : lo + i + 1])])
             if len(r) > 1:
@@ -155,64 +159,71 @@ def _roots(a: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
     return np.array(left, np.int64), np.array(right, np.int64)
 
 
-def _linked(key: np.ndarray, fp: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """Links among rows that are sorted by key: small groups at once, by distance in the order; larger ones by slices."""
+def linked(key: np.ndarray, node: np.ndarray, fp: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
+    """Links among nodes that are sorted by key: small groups at once, by distance in the order; larger ones by slices.
+
+    fp: a row of 64-bit words for each node.
+    """
     cuts = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
     size = np.diff(np.concatenate([cuts, [len(key)]]))
-    out_a, out_b = [], []
-    per_row = np.repeat(size, size)
-    few = per_row <= 24
+    few = np.repeat(size, size) <= 24
+    out_a, out_b = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
     for d in range(1, 24):
         i = np.flatnonzero((key[d:] == key[:-d]) & few[d:])
         if not len(i):
             break
-        i = i[np.bitwise_count(fp[i] ^ fp[i + d]) <= radius]
-        out_a.append(fp[i])
-        out_b.append(fp[i + d])
+        i = i[_near(fp[i], fp[i + d], radius)]
+        out_a.append(node[i])
+        out_b.append(node[i + d])
     for at in np.flatnonzero(size > 24):
-        own = fp[cuts[at] : cuts[at] + size[at]]
-        x, y = _roots(own, radius)
-        out_a.append(own[x])
-        out_b.append(own[y])
-    none = np.zeros(0, np.uint64)
-    return np.concatenate([none, *out_a]), np.concatenate([none, *out_b])
-
+        own = slice(cuts[at], cuts[at] + size[at])
+        x, y = _roots(fp[own], radius)
+        out_a.append(node[own][x])
+        out_b.append(node[own][y])
+    return np.concatenate(out_a), np.concatenate(out_b)
 
-def links(distinct: DataFrame, n: int, radius: int = 3) -> DataFrame:
-    """(a, b): links between distinct fingerprints that connect them as all links within `radius` would."""
-    sample = distinct.orderBy(F.xxhash64(F.lit("sample"), "fp")).limit(2 * SAMPLE).toPandas()["fp"].to_numpy(np.int64).view(np.uint64)
-    parts = plan(sample, n, radius) if len(sample) else [(list(range(32)), 1), (list(range(32, 64)), radius - 2)]
 
-    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            fp = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)
-            for k in keys_of(fp, parts):
-                yield pa.RecordBatch.from_arrays([pa.array(k.view(np.int64)), pa.array(fp.view(np.int64))], names=["key", "fp"])
-
-    keyed = distinct.select("fp").mapInArrow(spread, "key long, fp long")
+def connect(keyed: DataFrame, words: list[str], radius: int) -> DataFrame:
+    """(a, b) links between the nodes of rows (key, node, words...) that share a key; heavy keys meet block by block."""
     large = written(keyed.groupBy("key").count().where(F.col("count") > BLOCK), "large-keys")
     n_large = large.count()
     if n_large:
         blocks = F.ceil(F.col("count") / BLOCK).cast("int")
         cut = keyed.join(small(large.select("key", blocks.alias("n")), n_large), "key", "left")
-        own = F.pmod(F.xxhash64(F.lit("block"), "fp"), F.col("n")).cast("int")
-        cut = cut.withColumn("own", own).withColumn("other", F.explode(F.when(F.col("n").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.col("n") - 1))))
-        keyed = cut.select("key", F.when(F.col("n").isNull(), F.lit(0)).otherwise(F.least("own", "other") * F.col("n") + F.greatest("own", "other")).alias("sub"), "fp")
-        keyed = keyed.select(F.xxhash64("key", "sub").alias("key"), "fp")  # a clash only adds candidates
+        cut = cut.withColumn("own", F.pmod(F.xxhash64(F.lit("block"), "node"), F.col("n")).cast("int"))
+        cut = cut.withColumn("other", F.explode(F.when(F.col("n").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.col("n") - 1))))
+        sub = F.when(F.col("n").isNull(), F.lit(0)).otherwise(F.least("own", "other") * F.col("n") + F.greatest("own", "other"))
+        keyed = cut.select(F.xxhash64("key", sub).alias("key"), "node", *words)  # a clash only adds candidates
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        key, fp = np.zeros(0, np.int64), np.zeros(0, np.uint64)
+        key, node, fp = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros((0, len(words)), np.uint64)
         for batch in itertools.chain(batches, [None]):
             if batch is not None:
-                key = np.concatenate([key, batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64)])
-                fp = np.concatenate([fp, batch.column(1).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)])
+                cols = [c.to_numpy(zero_copy_only=False).astype(np.int64) for c in batch.columns]
+                key, node = np.concatenate([key, cols[0]]), np.concatenate([node, cols[1]])
+                fp = np.concatenate([fp, np.stack(cols[2:], axis=1).view(np.uint64)])
             whole = len(key) if batch is None else int(np.searchsorted(key, key[-1])) if len(key) else 0
             if whole:
-                a, b = _linked(key[:whole], fp[:whole], radius)
-                yield pa.RecordBatch.from_arrays([pa.array(a.view(np.int64)), pa.array(b.view(np.int64))], names=["a", "b"])
-                key, fp = key[whole:], fp[whole:]
+                a, b = linked(key[:whole], node[:whole], fp[:whole], radius)
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+                key, node, fp = key[whole:], node[whole:], fp[whole:]
 
-    return keyed.repartition("key").sortWithinPartitions("key").mapInArrow(verify, "a long, b long").distinct()
+    return keyed.repartition("key").sortWithinPartitions("key").select("key", "node", *words).mapInArrow(verify, "a long, b long").distinct()
+
+
+def links(distinct: DataFrame, n: int, radius: int = 3) -> DataFrame:
+    """(a, b): links between distinct fingerprints that connect them as all links within `radius` would."""
+    sample = distinct.orderBy(F.xxhash64(F.lit("sample"), "fp")).limit(2 * SAMPLE).toPandas()["fp"].to_numpy(np.int64).view(np.uint64)
+    parts = plan(sample, n, radius) if len(sample) else [(list(range(32)), 1), (list(range(32, 64)), radius - 2)]
+
+    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            fp = batch.column(0).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)
+            for k in keys_of(fp, parts):
+                yield pa.RecordBatch.from_arrays([pa.array(k.view(np.int64)), pa.array(fp.view(np.int64))], names=["key", "fp"])
+
+    keyed = distinct.select("fp").mapInArrow(spread, "key long, fp long")
+    return connect(keyed.select("key", F.col("fp").alias("node"), "fp"), ["fp"], radius)
 
 
 def near_duplicates(prints: DataFrame, radius: int = 3) -> DataFrame:
