@@ -1,19 +1,519 @@
-"""The engine's registered queries and their DuckDB twins."""
+"""The engine's registered queries, and beside each its DuckDB twin."""
 
 from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from setsel import twins as t
+from setsel.functions.fixed import UNIT, tau_units
+from setsel.functions.hashing import DOMAIN, cutoff, h60
+from setsel.operators import baselines, distinct, estimate, exact, index, pruning, samples, weights
+from setsel.plans import metrics, workload
+from setsel.sources import tables
+from setsel.streaming import maintain
+
+Query = Callable[[SparkSession, str], DataFrame]
+
+#: Defaults of the registered queries: threshold, rate, number of drawn queries.
+TAU, RATE, M = 0.4, 0.05, 40
+C1, C2 = "order_part_names", "sentence_words"
+
+_held: dict[tuple, index.Index] = {}
+_queries: dict[str, tuple[Query, str | None]] = {}
+
+
+def indexed(spark: SparkSession, sf_dir: str, collection: str = C1, scheme: str = "tfidf", salt: int | str = 0) -> index.Index:
+    """The collection's index, cached for the queries of one session."""
+    key = (spark.sparkContext.applicationId, sf_dir, collection, scheme, salt)
+    if key not in _held:
+        _held[key] = index.build(tables.COLLECTIONS[collection](spark, sf_dir), scheme, salt, cache=True)
+    return _held[key]
+
+
+def asked(ix: index.Index, m: int = M) -> DataFrame:
+    return ix.queries(workload.drawn(ix, m))
+
+
+def registered(name: str, sql: str | None = None) -> Callable[[Query], Query]:
+    def note(f: Query) -> Query:
+        _queries[name] = f, sql
+        return f
+
+    return note
+
+
+def r4(c: Column | str) -> Column:
+    """Rounded to four digits."""
+    return F.round(F.col(c) if isinstance(c, str) else c, 4)
+
+
+def with_(*parts: str) -> str:
+    return "with " + ",\n    ".join(parts) + "\n"
+
+
+C1_INDEX, C1_Q = t.index(C1), t.queries(M)
+SAMPLE = f"sample as materialized (select * from postings where {t.kept(RATE)})"
+
+
+# --- substrate ---------------------------------------------------------------------------------------------------
+
+
+def _dictionary(name: str, collection: str) -> None:
+    @registered(name, with_(t.index(collection)) + "select token, df::bigint df, idf9, max_tf, list_size::bigint list_size, top_w9 from dict join stats using (token)")
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        ix = indexed(spark, d, collection)
+        return ix.dictionary.join(weights.list_stats(ix.postings), "token").select("token", "df", "idf9", "max_tf", "list_size", "top_w9")
+
+
+for _n, _c in (("token_dictionary", C1), ("dictionary_words", C2), ("dictionary_part_grams", "part_grams"), ("dictionary_customer_grams", "customer_grams"), ("dictionary_page_grams", "page_url_grams"), ("dictionary_brands", "order_brands"), ("dictionary_events", "user_events")):
+    _dictionary(_n, _c)
+
+
+@registered("set_lengths", with_(C1_INDEX) + "select sid, round(len, 6) len, size, set_max_tf, h from lens")
+def set_lengths(spark: SparkSession, d: str) -> DataFrame:
+    return indexed(spark, d).lengths.select("sid", F.round("len", 6).alias("len"), "size", "set_max_tf", "h")
+
+
+@registered("postings_stats", with_(C1_INDEX) + "select count(*) n, count(distinct sid) sets, count(distinct token) tokens, sum(w9)::bigint w9, sum(h % 1000003)::bigint h, max(tf) max_tf from postings")
+def postings_stats(spark: SparkSession, d: str) -> DataFrame:
+    p = indexed(spark, d).postings
+    return p.agg(F.count("*").alias("n"), F.count_distinct("sid").alias("sets"), F.count_distinct("token").alias("tokens"), F.sum("w9").alias("w9"), F.sum(F.col("h") % 1000003).alias("h"), F.max("tf").alias("max_tf"))
+
+
+@registered("ranked_lists", with_(C1_INDEX) + "select token, sid, w9, pos from (select token, sid, w9, row_number() over (partition by token order by w9 desc, sid) pos from postings) where pos <= 50")
+def ranked_lists(spark: SparkSession, d: str) -> DataFrame:
+    return index.ranked(indexed(spark, d).postings).where("pos <= 50").select("token", "sid", "w9", "pos")
+
+
+@registered("scores_top", with_(C1_INDEX, C1_Q, t.matches()) + "select qid, place, sid, score18 from (select qid, sid, score18, row_number() over (partition by qid order by score18 desc, sid)::int place from m) where place <= 10")
+def topk_similar(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    return estimate.similar(asked(ix), ix.postings, 10).select("qid", "place", "sid", "score18")
+
+
+_queries["topk_similar"] = _queries.pop("scores_top")
+
+
+@registered("bm25_exact", with_(C1_INDEX, C1_Q, """mean as (select avg(size) mean_size from lens),
+    p25 as (select token, sid, tf, floor(1e9 * tf / (tf + 1.2::double * (1 - 0.75::double + 0.75::double * size / mean_size)) + 0.5)::bigint w9, len, h from postings, mean),
+    mass as (select qid, sum(idf9)::bigint mass from q group by qid),
+    q25 as (select qid, token, rk, floor(1e9 * idf9 / mass + 0.5)::bigint qw9 from q join mass using (qid))""", t.matches("m", "p25", "q25")) + f"select qid, count(*) filter (where {t.reaches(TAU)}) exact, count(*) d from m group by qid")
+def bm25_exact(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d, scheme="bm25")
+    return exact.merge(asked(ix), ix.postings, TAU, "bm25").select("qid", "exact", "d")
+
+
+@registered("jaccard_exact", with_(C1_INDEX, C1_Q, "qs as (select qid, sum(qtf)::bigint qsize from q group by qid), mj as (select qid, sid, count(*) c, any_value(size) size from q join postings using (token) group by qid, sid)") + f"select qid, count(*) filter (where c * (1 + {TAU}::double) >= {TAU}::double * (qsize + size) - 1e-9) exact, count(*) d from mj join qs using (qid) group by qid")
+def jaccard_exact(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d, scheme="jaccard")
+    return exact.merge(asked(ix), ix.postings, TAU, "jaccard").select("qid", "exact", "d")
+
+
+# --- exact counts ------------------------------------------------------------------------------------------------
+
+
+@registered("exact_counts", with_(C1_INDEX, C1_Q, t.matches()) + "select qid, tau, exact from (select qid, 0.4::double tau, count(*) filter (where " + t.reaches(0.4) + ") exact from m group by qid union all select qid, 0.6, count(*) filter (where " + t.reaches(0.6) + ") from m group by qid union all select qid, 0.8, count(*) filter (where " + t.reaches(0.8) + ") from m group by qid)")
+def exact_counts(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    return exact.merge_many(asked(ix), ix.postings, workload.TAUS)
+
+
+EXACT = f"exact as (select qid, count(*) filter (where {t.reaches(TAU)}) exact, count(*) d from m group by qid)"
+
+_TA = with_(C1_INDEX, t.queries(10), "ranked as (select *, row_number() over (partition by token order by w9 desc, sid) pos from postings)", """rows as materialized (select qid, token, sid, pos, qw9 * w9 part from q join ranked using (token)),
+    sizes as (select qid, token, max(pos) size from rows group by 1, 2), last as (select qid, max(size) last, sum(size)::bigint total, count(*) lists from sizes group by qid),
+    depths as (select qid, unnest(range(1, last + 1)) p from last),
+    front as (select qid, p, coalesce(sum(part), 0) front from depths left join rows on rows.qid = depths.qid and rows.pos = depths.p group by depths.qid, p)""".replace("select qid, p, coalesce", "select depths.qid qid, p, coalesce"), f"""stop as (select qid, min(p) stop from front where front < {tau_units(TAU)} group by qid),
+    depth as (select qid, least(coalesce(stop, last), last) depth, total, lists from last left join stop using (qid)),
+    found as (select qid, sid, sum(part) score18, min(pos) seen, count(*) filter (where pos <= depth) by_order from rows join depth using (qid) group by qid, sid)""") + f"""select qid, any_value(depth.depth)::bigint depth, count(*) filter (where {t.reaches(TAU)}) exact, sum(by_order)::bigint sorted_acc, (count(*) * (any_value(lists) - 1))::bigint random_acc, any_value(total)::bigint total
+    from found join depth using (qid) where seen <= depth.depth group by qid"""
+
+
+@registered("exact_ta_cost", _TA)
+def exact_ta_cost(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    out = exact.ta(asked(ix, 10), index.ranked(ix.postings), TAU)
+    return out.select("qid", "depth", "exact", "sorted_acc", "random_acc", "total")
+
+
+@registered("exact_nra_counts", with_(C1_INDEX, t.queries(10), t.matches()) + f"select qid, count(*) filter (where {t.reaches(TAU)}) exact from m group by qid")
+def exact_nra_counts(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    return exact.nra(asked(ix, 10), index.ranked(ix.postings), TAU).select("qid", "exact")
+
+
+@registered("exact_nra_cost")
+def exact_nra_cost(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    return exact.nra_small(asked(ix, 10), index.ranked(ix.postings), TAU)
+
+
+# --- the estimator and its variants ------------------------------------------------------------------------------
+
+
+@registered("coordinated_sample_stats", with_(C1_INDEX) + f"select token, count(*) n, count(*) filter (where {t.kept(RATE)}) kept, count(*) filter (where {t.kept(0.01)}) kept_1, count(*) filter (where {t.kept(0.1)}) kept_10, coalesce(max(h) filter (where {t.kept(RATE)}), 0) h_max from postings group by token")
+def coordinated_sample_stats(spark: SparkSession, d: str) -> DataFrame:
+    p = indexed(spark, d).postings
+    by = {r: F.col("h") <= F.lit(cutoff(r)) for r in (RATE, 0.01, 0.1)}
+    return p.groupBy("token").agg(
+        F.count("*").alias("n"), F.count_if(by[RATE]).alias("kept"), F.count_if(by[0.01]).alias("kept_1"), F.count_if(by[0.1]).alias("kept_10"),
+        F.coalesce(F.max(F.when(by[RATE], F.col("h"))), F.lit(0)).alias("h_max"),
+    )
+
+
+def _sql_estimate(rate: float, scale: str, tau: float = TAU, gate: str = "true", m: int = M, read: str = "q", extra: str = "") -> str:
+    more = [extra] if extra else []
+    d = "left join (select qid, count(distinct sid) d from q join postings using (token) group by qid) using (qid)" if scale == "exact" else ""
+    return (
+        with_(C1_INDEX, t.queries(m), f"sample as materialized (select * from postings where {t.kept(rate)})", *more, t.matches("m", "sample", read), t.per_query("e", "m", tau, gate))
+        + f"select qid, coalesce(a, 0) a, coalesce(r, 0) r, coalesce(h_max, 0) h_max, round({t.scaled(rate, scale)}, 4) estimate from ids left join e using (qid) {d}"
+    )
+
+
+def _estimated(out: DataFrame) -> DataFrame:
+    return out.select("qid", "a", "r", "h_max", r4("estimate").alias("estimate"))
+
+
+for _name, _scale in (("coordinated_estimate", "observed_max"), ("estimate_cutoff_scale", "cutoff"), ("estimate_ratio_scale", "ratio"), ("estimate_exact_distinct", "exact")):
+
+    @registered(_name, _sql_estimate(RATE, _scale))
+    def _estimate(spark: SparkSession, d: str, scale: str = _scale) -> DataFrame:
+        ix = indexed(spark, d)
+        q = asked(ix)
+        return _estimated(estimate.coordinated(q, samples.coordinated(ix.postings, RATE), TAU, RATE, scale, exact=distinct.exact_union(q, ix.postings) if scale == "exact" else None))
+
+
+@registered("kmv_union_distinct", with_(C1_INDEX, C1_Q, SAMPLE, t.matches("m", "sample"), "f as (select qid, count(distinct sid) d from q join postings using (token) group by qid)") + f"select qid, d, r, h_max, round(d_hat, 4) d_hat, round(abs(d_hat - d) / d, 4) error from (select qid, r, h_max, case when r <= 1 or h_max = 0 then r::double else (r - 1) * {float(DOMAIN)!r}::double / h_max end d_hat from (select qid, count(distinct h) r, max(h) h_max from m group by qid)) join f using (qid)")
+def kmv_union_distinct(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    q = asked(ix)
+    found = distinct.sampled_union(q, samples.coordinated(ix.postings, RATE)).join(distinct.exact_union(q, ix.postings), "qid")
+    return found.select("qid", "d", "r", "h_max", r4("d_hat").alias("d_hat"), r4(F.abs(F.col("d_hat") - F.col("d")) / F.col("d")).alias("error"))
+
+
+@registered("kmv_fixed_distinct", with_(C1_INDEX, C1_Q, t.matches(), "k as (select qid, h from (select qid, h, row_number() over (partition by qid order by h) p from (select distinct qid, h from m)) where p <= 256)") + f"select qid, r, h_max, round(case when r < 256 then r::double else (r - 1) * {float(DOMAIN)!r}::double / h_max end, 4) d_hat from (select qid, count(*) r, max(h) h_max from k group by qid)")
+def kmv_fixed_distinct(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    return distinct.kmv_fixed(estimate.matches(asked(ix), ix.postings), 256).select("qid", "r", "h_max", r4("d_hat").alias("d_hat"))
+
+
+_LATTICE = [C1_INDEX, C1_Q, SAMPLE, t.matches("m", "sample"), f"cells as materialized (select qid, ranks, count(*) filter (where {t.reaches(TAU)}) a, count(*) r, max(h) h_max from m group by qid, ranks)"]
+
+for _name, _scope, _meets in (("post_stratified_estimate", "union", "list_has_any(n.ranks, c.ranks)"), ("post_stratified_exact_nodes", "exact", "n.ranks = c.ranks")):
+
+    @registered(_name, with_(*_LATTICE, f"pop as (select n.qid qid, n.ranks node, any_value(n.a) a, sum(c.r)::bigint r, max(c.h_max) h_max from cells n join cells c on n.qid = c.qid and {_meets} where n.a > 0 group by 1, 2)", f"e as (select qid, sum(a)::bigint a, count(*) nodes, sum({t.scaled(RATE)}) estimate from pop group by qid)") + "select qid, coalesce(a, 0)::bigint a, coalesce(nodes, 0) nodes, round(coalesce(estimate, 0), 4) estimate from ids left join e using (qid)")
+    def _stratified(spark: SparkSession, d: str, scope: str = _scope) -> DataFrame:
+        ix = indexed(spark, d)
+        out = estimate.post_stratified(asked(ix), samples.coordinated(ix.postings, RATE), TAU, RATE, scope)
+        return out.select("qid", F.col("a").cast("long").alias("a"), F.col("nodes").cast("long").alias("nodes"), r4("estimate").alias("estimate"))
+
+
+@registered("lattice_node_profile", with_(*_LATTICE) + "select nodes, count(*) queries from (select qid, count(*) filter (where a > 0) nodes from cells group by qid) group by nodes")
+def lattice_node_profile(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    return metrics.node_profile(estimate.lattice(asked(ix), samples.coordinated(ix.postings, RATE), TAU)).groupBy("nodes").agg(F.count("*").alias("queries"))
+
+
+#: Two rates on sentence words, and the number of queries there.
+Y, Z, CUT, M2 = 0.05, 0.15, 8.0, 20
+_TWO = [t.index(C2), t.queries(M2), f"two as materialized (select p.*, idf9 >= {int(CUT * UNIT)} heavy from postings p join dict using (token) where h <= case when idf9 >= {int(CUT * UNIT)} then {cutoff(Z)} else {cutoff(Y)} end)", f"""m as materialized (select qid, sid, sum(qw9 * w9)::bigint score18, sum(case when heavy then qw9 * w9 else 0 end)::bigint heavy18, any_value(h) h, bool_or(heavy) in_heavy, bool_or(not heavy) in_light, any_value(h) <= {cutoff(Y)} low from q join two using (token) group by qid, sid)"""]
+_PARTS = {"score": ("heavy18 >= {at}", "score18 >= {at} and not (heavy18 >= {at})"), "membership": ("score18 >= {at} and not in_light", "score18 >= {at} and in_light")}
+
+for _name, _part in (("two_rate_estimate", "score"), ("two_rate_membership", "membership")):
+    _one, _rest = (x.format(at=tau_units(TAU)) for x in _PARTS[_part])
+    _side = "case when r{i} = 0 then 0 else a{i} * (case when r{i} <= 1 or h{i} = 0 then r{i} / {x}::double else (r{i} - 1) * {p}::double / h{i} end) / r{i} end"
+
+    @registered(_name, with_(*_TWO, f"""e as (select qid, count(*) filter (where ({_one}) and in_heavy) a1, count(*) filter (where in_heavy) r1, coalesce(max(h) filter (where in_heavy), 0) h1,
+      count(*) filter (where ({_rest}) and low) a2, count(*) filter (where low) r2, coalesce(max(h) filter (where low), 0) h2 from m group by qid)""") + f"select qid, coalesce(a1, 0) a_heavy, coalesce(a2, 0) a_rest, round(coalesce({_side.format(i=1, x=Z, p=repr(float(DOMAIN)))} + {_side.format(i=2, x=Y, p=repr(float(DOMAIN)))}, 0), 4) estimate from ids left join e using (qid)")
+    def _two_rate(spark: SparkSession, d: str, part: str = _part) -> DataFrame:
+        ix = indexed(spark, d, C2)
+        out = estimate.two_rate(asked(ix, M2), samples.two_rate(ix.postings, ix.dictionary, CUT, Y, Z), TAU, Y, Z, part)
+        return out.select("qid", "a_heavy", "a_rest", r4("estimate").alias("estimate"))
+
+
+_GATES = f"""gates as materialized (select qid, token, rk, sum(qtf * (idf9 / 1e9) * (idf9 / 1e9)) over (partition by qid order by rk rows between current row and unbounded following) * {pruning.ROOM} / ({TAU}::double * qlen) gate,
+      least(sqrt(sum((qw9 / 1e9) * (qw9 / 1e9)) over w), sum((qw9 / 1e9) * (coalesce(top_w9, 0) / 1e9)) over w) * {pruning.ROOM} >= {TAU}::double opens
+      from q left join stats using (token) window w as (partition by qid order by rk rows between current row and unbounded following))"""
+
+
+@registered("length_gate_estimate", with_(C1_INDEX, C1_Q, SAMPLE, _GATES, t.matches("m", "sample"), t.per_query("e", "m", TAU)) + f"select qid, coalesce(a, 0) a, coalesce(r, 0) r, coalesce(h_max, 0) h_max, round({t.scaled(RATE)}, 4) estimate from ids left join e using (qid)")
+def length_gate_estimate(spark: SparkSession, d: str) -> DataFrame:
+    """The gates lose no answer, so the twin has none."""
+    ix = indexed(spark, d)
+    return _estimated(estimate.coordinated(asked(ix), samples.coordinated(ix.postings, RATE), TAU, RATE, prune="candidates", stats=weights.list_stats(ix.postings)))
+
+
+@registered("suffix_gate_estimate", with_(t.index(C2), t.queries(M2), f"sample as materialized (select * from postings where {t.kept(0.1)})", _GATES, "opened as (select distinct qid, sid from gates join sample using (token) where opens)", "m0 as (select q.qid, s.* from q join sample s using (token))", "m as materialized (select qid, sid, sum(qw9 * w9)::bigint score18, any_value(h) h from q join sample using (token) where (qid, sid) in (select (qid, sid) from opened) group by qid, sid)", t.per_query("e", "m", TAU)) + f"select qid, coalesce(a, 0) a, coalesce(r, 0) r, coalesce(h_max, 0) h_max, round({t.scaled(0.1)}, 4) estimate from ids left join e using (qid)")
+def suffix_gate_estimate(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d, C2)
+    return _estimated(estimate.coordinated(asked(ix, M2), samples.coordinated(ix.postings, 0.1), TAU, 0.1, prune="suffix", stats=weights.list_stats(ix.postings)))
+
+
+@registered("list_skip_estimate", with_(t.index(C2), t.queries(M2), f"sample as materialized (select * from postings where {t.kept(0.1)})", _GATES, "qk as (select q.* from q join gates using (qid, token) join stats using (token) where top_w9 / 1e9 >= idf9 / 1e9 / gate)", t.matches("m", "sample", "qk"), t.per_query("e", "m", TAU)) + f"select qid, coalesce(a, 0) a, coalesce(r, 0) r, coalesce(h_max, 0) h_max, round({t.scaled(0.1)}, 4) estimate from ids left join e using (qid)")
+def list_skip_estimate(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d, C2)
+    return _estimated(estimate.coordinated(asked(ix, M2), samples.coordinated(ix.postings, 0.1), TAU, 0.1, prune="lists", stats=weights.list_stats(ix.postings)))
+
+
+@registered("gate_profile", with_(t.index(C2), t.queries(M2), _GATES, t.matches()) + f"""select qid, count(*) candidates, count(*) filter (where opens) opened, count(*) filter (where opens and len <= gate * top_tf) fits, count(*) filter (where {t.reaches(TAU)}) exact,
+    count(*) filter (where {t.reaches(TAU)} and not (opens and len <= gate * top_tf)) lost from m join (select qid, rk best_rk, gate, opens from gates) using (qid, best_rk) group by qid""")
+def gate_profile(spark: SparkSession, d: str) -> DataFrame:
+    """How many candidates the gates leave, and that they lose no answer."""
+    ix = indexed(spark, d, C2)
+    q = asked(ix, M2)
+    g = pruning.length_gates(pruning.suffix_gates(q, weights.list_stats(ix.postings), TAU), TAU).select("qid", F.col("rk").alias("best_rk"), "gate", "opens")
+    fits, answer = F.col("opens") & (F.col("len") <= F.col("gate") * F.col("top_tf")), estimate.reaches(TAU)
+    return estimate.matches(q, ix.postings).join(g, ["qid", "best_rk"]).groupBy("qid").agg(
+        F.count("*").alias("candidates"), F.count_if("opens").alias("opened"), F.count_if(fits).alias("fits"), F.count_if(answer).alias("exact"), F.count_if(answer & ~fits).alias("lost"),
+    )
+
+
+@registered("capped_lists_estimate", with_(C1_INDEX, C1_Q, f"""ranked as (select *, row_number() over (partition by token order by h, sid) r from postings), tops as (select token, coalesce(min(h - 1) filter (where r = 201), {DOMAIN}) x_t from ranked group by token),
+    capped as materialized (select ranked.*, x_t from ranked join tops using (token) where r <= 200), least_ as (select qid, min(x_t) x_q from q join capped using (token) group by qid),
+    m as (select qid, sid, sum(qw9 * w9)::bigint score18, any_value(h) h, any_value(x_q) x_q from q join capped using (token) join least_ using (qid) where h <= x_q group by qid, sid)""") + f"select qid, a, r, h_max, round(a * (case when x_q >= {DOMAIN} then r::double when r <= 1 or h_max = 0 then r * {float(DOMAIN)!r}::double / x_q else (r - 1) * {float(DOMAIN)!r}::double / h_max end) / r, 4) estimate from (select qid, count(*) filter (where {t.reaches(TAU)}) a, count(*) r, max(h) h_max, any_value(x_q) x_q from m group by qid)")
+def capped_lists_estimate(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    return _estimated(estimate.from_capped(asked(ix), samples.capped(ix.postings, 200), TAU))
+
+
+@registered("filtered_estimate", with_(C1_INDEX, C1_Q, "ok as (select o_orderkey sid from orders where o_orderstatus = 'F')", f"sample as materialized (select * from postings where {t.kept(RATE)} and sid in (select sid from ok))", t.matches("m", "sample"), t.per_query("e", "m", TAU)) + f"select qid, coalesce(a, 0) a, coalesce(r, 0) r, coalesce(h_max, 0) h_max, round({t.scaled(RATE)}, 4) estimate from ids left join e using (qid)")
+def filtered_estimate(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    where = tables.read(spark, d, "orders").where("o_orderstatus = 'F'").select(F.col("o_orderkey").alias("sid"))
+    return _estimated(estimate.coordinated(asked(ix), samples.coordinated(ix.postings, RATE), TAU, RATE, where=where))
+
+
+@registered("sample_consistency", with_(C1_INDEX) + f"select count(*) ids, count(*) filter (where kept > 0) kept, count(*) filter (where kept not in (0, n)) violations from (select sid, count(*) n, count(*) filter (where {t.kept(RATE)}) kept from postings group by sid)")
+def sample_consistency(spark: SparkSession, d: str) -> DataFrame:
+    """An id is in one list's sample if and only if it's in those of all its lists."""
+    p = indexed(spark, d).postings
+    per = samples.coordinated(p, RATE).groupBy("sid").agg(F.count("*").alias("kept"))
+    both = p.groupBy("sid").agg(F.count("*").alias("n")).join(per, "sid", "left")
+    return both.agg(F.count("*").alias("ids"), F.count("kept").alias("kept"), F.count_if(F.col("kept") != F.col("n")).alias("violations"))
+
+
+@registered("external_queries", with_(t.index(C2), r"""bt as (select sid qid, token, count(*)::int tf from (select item_id sid, unnest(regexp_split_to_array(lower(text), '[^\p{L}\p{N}]+')) token from benchmark) where token <> '' group by 1, 2),
+    bw as (select qid, token, tf, dict.idf9 is not null known, coalesce(dict.idf9, floor(log2(1 + nn.n / 1) * 1000000000 + 0.5)::bigint) idf9 from bt left join dict using (token) cross join nn),
+    bl as (select qid, sqrt(sum(floor((tf * idf9 / 1e9) * (tf * idf9 / 1e9) * 1e6 + 0.5)::bigint)::bigint / 1e6) qlen from bw group by qid)""") + "select qid, count(*) tokens, count(*) filter (where not known) unknown, round(any_value(qlen), 4) qlen, sum(floor(tf * idf9 / qlen + 0.5)::bigint)::bigint qw9 from bw join bl using (qid) group by qid")
+def external_queries(spark: SparkSession, d: str) -> DataFrame:
+    from setsel.functions import tokens
+
+    q = indexed(spark, d, C2).external(tokens.words(tables.read(spark, d, "benchmark"), "item_id", "text"))
+    return q.groupBy("qid").agg(F.count("*").alias("tokens"), F.count_if(~F.col("known")).alias("unknown"), r4(F.first("qlen")).alias("qlen"), F.sum("qw9").alias("qw9"))
+
+
+# --- baselines ---------------------------------------------------------------------------------------------------
+
+ROWS = 700
+
+
+@registered("uniform_estimate", with_(C1_INDEX, C1_Q, f"drawn as (select sid from lens order by {t.h60('sid', 'u')}, sid limit {ROWS})", "us as materialized (select * from postings where sid in (select sid from drawn))", t.matches("m", "us"), t.per_query("e", "m", TAU)) + f"select qid, round(coalesce(a * n::double / {ROWS}::double, 0), 4) estimate from ids left join e using (qid) cross join nn")
+def uniform_estimate(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    n = ix.lengths.count()
+    out = baselines.uniform_estimate(asked(ix), baselines.uniform(ix.postings, ROWS), TAU, n, ROWS)
+    return out.select("qid", r4("estimate").alias("estimate"))
+
+
+_LISTS = [C1_INDEX, C1_Q, t.matches("full_"), f"drawn as materialized (select qid, token, sid from q join postings using (token) where {t.kept(RATE, t.h60(chr(39) + chr(39) + ' || sid || ' + chr(39) + '|' + chr(39) + ' || token', 'l').replace(chr(39) + chr(39) + ' || sid', 'sid'))})", f"each_ as (select qid, token, count(*) filter (where {t.reaches(TAU)}) a, count(*) s from drawn join full_ using (qid, sid) group by qid, token)", "one as (select qid, token, coalesce(a * list_size / s::double, 0) est from q join stats using (token) left join each_ using (qid, token))"]
+_LISTS[3] = f"drawn as materialized (select qid, token, sid from q join postings using (token) where ('0x' || substr(sha1('l|' || sid::varchar || '|' || token), 1, 15))::bigint <= {cutoff(RATE)})"
+
+for _agg, _f in (("median", "median"), ("max", "max"), ("mean", "avg")):
+
+    @registered(f"per_list_{_agg}", with_(*_LISTS) + f"select qid, round(coalesce({_f}(est), 0), 4) estimate from one group by qid")
+    def _per_list(spark: SparkSession, d: str, agg: str = _agg) -> DataFrame:
+        ix = indexed(spark, d)
+        out = baselines.per_list_estimate(asked(ix), baselines.per_list(ix.postings, RATE), ix.postings, TAU, agg)
+        return out.select("qid", r4("estimate").alias("estimate"))
+
+
+for _name, _dedup in (("per_list_union_dedup", True), ("per_list_union_raw", False)):
+
+    @registered(_name, with_(*_LISTS, "d_ as (select qid, count(*) d from full_ group by qid)", f"e as (select qid, count(*) filter (where {t.reaches(TAU)}) a, count(*) s from (select {'distinct' if _dedup else ''} qid, sid{'' if _dedup else ', token'} from drawn) join full_ using (qid, sid) group by qid)") + "select qid, round(coalesce(a * d::double / s, 0), 4) estimate from ids left join e using (qid) left join d_ using (qid)")
+    def _union(spark: SparkSession, d: str, dedup: bool = _dedup) -> DataFrame:
+        ix = indexed(spark, d)
+        out = baselines.per_list_union(asked(ix), baselines.per_list(ix.postings, RATE), ix.postings, TAU, dedup)
+        return out.select("qid", r4("estimate").alias("estimate"))
+
+
+@registered("multiset_sample_estimate", with_(C1_INDEX, C1_Q, t.matches("full_"), "rows as (select qid, token, sid, ('0x' || substr(sha1('r|' || sid::varchar || '|' || token), 1, 15))::bigint r from q join postings using (token))", f"drawn as (select qid, sid from (select qid, sid, row_number() over (partition by qid order by r, sid, token) p, ceil(count(*) over (partition by qid) * {RATE}::double) k from rows) where p <= k)", "d_ as (select qid, count(*) d from full_ group by qid)", f"e as (select qid, count(*) filter (where {t.reaches(TAU)}) a, count(*) s, count(distinct sid) fetched from drawn join full_ using (qid, sid) group by qid)") + "select qid, round(coalesce(a * d::double / s, 0), 4) estimate, coalesce(fetched, 0) fetched from ids left join e using (qid) left join d_ using (qid)")
+def multiset_sample_estimate(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    q = asked(ix)
+    out = baselines.multiset_estimate(q, baselines.multiset_sample(q, ix.postings, RATE), ix.postings, TAU)
+    return out.select("qid", r4("estimate").alias("estimate"), "fetched")
+
+
+@registered("reservoir_estimate")
+def reservoir_estimate(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    q = asked(ix)
+    return baselines.multiset_estimate(q, baselines.reservoir(q, ix.postings, RATE), ix.postings, TAU)
+
+
+@registered("ideal_union_estimate", with_(C1_INDEX, C1_Q, t.matches("full_"), f"e as (select qid, count(*) filter (where {t.reaches(TAU)}) a, count(*) r from full_ where {t.h60('sid', 'i')} <= {int(RATE * DOMAIN)} group by qid)", "d_ as (select qid, count(*) d from full_ group by qid)") + "select qid, round(coalesce(a * d / r::double, 0), 4) estimate from ids left join e using (qid) left join d_ using (qid)")
+def ideal_union_estimate(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    return baselines.ideal_union(asked(ix), ix.postings, TAU, RATE).select("qid", r4("estimate").alias("estimate"))
+
+
+_FM = with_(C1_INDEX, C1_Q, """fm as (select token, (h % 64)::int map_, bit_or(1::bigint << z) bits from (select token, h, least(case when h >> 6 = 0 then 54 else bit_count(((h >> 6) & -(h >> 6)) - 1) end, 54)::int z from postings) group by 1, 2),
+    mg as (select qid, map_, bit_or(bits) bits from q join fm using (token) group by 1, 2)""") + f"select qid, round({float(distinct.FM_MAPS)}::double / {distinct.FM_PHI}::double * pow(2.0::double, sum(bit_count(bits & ~(bits + 1)))::double / {float(distinct.FM_MAPS)}::double), 4) d_hat from mg group by qid"
+
+
+@registered("fm_union_distinct", _FM)
+def fm_union_distinct(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    return distinct.fm_union(asked(ix), distinct.fm_synopses(ix.postings)).select("qid", r4("d_hat").alias("d_hat"))
+
+
+@registered("hll_union_distinct")
+def hll_union_distinct(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    return distinct.hll_union(asked(ix), ix.postings)
+
+
+@registered("theta_union_distinct")
+def theta_union_distinct(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    return distinct.theta_union(asked(ix), ix.postings)
+
+
+for _method, _form in (("scale", f"d / {RATE}::double"), ("gee", f"sqrt({1 / RATE!r}::double) * f1 + (d - f1)"), ("chao", "d + case when f2 > 0 then f1 * f1 / (2 * f2) else f1 * (f1 - 1) / 2.0 end")):
+
+    @registered(f"sample_distinct_{_method}", with_(*_LISTS[:2], _LISTS[3], "f as (select qid, count(*) d, count(*) filter (where c = 1) f1, count(*) filter (where c = 2) f2 from (select qid, sid, count(*) c from drawn group by 1, 2) group by qid)") + f"select qid, round(({_form})::double, 4) d_hat from f")
+    def _from_sample(spark: SparkSession, d: str, method: str = _method) -> DataFrame:
+        ix = indexed(spark, d)
+        return distinct.from_sample(asked(ix), baselines.per_list(ix.postings, RATE), RATE, method).select("qid", r4("d_hat").alias("d_hat"))
+
+
+# --- workloads and measures --------------------------------------------------------------------------------------
+
+
+def _errors(ix: index.Index, q: DataFrame, tau: float, rate: float) -> DataFrame:
+    return metrics.errors(estimate.coordinated(q, samples.coordinated(ix.postings, rate), tau, rate), exact.merge(q, ix.postings, tau))
+
+
+def _sql_errors(tau: float, rate: float, tag: str) -> str:
+    return f"""e{tag} as (select qid, count(*) filter (where {t.reaches(tau)}) exact, count(*) filter (where {t.reaches(tau)} and {t.kept(rate)}) a, count(*) filter (where {t.kept(rate)}) r, coalesce(max(h) filter (where {t.kept(rate)}), 0) h_max from m group by qid),
+    x{tag} as (select qid, {tau}::double tau, {rate}::double x, exact, (({t.scaled(rate)}) - exact) / exact signed from e{tag} where exact > 0)"""
+
+
+def _sql_accuracy(tag: str) -> str:
+    return f"select tau, x, count(*) n, round(avg(abs(signed)), 4) rel_error, round(quantile_cont(abs(signed), 0.05), 4) p05, round(quantile_cont(abs(signed), 0.95), 4) p95, round(avg(signed), 4) signed_error from x{tag} group by tau, x"
+
+
+def _accuracy(parts: list[DataFrame]) -> DataFrame:
+    rows = parts[0]
+    for p in parts[1:]:
+        rows = rows.unionByName(p)
+    out = metrics.accuracy(rows, "tau", "x")
+    return out.select("tau", "x", "n", *[r4(c).alias(c) for c in ("rel_error", "p05", "p95", "signed_error")])
+
+
+@registered("relative_error_by_budget", with_(C1_INDEX, C1_Q, t.matches(), *[_sql_errors(TAU, x, str(i)) for i, x in enumerate(workload.BUDGETS)]) + " union all ".join(_sql_accuracy(str(i)) for i in range(3)))
+def relative_error_by_budget(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    q = asked(ix)
+    return _accuracy([_errors(ix, q, TAU, x) for x in workload.BUDGETS])
+
+
+@registered("relative_error_by_threshold", with_(C1_INDEX, C1_Q, t.matches(), *[_sql_errors(x, RATE, str(i)) for i, x in enumerate(workload.TAUS)]) + " union all ".join(_sql_accuracy(str(i)) for i in range(3)))
+def relative_error_by_threshold(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    q = asked(ix)
+    return _accuracy([_errors(ix, q, x, RATE) for x in workload.TAUS])
+
+
+@registered("relative_error_by_answer_band", with_(C1_INDEX, C1_Q, t.matches(), _sql_errors(TAU, RATE, "")) + "select case when exact >= 100 and exact < 200 then 0 when exact >= 200 and exact < 300 then 1 when exact >= 300 and exact < 400 then 2 end band, count(*) n, round(avg(abs(signed)), 4) rel_error, round(avg(signed), 4) signed_error from x group by 1")
+def relative_error_by_answer_band(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    rows = _errors(ix, asked(ix), TAU, RATE).withColumn("band", workload.band_of(F.col("exact")))
+    return rows.groupBy("band").agg(F.count("*").alias("n"), r4(F.avg("rel_error")).alias("rel_error"), r4(F.avg("signed_error")).alias("signed_error"))
+
+
+@registered("query_bands", with_(C1_INDEX, t.queries(100), t.matches(), "c as (" + " union all ".join(f"select qid, {x}::double tau, count(*) filter (where {t.reaches(x)}) exact from m group by qid" for x in workload.TAUS) + ")") + "select tau, band, count(*) n, min(exact) least, max(exact) most from (select tau, exact, case when exact >= 100 and exact < 200 then 0 when exact >= 200 and exact < 300 then 1 when exact >= 300 and exact < 400 then 2 end band from c) where band is not null group by 1, 2")
+def query_bands(spark: SparkSession, d: str) -> DataFrame:
+    return workload.bands(indexed(spark, d), 100).groupBy("tau", "band").agg(F.count("*").alias("n"), F.min("exact").alias("least"), F.max("exact").alias("most"))
+
+
+@registered("idf_cumulative_size", with_(t.index(C2), "b as (select ceil(idf9 / 1e9)::bigint b, sum(df)::bigint n from dict group by 1)") + "select b::double idf, (sum(n) over (order by b))::bigint entries, round(sum(n) over (order by b) / (select sum(n) from b)::double, 4) share from b")
+def idf_cumulative_size(spark: SparkSession, d: str) -> DataFrame:
+    return metrics.cumulative_size(indexed(spark, d, C2).dictionary).select(F.col("idf").cast("double").alias("idf"), "entries", r4("share").alias("share"))
+
+
+@registered("light_query_tokens", with_(t.index(C2), t.queries(M2)) + f"select round(avg((idf9 < {int(CUT * UNIT)})::int), 4) share from q")
+def light_query_tokens(spark: SparkSession, d: str) -> DataFrame:
+    return metrics.light_tokens(asked(indexed(spark, d, C2), M2), CUT).select(r4("share").alias("share"))
+
+
+@registered("sample_space_ratio", with_(t.index("customer_grams")) + f"select count(*) sets, count(*) * 8 id_bytes, sum(strlen(c_name))::bigint string_bytes, round(sum(strlen(c_name)) / (count(*) * 8)::double, 4) ratio from customer where c_custkey in (select sid from lens where {t.kept(RATE)})")
+def sample_space_ratio(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d, "customer_grams")
+    out = metrics.space(samples.coordinated(ix.postings, RATE), tables.read(spark, d, "customer").withColumnRenamed("c_custkey", "sid"), "c_name")
+    return out.select("sets", "id_bytes", "string_bytes", r4("ratio").alias("ratio"))
+
+
+@registered("error_cube", with_(C1_INDEX, C1_Q, t.matches(), *[_sql_errors(tau, x, f"{i}{j}") for i, tau in enumerate(workload.TAUS) for j, x in enumerate(workload.BUDGETS)], "alles as (" + " union all ".join(f"select * from x{i}{j}" for i in range(3) for j in range(3)) + ")") + "select tau, x, count(*) n, round(avg(abs(signed)), 4) rel_error, round(avg(signed), 4) signed_error from alles group by cube (tau, x)")
+def error_cube(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    q = asked(ix)
+    full = estimate.matches(q, ix.postings).cache()
+    rows = None
+    for tau in workload.TAUS:
+        for x in workload.BUDGETS:
+            per = full.groupBy("qid").agg(F.count_if(estimate.reaches(tau)).alias("exact"), F.count_if(estimate.reaches(tau) & (F.col("h") <= F.lit(cutoff(x)))).alias("a"), F.count_if(F.col("h") <= F.lit(cutoff(x))).alias("r"), F.coalesce(F.max(F.when(F.col("h") <= F.lit(cutoff(x)), F.col("h"))), F.lit(0)).alias("h_max"))
+            one = metrics.errors(estimate.scaled(per.drop("exact"), x), per.select("qid", "exact")).select(F.lit(tau).alias("tau"), F.lit(x).alias("x"), "rel_error", "signed_error")
+            rows = one if rows is None else rows.unionByName(one)
+    return metrics.cubed(rows, "tau", "x").select("tau", "x", "n", r4("rel_error").alias("rel_error"), r4("signed_error").alias("signed_error"))
+
+
+# --- maintenance -------------------------------------------------------------------------------------------------
+
+
+@registered("maintained_sample_equals_rebuild", with_(C1_INDEX) + f"select count(*) n, sum(w9)::bigint w9, sum(h % 1000003)::bigint h from postings where {t.kept(RATE)} and not ({t.h60('sid', 'gone')} < {DOMAIN // 5})")
+def maintained_sample_equals_rebuild(spark: SparkSession, d: str) -> DataFrame:
+    """Starts from half of the sets, inserts the rest, deletes a fifth: the twin builds the end state at once."""
+    ix = indexed(spark, d)
+    half = h60(F.col("sid"), "half") < F.lit(DOMAIN // 2)
+    gone = ix.lengths.where(h60(F.col("sid"), "gone") < F.lit(DOMAIN // 5)).select("sid")
+    s = maintain.apply_inserts(samples.coordinated(ix.postings.where(half), RATE), ix.postings.where(~half), RATE)
+    return maintain.apply_deletes(s, gone).agg(F.count("*").alias("n"), F.sum("w9").alias("w9"), F.sum(F.col("h") % 1000003).alias("h"))
+
+
+@registered("stream_sample_counts", f"select user_id sid, count(*) entries from events where {t.kept(0.5, t.h60('user_id'))} group by 1")
+def stream_sample_counts(spark: SparkSession, d: str) -> DataFrame:
+    """Runs the sampling stream over the events to their end and reads what it kept."""
+    import tempfile
+    import uuid
+
+    name = f"kept_{uuid.uuid4().hex}"
+    base = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.mkdtemp(prefix='stream-')}"
+    events = maintain.events_stream(spark, f"{d}/events.parquet*", tables.SCHEMAS["events"])
+    stream = maintain.sampled(maintain.event_tokens(events), 0.5)
+    out = f"{base.rstrip('/')}/{name}"
+    run = stream.writeStream.format("parquet").option("path", f"{out}/data").option("checkpointLocation", f"{out}/log").trigger(availableNow=True).start()
+    run.awaitTermination()
+    return spark.read.schema("sid long, token string, ts timestamp, h long").parquet(f"{out}/data").groupBy("sid").agg(F.count("*").alias("entries"))
+
+
+# --- the driver's view -------------------------------------------------------------------------------------------
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/orders.parquet")
+    """Estimates beside exact counts for drawn queries."""
+    ix = indexed(spark, sf_dir)
+    q = asked(ix, 20)
+    est = estimate.coordinated(q, samples.coordinated(ix.postings, RATE), TAU, RATE, prune="candidates", stats=weights.list_stats(ix.postings))
+    return est.join(exact.merge(q, ix.postings, TAU).select("qid", "exact"), "qid").select("qid", "tau", "x", "a", "r", "d_hat", "estimate", "exact")
 
 
-def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+def queries() -> dict[str, Query]:
+    return {name: f for name, (f, _) in _queries.items()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {name: sql for name, (_, sql) in _queries.items() if sql}
