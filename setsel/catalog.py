@@ -26,10 +26,10 @@ _queries: dict[str, tuple[Query, str | None]] = {}
 
 
 def indexed(spark: SparkSession, sf_dir: str, collection: str = C1, scheme: str = "tfidf", salt: int | str = 0) -> index.Index:
-    """The collection's index, cached for the queries of one session."""
+    """The collection's index, built once for the queries of one session."""
     key = (spark.sparkContext.applicationId, sf_dir, collection, scheme, salt)
     if key not in _held:
-        _held[key] = index.build(tables.COLLECTIONS[collection](spark, sf_dir), scheme, salt, cache=True)
+        _held[key] = index.build(tables.COLLECTIONS[collection](spark, sf_dir), scheme, salt, store=True)
     return _held[key]
 
 

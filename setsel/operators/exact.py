@@ -10,6 +10,8 @@ from pyspark.sql import functions as F
 
 from setsel.functions.fixed import tau_units
 
+from setsel.sources.scratch import settled
+
 from .estimate import _all_queries, matches, reaches, sized
 from .pruning import length_gates
 
@@ -107,35 +109,33 @@ def nra(query_tokens: DataFrame, ranked: DataFrame, tau: float, prune: str | Non
     if query_tokens.select("qid").distinct().limit(NRA_QUERIES + 1).count() > NRA_QUERIES:
         raise ValueError(f"more than {NRA_QUERIES} queries in a batch")
     sizes = ranked.groupBy("token").agg(F.count("*").alias("size_"))
-    rows = _read(query_tokens, ranked).join(sized(sizes), "token").cache()
+    rows = _read(query_tokens, ranked).join(sized(sizes), "token")
+    rows = settled(rows.select("qid", "token", "rk", "sid", "pos", "tf", "len", "part", "size_"), "nra-lists")
     gates = None
     if prune == "candidates":
         g = length_gates(query_tokens, tau).where("rk = 1").select("qid", "gate")
-        gates = g.join(rows.groupBy("qid").agg(F.max("tf").alias("most_tf")), "qid")
-    try:
-        ends = {r["qid"]: (int(r["last"]), int(r["total"])) for r in rows.groupBy("qid").agg(F.max("pos").alias("last"), F.count("*").alias("total")).collect()}
-        low, high, state = dict.fromkeys(ends, 0), {}, {}
-        depth = dict.fromkeys(ends, 1)
-        at = tau_units(tau)
-        peak = dict.fromkeys(ends, 0)
-        while depth:
-            table = spark.createDataFrame(list(depth.items()), "qid long, depth long")
-            for r in _nra_state(rows, table, tau, gates).collect():
-                q, d = r["qid"], depth[r["qid"]]
-                peak[q] = max(peak[q], r["candidates"])
-                if (r["front"] < at and not r["open"]) or d >= ends[q][0]:
-                    high[q], state[q] = d, r
-                else:
-                    low[q] = d
-            depth = {}
-            for q, (last, _) in ends.items():
-                if q not in high:
-                    depth[q] = min(last, 2 * low[q])
-                elif high[q] - low[q] > 1:
-                    depth[q] = (low[q] + high[q]) // 2
-        out = [(q, tau, int(r["sure"]), high[q], int(r["sorted_acc"]), peak[q], ends[q][1]) for q, r in state.items()]
-    finally:
-        rows.unpersist()
+        gates = settled(g.join(rows.groupBy("qid").agg(F.max("tf").alias("most_tf")), "qid"), "nra-gates")
+    ends = {r["qid"]: (int(r["last"]), int(r["total"])) for r in rows.groupBy("qid").agg(F.max("pos").alias("last"), F.count("*").alias("total")).collect()}
+    low, high, state = dict.fromkeys(ends, 0), {}, {}
+    depth = dict.fromkeys(ends, 1)
+    at = tau_units(tau)
+    peak = dict.fromkeys(ends, 0)
+    while depth:
+        table = spark.createDataFrame(list(depth.items()), "qid long, depth long")
+        for r in _nra_state(rows, table, tau, gates).collect():
+            q, d = r["qid"], depth[r["qid"]]
+            peak[q] = max(peak[q], r["candidates"])
+            if (r["front"] < at and not r["open"]) or d >= ends[q][0]:
+                high[q], state[q] = d, r
+            else:
+                low[q] = d
+        depth = {}
+        for q, (last, _) in ends.items():
+            if q not in high:
+                depth[q] = min(last, 2 * low[q])
+            elif high[q] - low[q] > 1:
+                depth[q] = (low[q] + high[q]) // 2
+    out = [(q, tau, int(r["sure"]), high[q], int(r["sorted_acc"]), peak[q], ends[q][1]) for q, r in state.items()]
     return spark.createDataFrame(out, "qid long, tau double, exact long, depth long, sorted_acc long, max_candidates long, total long")
 
 

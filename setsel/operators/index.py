@@ -7,6 +7,8 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from setsel.sources.scratch import settled
+
 from . import weights
 
 
@@ -31,16 +33,17 @@ class Index:
         return weights.query_tokens(tokens.withColumnRenamed("sid", "qid"), self.dictionary, self.scheme)
 
 
-def build(tokens: DataFrame, scheme: str = "tfidf", salt: int | str = 0, epoch: int = 0, cache: bool = False) -> Index:
-    """tokens: (sid, token, tf). cache: keep the tokens and the postings in memory, for many queries in one session."""
-    if cache:
-        tokens = tokens.cache()
-    dictionary = weights.dictionary(tokens, epoch)
-    dictionary = dictionary.cache() if cache else dictionary
-    lengths = weights.lengths(tokens, dictionary, salt)
-    lengths = lengths.cache() if cache else lengths
+def build(tokens: DataFrame, scheme: str = "tfidf", salt: int | str = 0, epoch: int = 0, store: bool = False) -> Index:
+    """tokens: (sid, token, tf). store: settle each table in the shared folder, for many queries in one session; the
+    postings are then clustered by token and hash, so that lists and rates prune row groups."""
+    keep = settled if store else lambda df, name: df
+    tokens = keep(tokens, "tokens")
+    dictionary = keep(weights.dictionary(tokens, epoch), "dictionary")
+    lengths = keep(weights.lengths(tokens, dictionary, salt), "lengths")
     postings = weights.postings(tokens, dictionary, lengths, scheme)
-    return Index(tokens, dictionary, lengths, postings.cache() if cache else postings, scheme, salt)
+    if store:
+        postings = settled(postings.repartition("token", "hband").sortWithinPartitions("token", "h"), "postings")
+    return Index(tokens, dictionary, lengths, postings, scheme, salt)
 
 
 def ranked(postings: DataFrame, fine: int = 4096) -> DataFrame:
