@@ -7,8 +7,8 @@ from the multivariate hypergeometric distribution, so all shards are full, no bl
 quota is used up exactly. A shard takes its quota from the source's permuted blocks and orders them by a hash.
 
 Null texts and texts without words have size 0. Null sources form one source of their own, in the last place. An empty
-table gives an empty plan. Repeated rows count each for itself. Further columns of the input are kept; names that start
-with an underscore, and `h`, `gid`, `size`, `source_size`, `target`, `before`, `pass`, `taken`, `words`, `block`, `shard`, `at`, are reserved for the plan.
+table gives an empty plan. Repeated rows count each for itself. Further columns of the input travel in a struct, so
+their names clash with none of the plan's.
 """
 
 from __future__ import annotations
@@ -91,16 +91,17 @@ def block_shards(spark: SparkSession, quotas: Sequence[int], n_shards: int, seed
 
 def plan_mix(
     docs: DataFrame, weights: Sequence[float] = (3.0, 1.0, 2.0), share: float = 1.5, most: float = 2.0,
-    block_words: int = 65_536, blocks_per_shard: int = 64, seed: int = 7, cut: bool = True, columns: Sequence[str] = (),
+    block_words: int = 65_536, blocks_per_shard: int = 64, seed: int = 7, cut: bool = True, carry: Sequence[str] = (),
 ) -> DataFrame:
     """A row for each document and pass: size, its source's size and target, the words this pass takes and where they go.
 
     taken: words over all passes; shard is null where a pass doesn't reach the document; `at` orders a shard. cut: the document on which a target falls is
-    cut there, so the words taken equal the target's whole part; otherwise it is taken whole. `columns`: input columns
-    to carry. The weights repeat over the sources in code point order, null last.
+    cut there, so the words taken equal the target's whole part; otherwise it is taken whole. carry: input columns that
+    the struct `row` holds. The weights repeat over the sources in code point order, null last.
     """
     spark = docs.sparkSession
-    base = docs.select("doc_id", "source", *[c for c in columns if c not in ("doc_id", "source")], n_words(F.col("text")).alias("size"))
+    row = F.struct(*[F.col(f"`{c}`") for c in carry]) if carry else F.lit(None).cast("boolean")
+    base = docs.select("doc_id", "source", row.alias("row"), n_words(F.col("text")).alias("size"))
     base = written(base.withColumn("h", h60(F.lit(f"mix{seed}"), F.col("doc_id"))), "mix-sizes")
     per = base.groupBy("source").agg(F.count("*").alias("n"), F.sum("size").alias("s")).limit(MAX_SOURCES + 1).collect()
     if len(per) > MAX_SOURCES:
@@ -139,7 +140,7 @@ def plan_mix(
 def mixed(docs: DataFrame, **options) -> DataFrame:
     """The mix itself: the input's columns, a row for each occurrence, in shards of permuted blocks shuffled locally.
 
-    Documents are taken whole here unless cut=True is given, in which case `words` says how many words to read.
+    Documents are taken whole here unless cut=True is given; then plan_mix() says how many words to read.
     """
-    plan = plan_mix(docs, columns=[c for c in docs.columns], **({"cut": False} | options))
-    return plan.where("shard is not null").repartition("shard").sortWithinPartitions("shard", "at")
+    plan = plan_mix(docs, carry=docs.columns, **({"cut": False} | options))
+    return plan.where("shard is not null").repartition("shard").sortWithinPartitions("shard", "at").select("row.*")

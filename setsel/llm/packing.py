@@ -53,14 +53,15 @@ def bounds(lengths: Sequence[int], counts: Sequence[int], n_buckets: int) -> tup
 def pack(docs: DataFrame, max_len: int = 2048, n_buckets: int = 8, token_budget: int = 65_536, columns: Sequence[str] = ()) -> DataFrame:
     """A row for each piece: doc_id, piece, start, length, bucket (its bound), batch, slot, padding, and `columns`."""
     spark = docs.sparkSession
-    extra = [c for c in columns if c not in ("doc_id",)]
-    sized = docs.select("doc_id", *extra, n_words(F.col("text")).alias("_n"))
+    extra = ["_row"]
+    row = F.struct(*[F.col(f"`{c}`") for c in columns]) if columns else F.lit(None).cast("boolean")
+    sized = docs.select("doc_id", row.alias("_row"), n_words(F.col("text")).alias("_n"))
     cut = sized.withColumn("start", F.explode(F.sequence(F.lit(0).cast("long"), F.greatest(F.lit(0).cast("long"), F.col("_n") - 1), F.lit(max_len).cast("long"))))
     pieces = cut.select("doc_id", *extra, (F.col("start") / max_len).cast("int").alias("piece"), "start", F.least(F.lit(max_len), F.col("_n") - F.col("start")).cast("long").alias("length"))
     pieces = written(pieces.withColumn("h", h60(F.lit("pack"), F.col("doc_id"), F.col("start"))), "pack-pieces")
     hist = pieces.groupBy("length").count().collect()  # at most max_len + 1 rows
     ends, _ = bounds([r["length"] for r in hist], [r["count"] for r in hist], n_buckets)
-    lows = [-1, *ends[:-1]]
+    lows = [-1, *ends][: len(ends)]
     sizes = [sum(r["count"] for r in hist if lo < r["length"] <= hi) for lo, hi in zip(lows, ends, strict=True)]
     buckets = spark.createDataFrame([(e, n) for e, n in zip(ends, sizes, strict=True)], "bucket long, n long")
     bound = F.lit(None).cast("long")
@@ -69,6 +70,6 @@ def pack(docs: DataFrame, max_len: int = 2048, n_buckets: int = 8, token_budget:
     ranked = running(pieces.withColumn("bucket", bound).withColumn("_one", F.lit(1).cast("long")), "bucket", "h", ["doc_id", "start"], "_one", buckets, len(ends))
     each = F.greatest(F.lit(1).cast("long"), F.floor(F.lit(token_budget) / F.greatest(F.col("bucket"), F.lit(1).cast("long"))))
     return ranked.select(
-        "doc_id", *extra, "piece", "start", "length", "bucket", F.floor(F.col("before") / each).cast("long").alias("batch"),
+        "doc_id", *(["_row.*"] if columns else []), "piece", "start", "length", "bucket", F.floor(F.col("before") / each).cast("long").alias("batch"),
         (F.col("before") % each).cast("long").alias("slot"), (F.col("bucket") - F.col("length")).alias("padding"),
     )

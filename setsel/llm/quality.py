@@ -178,26 +178,27 @@ def learn(docs: DataFrame, grades: DataFrame, most: int = MOST) -> Ordinal | Non
     got: pd.DataFrame = sample.mapInArrow(run, "grade int, x array<int>, d array<double>").toPandas()
     if got["grade"].nunique() < 2:
         return None
-    rows = sorted(((np.array(x, np.int64), np.array(d), int(g)) for g, x, d in zip(got["grade"], got["x"], got["d"], strict=True)), key=lambda r: (r[2], len(r[0]), r[1].tobytes()))
+    rows = sorted(((np.array(x, np.int64), np.array(d), int(g)) for g, x, d in zip(got["grade"], got["x"], got["d"], strict=True)), key=lambda r: (r[2], len(r[0]), r[1].tobytes(), r[0].tobytes()))
     return fit(rows, int(got["grade"].max()) + 1)
 
 
 def classify(docs: DataFrame, model: Ordinal | None, grade: int = 2, least: float = 0.35, columns: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """`columns`, expected_grade, tail (the probability of `grade` or more) and keep (tail >= least)."""
+    """A struct `row` of `columns`, expected_grade, tail (the probability of `grade` or more) and keep (tail >= least)."""
+    row = F.struct(*[F.col(f"`{c}`") for c in columns]).alias("row")
     if model is None:
-        return docs.select(*columns, F.lit(None).cast("double").alias("expected_grade"), F.lit(None).cast("double").alias("tail"), F.lit(True).alias("keep"))
+        return docs.select(row, F.lit(None).cast("double").alias("expected_grade"), F.lit(None).cast("double").alias("tail"), F.lit(True).alias("keep"))
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    given = docs.select(*columns, F.coalesce("text", F.lit("")).alias("_text"))
-    schema = docs.select(*columns).schema.add("expected_grade", "double").add("tail", "double").add("keep", "boolean")
+    given = docs.select(row, F.coalesce("text", F.lit("")).alias("text"))
+    schema = docs.select(row).schema.add("expected_grade", "double").add("tail", "double").add("keep", "boolean")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = shared.value
         for batch in batches:
-            found = [features(t.as_py()) for t in batch.column(len(columns)).cast(pa.binary())]
+            found = [features(t.as_py()) for t in batch.column(1).cast(pa.binary())]
             score = np.array([own.score(*f) for f in found])
             tails = own.tails(score)
             tail = tails[:, min(grade, tails.shape[1]) - 1]
             words = np.array([len(x) > 0 for x, _ in found], bool)
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(columns)], pa.array(tails.sum(axis=1)), pa.array(tail), pa.array((tail >= least) & words)], names=schema.names)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(tails.sum(axis=1)), pa.array(tail), pa.array((tail >= least) & words)], names=["row", "expected_grade", "tail", "keep"])
 
     return given.mapInArrow(run, schema)

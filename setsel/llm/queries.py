@@ -14,13 +14,16 @@ SHARD_LIMIT = 4 << 20
 
 
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
-    plan = mixing.plan_mix(table(spark, sf_dir, "documents"), columns=["doc_id"])
-    return plan.where(F.col("pass") == 0).select("doc_id", "size", "source_size", "target", "taken", F.col("shard").alias("first_shard"))
+    plan = mixing.plan_mix(table(spark, sf_dir, "documents"))
+    # a document that its first pass doesn't place in a shard isn't in the mix
+    taken = F.when(F.col("shard").isNotNull(), F.col("taken")).otherwise(F.lit(0)).cast("long")
+    return plan.where(F.col("pass") == 0).select("doc_id", "size", "source_size", "target", taken.alias("taken"))
 
 
 def op2_quality_grades(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    return quality.classify(docs, quality.learn(docs, quality.graded(table(spark, sf_dir, "labels"))))
+    graded = quality.classify(docs, quality.learn(docs, quality.graded(table(spark, sf_dir, "labels"))))
+    return graded.select("row.doc_id", "expected_grade", "tail", "keep")
 
 
 def op3_pack_lengths(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -77,5 +80,54 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     }
 
 
+_MIX_SQL = """
+with d as materialized (select doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+'))::bigint size,
+    ('0x' || substr(sha1('mix7|' || coalesce(doc_id::varchar, '')), 1, 15))::bigint h from documents),
+s as (select source, sum(size)::bigint s, row_number() over (order by source nulls last) i from d group by source),
+w as (select *, case (i - 1) % 3 when 0 then 3.0::double when 1 then 1.0::double else 2.0::double end w from s),
+o as (select *, 2.0::double * s / w cap, row_number() over (order by 2.0::double * s / w, i) k from w),
+l as (select *, (1.5::double * (select sum(s)::bigint from s) - (sum(2 * s) over (order by k) - 2 * s)::double) / ((select sum(w) from w) - (sum(w) over (order by k) - w)) level from o),
+f as (select level from l where cap >= level order by k limit 1),
+t as (select source, s, coalesce(least(2.0::double * s, w * (select level from f)), 2.0::double * s) target from l),
+p as (select d.*, s, target, floor(target)::bigint whole, (sum(size) over (partition by d.source order by h, doc_id nulls first, size rows unbounded preceding) - size)::bigint before from d join t on d.source is not distinct from t.source)
+select doc_id, size, s source_size, target, greatest(0, least(size, whole - before)) + greatest(0, least(size, whole - before - s)) taken from p
+"""
+
+_URL_RULES_SQL = ", ".join(f"('{h}', '{p}', '{v}')" for h, p, v in URL_RULES)
+_URL_SQL = f"""
+with u as (select page_id, case when contains(url, '://') then substr(url, strpos(url, '://') + 3) else '' end rest from pages),
+v as (select page_id, translate(regexp_extract(rest, '^[^/?#]*'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') host, regexp_extract(rest, '^[^/?#]*(/[^?#]*)', 1) path from u),
+r(rhost, rpath, verdict) as (values {_URL_RULES_SQL}),
+m as (select host, path, arg_max(rhost || rpath, length(rhost || rpath)) rule, arg_max(verdict, length(rhost || rpath)) verdict
+    from (select distinct host, path from v) join r on (host = rhost or ends_with(host, '.' || rhost)) and starts_with(path, rpath) group by host, path)
+select page_id, v.host host, v.path path, rule, coalesce(verdict, 'allow') verdict from v left join m on v.host = m.host and v.path = m.path
+"""
+
+_DEDUP_SQL = """
+with d as (select doc_id, hex(encode(coalesce(text, ''))) x from documents),
+n as (select *, length(x) // 2 n from d),
+w as (select doc_id, p, md5(substr(x, 2 * p + 1, 200)) k from n, unnest(range(0, greatest(n - 99, 0))) u(p)),
+g as (select doc_id, p from (select doc_id, p, row_number() over (partition by k order by doc_id, p) i from w) where i > 1),
+b as (select doc_id, p, coalesce(p > lag(p) over (partition by doc_id order by p) + 100, true)::int new from g),
+r as (select doc_id, sum(new) over (partition by doc_id order by p) run, p from b),
+runs as (select doc_id, run, min(p) lo, max(p) + 100 hi from r group by 1, 2),
+gaps as (select doc_id, lo, hi, coalesce(lag(hi) over (partition by doc_id order by lo), 0) since from runs),
+per as (select doc_id, sum(hi - lo)::bigint n_removed, count(*) n_spans, max(hi) tail from runs group by doc_id),
+kept as (select gaps.doc_id doc_id, string_agg(substr(x, 2 * since + 1, 2 * (lo - since)), '' order by lo) k from gaps join n on n.doc_id = gaps.doc_id group by gaps.doc_id)
+select n.doc_id doc_id, n::bigint n_bytes, coalesce(n_removed, 0) n_removed, coalesce(n_spans, 0) n_spans, sha256(unhex(coalesce(k, '') || substr(x, 2 * coalesce(tail, 0) + 1))) kept_sha256
+from n left join per on per.doc_id = n.doc_id left join kept on kept.doc_id = n.doc_id
+"""
+
+_SHARD_SQL = f"""
+with d as (select doc_id, strlen(coalesce(text, ''))::bigint n_bytes, ('0x' || substr(sha1('shard|' || coalesce(doc_id::varchar, '')), 1, 15))::bigint h from documents),
+l as (select d.*, depth::int depth, h >> (60 - depth)::int prefix from d, unnest(range(0, 61)) u(depth)),
+s as (select *, (sum(n_bytes) over (partition by depth, prefix))::bigint shard_bytes from l),
+m as (select *, row_number() over (partition by doc_id, h order by depth) k from s where shard_bytes <= {SHARD_LIMIT} or depth = 60)
+select doc_id, n_bytes, depth, substr(to_base(h, 2, 60), 1, depth) shard, shard_bytes, shard_bytes > {SHARD_LIMIT} oversized from m where k = 1
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """The others have no SQL form (fits, XXH64, polynomial hashes, dynamic programming, rule banks, projections); tests
+    compare them with brute force."""
+    return {"op1_mix_sources": _MIX_SQL, "op4_url_filter": _URL_SQL, "op5_suffix_dedup": _DEDUP_SQL, "op6_extendible_shards": _SHARD_SQL}

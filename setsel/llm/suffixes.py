@@ -233,7 +233,7 @@ def runs(ranges: list[dict] | None, span: int) -> list[tuple[int, int]]:
 def _joined(docs: DataFrame, span: int) -> DataFrame:
     gone = removals(docs, span).hint("shuffle_hash")
     key = F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID))
-    return docs.withColumn("_doc", key).join(gone.withColumnRenamed("doc", "_doc").withColumnRenamed("ranges", "_ranges"), "_doc", "left").drop("_doc")
+    return docs.withColumn("__doc", key).join(gone.withColumnRenamed("doc", "__doc").withColumnRenamed("ranges", "__ranges"), "__doc", "left").drop("__doc")
 
 
 def report(docs: DataFrame, span: int = SPAN) -> DataFrame:
@@ -257,7 +257,7 @@ def report(docs: DataFrame, span: int = SPAN) -> DataFrame:
             cols = list(zip(*out, strict=True)) or [(), (), (), ()]
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.string()), strict=True))], names=schema.names)
 
-    return _joined(docs.select("doc_id", "text"), span).select("doc_id", "text", "_ranges").mapInArrow(run, schema)
+    return _joined(docs.select("doc_id", "text"), span).select("doc_id", "text", "__ranges").mapInArrow(run, schema)
 
 
 def kept_text(text: bytes, ranges: list[dict] | None, span: int = SPAN) -> bytes:
@@ -281,9 +281,9 @@ def clean(docs: DataFrame, span: int = SPAN) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            cut = [None if t is None else kept_text(t, r, span).decode() for t, r in zip(batch.column(at).cast(pa.binary()).to_pylist(), batch.column(len(names)).to_pylist(), strict=True)]
+            cut = [None if t is None else kept_text(t, r, span).decode("utf-8", "replace") for t, r in zip(batch.column(at).cast(pa.binary()).to_pylist(), batch.column(len(names)).to_pylist(), strict=True)]
             cols = list(batch.columns[: len(names)])
             cols[at] = pa.array(cut, pa.string())
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return _joined(docs, span).select(*names, "_ranges").mapInArrow(run, docs.schema)
+    return _joined(docs, span).select(*[F.col(f"`{c}`") for c in names], "__ranges").mapInArrow(run, docs.schema)
