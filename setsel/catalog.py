@@ -88,15 +88,12 @@ def ranked_lists(spark: SparkSession, d: str) -> DataFrame:
     return index.ranked(indexed(spark, d).postings).where("pos <= 50").select("token", "sid", "w9", "pos")
 
 
-@registered("scores_top", with_(C1_INDEX, C1_Q, t.matches()) + "select qid, place, sid, score18 from (select qid, sid, score18, row_number() over (partition by qid order by score18 desc, sid)::int place from m) where place <= 10")
+@registered("topk_similar", with_(C1_INDEX, C1_Q, t.matches()) + "select qid, place, sid, score18 from (select qid, sid, score18, row_number() over (partition by qid order by score18 desc, sid)::int place from m) where place <= 10")
 def topk_similar(spark: SparkSession, d: str) -> DataFrame:
     ix = indexed(spark, d)
     return estimate.similar(asked(ix), ix.postings, 10).select("qid", "place", "sid", "score18")
 
 
-_queries["topk_similar"] = _queries.pop("scores_top")
-
-
 @registered("bm25_exact", with_(C1_INDEX, C1_Q, """mean as (select avg(size) mean_size from lens),
     p25 as (select token, sid, tf, floor(1e9 * tf / (tf + 1.2::double * (1 - 0.75::double + 0.75::double * size / mean_size)) + 0.5)::bigint w9, len, h from postings, mean),
     mass as (select qid, sum(idf9)::bigint mass from q group by qid),
@@ -471,6 +468,25 @@ def error_cube(spark: SparkSession, d: str) -> DataFrame:
     return metrics.cubed(rows, "tau", "x").select("tau", "x", "n", r4("rel_error").alias("rel_error"), r4("signed_error").alias("signed_error"))
 
 
+#: Methods that method_comparison sets side by side, all at the same rate on the same queries.
+COMPARED = (
+    "coordinated_estimate", "estimate_cutoff_scale", "estimate_exact_distinct", "post_stratified_estimate", "length_gate_estimate", "uniform_estimate", "per_list_median",
+    "per_list_max", "per_list_mean", "per_list_union_dedup", "per_list_union_raw", "multiset_sample_estimate", "ideal_union_estimate",
+)
+_COMPARED_SQL = " union all ".join(f"select '{n}' as method, qid, estimate from ({_queries[n][1]})" for n in COMPARED)
+
+
+@registered("method_comparison", f"with est as ({_COMPARED_SQL}), truth as (select qid, exact from ({_queries['exact_counts'][1]}) where tau = {TAU}) select method, count(*) n, round(avg(abs(estimate - exact) / exact), 3) rel_error, round(avg((estimate - exact) / exact), 3) signed_error from est join truth using (qid) where exact > 0 group by method")
+def method_comparison(spark: SparkSession, d: str) -> DataFrame:
+    """Mean relative and signed error of each method: which one wins, and which way the others lean."""
+    truth = exact_counts(spark, d).where(F.col("tau") == TAU)
+    rows = None
+    for name in COMPARED:
+        one = metrics.errors(_queries[name][0](spark, d).select("qid", "estimate"), truth).select(F.lit(name).alias("method"), "rel_error", "signed_error")
+        rows = one if rows is None else rows.unionByName(one)
+    return rows.groupBy("method").agg(F.count("*").alias("n"), F.round(F.avg("rel_error"), 3).alias("rel_error"), F.round(F.avg("signed_error"), 3).alias("signed_error"))
+
+
 # --- maintenance -------------------------------------------------------------------------------------------------
 
 
