@@ -43,8 +43,8 @@ class Bench:
     def queries(self, tau: float) -> DataFrame:
         return self.q.join(self.exact(tau).select("qid"), "qid", "left_semi")
 
-    def errors(self, est: DataFrame, tau: float, **tags: object) -> DataFrame:
-        rows = metrics.errors(est.select("qid", "estimate"), self.exact(tau))
+    def errors(self, est: DataFrame, at: float, /, **tags: object) -> DataFrame:
+        rows = metrics.errors(est.select("qid", "estimate"), self.exact(at))
         return rows.select(*[F.lit(v).alias(k) for k, v in tags.items()], "qid", "exact", "rel_error", "signed_error")
 
 
@@ -197,7 +197,7 @@ REPORTS: dict[str, Callable[[Bench], DataFrame]] = {
 
 
 def main(args: list[str]) -> None:
-    spark = SparkSession.builder.master("local[*]").config("spark.sql.shuffle.partitions", "8").config("spark.ui.enabled", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
+    spark = SparkSession.builder.master("local[*]").config("spark.sql.shuffle.partitions", "8").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     collection = next((a.removeprefix("--collection=") for a in args if a.startswith("--collection=")), "sentence_words")
     names = [a for a in args[1:] if not a.startswith("--")] or list(REPORTS)
     b = Bench(spark, args[0], collection, m=next((int(a.removeprefix("--queries=")) for a in args if a.startswith("--queries=")), 200))
