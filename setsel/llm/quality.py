@@ -173,13 +173,13 @@ def learn(docs: DataFrame, grades: DataFrame, most: int = MOST) -> Ordinal | Non
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = [features(t.as_py()) for t in batch.column(1).cast(pa.binary())]
-            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int32()), pa.array([x.tolist() for x, _ in found], pa.list_(pa.int32())), pa.array([d.tolist() for _, d in found], pa.list_(pa.float64()))], names=["grade", "x", "d"])
+            yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int32()), pa.array([x.astype(np.int32).tobytes() for x, _ in found], pa.binary()), pa.array([d.tobytes() for _, d in found], pa.binary())], names=["grade", "x", "d"])
 
-    got: pd.DataFrame = sample.mapInArrow(run, "grade int, x array<int>, d array<double>").toPandas()
+    got: pd.DataFrame = sample.mapInArrow(run, "grade int, x binary, d binary").toPandas()
     if got["grade"].nunique() < 2:
         return None
-    rows = sorted(((np.array(x, np.int64), np.array(d), int(g)) for g, x, d in zip(got["grade"], got["x"], got["d"], strict=True)), key=lambda r: (r[2], len(r[0]), r[1].tobytes(), r[0].tobytes()))
-    return fit(rows, int(got["grade"].max()) + 1)
+    found = sorted(zip(got["grade"], got["x"], got["d"], strict=True))
+    return fit([(np.frombuffer(x, np.int32), np.frombuffer(d), int(g)) for g, x, d in found], found[-1][0] + 1)
 
 
 def classify(docs: DataFrame, model: Ordinal | None, grade: int = 2, least: float = 0.35, columns: tuple[str, ...] = ("doc_id",)) -> DataFrame:
