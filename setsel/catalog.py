@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -13,6 +14,7 @@ from setsel.functions.hashing import DOMAIN, cutoff, h60
 from setsel.operators import baselines, distinct, estimate, exact, index, pruning, samples, weights
 from setsel.plans import metrics, workload
 from setsel.sources import tables
+from setsel.sources.scratch import shared_dir
 from setsel.streaming import maintain
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -503,14 +505,10 @@ def maintained_sample_equals_rebuild(spark: SparkSession, d: str) -> DataFrame:
 @registered("stream_sample_counts", f"select user_id sid, count(*) entries from events where {t.kept(0.5, t.h60('user_id'))} group by 1")
 def stream_sample_counts(spark: SparkSession, d: str) -> DataFrame:
     """Runs the sampling stream over the events to their end and reads what it kept."""
-    import tempfile
-    import uuid
-
     name = f"kept_{uuid.uuid4().hex}"
-    base = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.mkdtemp(prefix='stream-')}"
     events = maintain.events_stream(spark, f"{d}/events.parquet*", tables.SCHEMAS["events"])
     stream = maintain.sampled(maintain.event_tokens(events), 0.5)
-    out = f"{base.rstrip('/')}/{name}"
+    out = f"{shared_dir(spark)}/{name}"
     run = stream.writeStream.format("parquet").option("path", f"{out}/data").option("checkpointLocation", f"{out}/log").trigger(availableNow=True).start()
     run.awaitTermination()
     return spark.read.schema("sid long, token string, ts timestamp, h long").parquet(f"{out}/data").groupBy("sid").agg(F.count("*").alias("entries"))

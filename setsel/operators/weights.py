@@ -93,3 +93,21 @@ def _by_weight():
     from pyspark.sql import Window
 
     return Window.partitionBy("qid").orderBy(F.col("idf9").desc(), "token")
+
+
+def as_of(dictionaries: DataFrame, epochs: DataFrame, at: DataFrame) -> DataFrame:
+    """(qid, token, df, idf9, max_tf, n, epoch): for each query the dictionary of the last epoch that began by its time.
+
+    dictionaries: several epochs of dictionary(); epochs: (epoch, since); at: (qid, ts). Epochs are few, queries meet them
+    by an aggregation, and only then the dictionaries, by epoch.
+    """
+    last = at.join(F.broadcast(epochs), F.col("since") <= F.col("ts")).groupBy("qid").agg(F.max_by("epoch", F.struct("since", "epoch")).alias("epoch"))
+    return last.join(dictionaries, "epoch").select("qid", "token", "df", "idf9", "max_tf", "n", "epoch")
+
+
+def reweighed(postings_: DataFrame, tokens: DataFrame, epoch: int) -> tuple[DataFrame, DataFrame]:
+    """(dictionary, postings) of a new epoch for the present tokens; ids keep their hashes, so samples stay comparable."""
+    fresh = dictionary(tokens, epoch)
+    hashes = postings_.select("sid", F.col("h").alias("_h")).distinct()
+    lens = lengths(tokens, fresh).join(hashes, "sid", "left").withColumn("h", F.coalesce("_h", "h")).drop("_h")
+    return fresh, postings(tokens, fresh, lens)

@@ -225,3 +225,29 @@ def test_text_sources(spark, tmp_path):
 
 def test_entry(spark):
     assert catalog.flagship(spark, "/root/testdata/sf0.001").count() == 20
+
+
+def test_dictionaries_by_epoch(spark):
+    old = tables.in_memory(spark, {1: ["a", "b"], 2: ["a"]})
+    new = old.unionByName(tables.in_memory(spark, {3: ["a", "c"], 4: ["c"]}))
+    both = weights.dictionary(old, 0).unionByName(weights.dictionary(new, 1))
+    epochs = spark.createDataFrame([(0, 10), (1, 20)], "epoch int, since int")
+    got = weights.as_of(both, epochs, spark.createDataFrame([(7, 15), (8, 20), (9, 5)], "qid long, ts int"))
+    assert {(r["qid"], r["token"], r["df"]) for r in got.collect()} == {(7, "a", 2), (7, "b", 1), (8, "a", 3), (8, "b", 1), (8, "c", 2)}
+    ix = index.build(old, salt=3)
+    fresh, lists = weights.reweighed(ix.postings, new, 1)
+    before, after = (collected(p, "sid", "h") for p in (ix.postings, lists))
+    assert all(after[s] == h for s, h in before.items()) and fresh.first()["epoch"] == 1
+
+
+def test_reports_have_a_row_for_each_parameter(spark, tiny):
+    from setsel.plans import reports
+
+    b = reports.Bench(spark, tiny, "part_grams", m=40, least=5)
+    assert {r["tau"] for r in reports.thresholds(b).collect()} <= set(workload.TAUS)
+    assert {r["scale"] for r in reports.kmv(b).collect()} == {"observed_max", "cutoff", "exact", "ratio"}
+    assert {r["method"] for r in reports.two_rates(b, cut=3.0).collect()} == {"one rate", "score", "membership"}
+    assert reports.space(b).count() == 4 and reports.bound(b).first()["enough"] == 5_014_979
+    assert {r["method"] for r in reports.lists_read(b).collect()} == {"ta", "nra"}
+    rows = [r["share"] for r in reports.idf_profile(b).orderBy("idf").collect()]
+    assert rows == sorted(rows) and math.isclose(rows[-1], 1.0)
