@@ -33,7 +33,7 @@ from .common import small, written
 
 SAMPLE, EXACT, BLOCK, TABLES, MOST_PROBES = 48, 2048, 4096, 4, 2048
 #: Share of the sample's neighbours in visited buckets that the fit aims at.
-AIM = 0.96
+AIM = 0.975
 
 
 def usable(vec: F.Column) -> F.Column:
