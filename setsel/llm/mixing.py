@@ -17,7 +17,7 @@ import math
 from collections.abc import Iterator, Sequence
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -76,17 +76,16 @@ def block_shards(spark: SparkSession, quotas: Sequence[int], n_shards: int, seed
     strides = [_stride(int(x), seed + i) if x else (1, 0) for i, x in enumerate(q)]
     inverse = [(pow(a, -1, int(x)) if x > 1 else 0, c) for (a, c), x in zip(strides, q, strict=True)]
 
-    def draw(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def draw(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for shard in batch["id"]:
-                took, at = shard_draw(int(shard), n_shards, q, seed)
-                for g in np.flatnonzero(took):
-                    rank = [int(x) for x in range(int(at[g]), int(at[g] + took[g]))]
-                    inv, c = inverse[g]
-                    yield pd.DataFrame({"gid": int(g), "block": [(r - c) * inv % int(q[g]) for r in rank], "shard": int(shard)})
+            for shard in batch.column(0).to_pylist():
+                took, at = shard_draw(shard, n_shards, q, seed)
+                gids = np.repeat(np.arange(len(q), dtype=np.int32), took)
+                blocks = [(r - inverse[g][1]) * inverse[g][0] % int(q[g]) for g in np.flatnonzero(took).tolist() for r in range(int(at[g]), int(at[g] + took[g]))]
+                yield pa.RecordBatch.from_arrays([pa.array(gids), pa.array(blocks, pa.int64()), pa.array(np.full(len(blocks), shard, np.int64))], names=["gid", "block", "shard"])
 
     tasks = max(1, min(n_shards, 1 + int(q.sum()) // 50_000))
-    return spark.range(0, n_shards, 1, tasks).mapInPandas(draw, "gid int, block long, shard long")
+    return spark.range(0, n_shards, 1, tasks).mapInArrow(draw, "gid int, block long, shard long")
 
 
 def plan_mix(

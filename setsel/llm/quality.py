@@ -20,7 +20,6 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -175,7 +174,7 @@ def learn(docs: DataFrame, grades: DataFrame, most: int = MOST) -> Ordinal | Non
             found = [features(t.as_py()) for t in batch.column(1).cast(pa.binary())]
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int32()), pa.array([x.astype(np.int32).tobytes() for x, _ in found], pa.binary()), pa.array([d.tobytes() for _, d in found], pa.binary())], names=["grade", "x", "d"])
 
-    got: pd.DataFrame = sample.mapInArrow(run, "grade int, x binary, d binary").toPandas()
+    got = sample.mapInArrow(run, "grade int, x binary, d binary").toPandas()
     if got["grade"].nunique() < 2:
         return None
     found = sorted(zip(got["grade"], got["x"], got["d"], strict=True))
