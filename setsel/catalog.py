@@ -12,7 +12,7 @@ from setsel import twins as t
 from setsel.functions.fixed import UNIT, tau_units
 from setsel.functions.hashing import DOMAIN, cutoff, h60
 from setsel.operators import baselines, distinct, estimate, exact, index, pruning, samples, weights
-from setsel.plans import metrics, workload
+from setsel.plans import bounds, metrics, planner, workload
 from setsel.sources import tables
 from setsel.sources.scratch import shared_dir
 from setsel.streaming import maintain
@@ -70,7 +70,7 @@ def _dictionary(name: str, collection: str) -> None:
         return ix.dictionary.join(weights.list_stats(ix.postings), "token").select("token", "df", "idf9", "max_tf", "list_size", "top_w9")
 
 
-for _n, _c in (("token_dictionary", C1), ("dictionary_words", C2), ("dictionary_part_grams", "part_grams"), ("dictionary_customer_grams", "customer_grams"), ("dictionary_page_grams", "page_url_grams"), ("dictionary_brands", "order_brands"), ("dictionary_events", "user_events")):
+for _n, _c in (("token_dictionary", C1), ("dictionary_words", C2), ("dictionary_part_grams", "part_grams"), ("dictionary_customer_grams", "customer_grams"), ("dictionary_page_grams", "page_url_grams"), ("dictionary_brands", "order_brands"), ("dictionary_order_parts", "order_parts"), ("dictionary_sentence_grams", "sentence_grams"), ("dictionary_document_words", "document_words"), ("dictionary_events", "user_events")):
     _dictionary(_n, _c)
 
 
@@ -489,6 +489,97 @@ def method_comparison(spark: SparkSession, d: str) -> DataFrame:
     return rows.groupBy("method").agg(F.count("*").alias("n"), F.round(F.avg("rel_error"), 3).alias("rel_error"), F.round(F.avg("signed_error"), 3).alias("signed_error"))
 
 
+# --- guarantees, runs, nested budgets, choices -------------------------------------------------------------------
+
+EPS = (0.1, 0.05, 0.02, 0.01)
+
+
+@registered("sample_size_bound", "select eps, eps delta, 2::bigint v, round(ln(1 / (eps * eps * eps)) / (eps * eps), 3) sample_order, ceil(16 / (eps * eps) * (2 * ln(32 / (eps * eps)) + ln(4 / eps)))::bigint sample_size from (select unnest([" + ", ".join(f"{e}::double" for e in EPS) + "]) eps)")
+def sample_size_bound(spark: SparkSession, d: str) -> DataFrame:
+    """Sample sizes that the guarantees ask for: they depend on the error, not on the input."""
+    rows = [(e, e, bounds.VC_RANGES, round(bounds.sample_order(e, e), 3), bounds.sample_size(e, e)) for e in EPS]
+    return spark.createDataFrame(rows, "eps double, delta double, v long, sample_order double, sample_size long")
+
+
+_UNION = f"per as (select qid, count(*) filter (where {t.reaches(TAU)}) exact, count(*) d, count(*) filter (where {t.reaches(TAU)} and {t.kept(RATE)}) a, count(*) filter (where {t.kept(RATE)}) r, coalesce(max(h) filter (where {t.kept(RATE)}), 0) h_max from m group by qid)"
+#: Confidence of the distinct size in combined_interval.
+DELTA = 0.1
+
+
+@registered("approximation_gap", with_(C1_INDEX, C1_Q, t.matches(), f"""steps as (select qid, score18, count(*) n, count(*) filter (where {t.kept(RATE)}) k from m group by qid, score18),
+    upto as (select qid, sum(n) over w n, sum(k) over w k, sum(n) over (partition by qid) d, sum(k) over (partition by qid) r from steps window w as (partition by qid order by score18 desc))""") + "select qid, any_value(d)::bigint d, any_value(r)::bigint r, round(max(case when r = 0 then 1 else abs(n / d::double - k / r::double) end), 4) eps from upto group by qid")
+def approximation_gap(spark: SparkSession, d: str) -> DataFrame:
+    """How far, at the worst threshold, the sample's share of answers is from the union's."""
+    ix = indexed(spark, d)
+    return metrics.approximation(estimate.matches(asked(ix), ix.postings), RATE).select("qid", "d", "r", r4("eps").alias("eps"))
+
+
+@registered("combined_interval", with_(C1_INDEX, C1_Q, t.matches(), _UNION, f"""g as (select qid, exact, d, r, {t.scaled(RATE)} estimate, case when r > 2 then 1 / sqrt(r - 2) / sqrt({DELTA}::double) else 1 end eps1 from per)""") + "select qid, exact, round(estimate, 4) estimate, round(greatest(0, (exact - 0.05::double * d) * (1 - least(1, eps1))), 3) lo, round((exact + 0.05::double * d) * (1 + least(1, eps1)), 3) hi from g")
+def combined_interval(spark: SparkSession, d: str) -> DataFrame:
+    """Where the estimate should lie for a share within 0.05 of the union's and the distinct size's own error."""
+    ix = indexed(spark, d)
+    q = asked(ix)
+    est = estimate.coordinated(q, samples.coordinated(ix.postings, RATE), TAU, RATE).select("qid", "r", "estimate")
+    return metrics.intervals(est, exact.merge(q, ix.postings, TAU).select("qid", "exact", "d"), 0.05, DELTA).select("qid", "exact", r4("estimate").alias("estimate"), F.round("lo", 3).alias("lo"), F.round("hi", 3).alias("hi"))
+
+
+def _sql_run(k: int) -> str:
+    return f"h{k} as (select qid, score18, {t.h60('sid', k)} h from m), " + _sql_errors(TAU, RATE, f"r{k}").replace("from m group by", f"from h{k} group by")
+
+
+@registered("independent_runs", with_(C1_INDEX, C1_Q, t.matches(), *[_sql_run(k) for k in workload.RUNS]) + " union all ".join(f"select {k} run, count(*) n, round(avg(abs(signed)), 4) rel_error, round(avg(signed), 4) signed_error from xr{k}" for k in workload.RUNS))
+def independent_runs(spark: SparkSession, d: str) -> DataFrame:
+    """The error in runs that differ by the hash's salt alone."""
+    ix = indexed(spark, d)
+    q = asked(ix)
+    truth = exact.merge(q, ix.postings, TAU)
+    rows = None
+    for k in workload.RUNS:
+        sample = samples.coordinated(samples.resalted(ix.postings, k), RATE)
+        one = metrics.errors(estimate.coordinated(q, sample, TAU, RATE).select("qid", "estimate"), truth).select(F.lit(k).alias("run"), "rel_error", "signed_error")
+        rows = one if rows is None else rows.unionByName(one)
+    return rows.groupBy("run").agg(F.count("*").alias("n"), r4(F.avg("rel_error")).alias("rel_error"), r4(F.avg("signed_error")).alias("signed_error"))
+
+
+@registered("nested_budget_estimate", _sql_estimate(0.01, "observed_max"))
+def nested_budget_estimate(spark: SparkSession, d: str) -> DataFrame:
+    """A one per cent sample cut from a ten per cent one; the twin draws it from the index."""
+    ix = indexed(spark, d)
+    return _estimated(estimate.coordinated(asked(ix), samples.shrink(samples.coordinated(ix.postings, 0.1), 0.01), TAU, 0.01))
+
+
+@registered("plan_choices", f"with e as ({_sql_estimate(RATE, 'observed_max')}), n as (select count(distinct l_orderkey) n from lineitem join part on p_partkey = l_partkey) select qid, case when estimate <= 0.02::double * n then 'index' else 'scan' end \"access\", case when estimate * 64 <= {32 << 20} then 'broadcast' else 'merge' end \"join\" from e, n")
+def plan_choices(spark: SparkSession, d: str) -> DataFrame:
+    """What a planner makes of the estimates: how to find each query's answers, and how to join them further."""
+    ix = indexed(spark, d)
+    est = _estimated(estimate.coordinated(asked(ix), samples.coordinated(ix.postings, RATE), TAU, RATE))
+    return planner.choices(est, ix.lengths.count()).select("qid", "access", "join")
+
+
+@registered("share_of_lists_read", f"select qid, round(sorted_acc / total::double, 4) share from ({_TA})")
+def share_of_lists_read(spark: SparkSession, d: str) -> DataFrame:
+    ix = indexed(spark, d)
+    return metrics.share_read(exact.ta(asked(ix, 10), index.ranked(ix.postings), TAU)).select("qid", r4("share").alias("share"))
+
+
+@registered("list_pair_overlap", with_(C1_INDEX, f"tops as (select token from stats order by list_size desc, token limit 2), p as (select sid, count(distinct token) n, any_value(h) h, bool_or(token = (select token from stats order by list_size desc, token limit 1)) f from postings where {t.kept(0.1)} and token in (select token from tops) group by sid)", "g as (select count(*) filter (where n = 2) both_, count(*) either_, count(*) filter (where f and n = 1) only_, max(h) h_max from p)") + f"select both_ n_both, either_ n_either, round(both_ / either_::double, 6) jaccard, round(both_ / either_::double * (either_ - 1) * {float(DOMAIN)!r}::double / h_max, 3) n_intersection, round(only_ / either_::double * (either_ - 1) * {float(DOMAIN)!r}::double / h_max, 3) n_difference from g where either_ > 1")
+def list_pair_overlap(spark: SparkSession, d: str) -> DataFrame:
+    """Intersection and difference of the two longest lists, from samples that agree on ids."""
+    ix = indexed(spark, d)
+    first, second = (r["token"] for r in weights.list_stats(ix.postings).orderBy(F.col("list_size").desc(), "token").limit(2).collect())
+    out = distinct.pair_overlap(samples.coordinated(ix.postings, 0.1), first, second, 0.1)
+    return out.select(F.col("both").alias("n_both"), F.col("either").alias("n_either"), F.round("jaccard", 6).alias("jaccard"), F.round("intersection", 3).alias("n_intersection"), F.round("difference", 3).alias("n_difference"))
+
+
+@registered("solved_rates", with_(t.index(C2), f"s as (select sum(df) filter (where idf9 < {int(CUT * UNIT)}) / sum(df)::double s from dict)") + "select round(s, 6) low_share, round(0.05::double / (s + 3 * (1 - s)), 6) y, round(least(1, 3 * 0.05::double / (s + 3 * (1 - s))), 6) z from s")
+def solved_rates(spark: SparkSession, d: str) -> DataFrame:
+    """The rates of light and heavy lists that keep an overall five per cent."""
+    ix = indexed(spark, d, C2)
+    share = samples.low_share(ix.postings, ix.dictionary, CUT)
+    y, z = samples.solve_rates(RATE, share)
+    return spark.createDataFrame([(round(share, 6), round(y, 6), round(z, 6))], "low_share double, y double, z double")
+
+
 # --- maintenance -------------------------------------------------------------------------------------------------
 
 
@@ -514,6 +605,18 @@ def stream_sample_counts(spark: SparkSession, d: str) -> DataFrame:
     return spark.read.schema("sid long, token string, ts timestamp, h long").parquet(f"{out}/data").groupBy("sid").agg(F.count("*").alias("entries"))
 
 
+@registered("stream_windowed_sets", f"""with s as (select user_id, ts from events where {t.kept(0.5, t.h60('user_id'))})
+    select strftime(time_bucket(interval 1 hour, ts), '%Y-%m-%d %H:%M:%S') starts, count(*) entries from s
+    where epoch_us(time_bucket(interval 1 hour, ts) + interval 1 hour) <= (select epoch_us(max(ts) - interval 10 minutes) // 1000 * 1000 from events) group by 1""")
+def stream_windowed_sets(spark: SparkSession, d: str) -> DataFrame:
+    """Sampled entries by hour, each hour given out once the watermark has passed its end."""
+    events = maintain.events_stream(spark, f"{d}/events.parquet*", tables.SCHEMAS["events"])
+    out = f"{shared_dir(spark)}/windows_{uuid.uuid4().hex}"
+    rows = maintain.windowed(maintain.event_tokens(events), 0.5).select(F.date_format("window.start", "yyyy-MM-dd HH:mm:ss").alias("starts"), "entries")
+    rows.writeStream.format("parquet").option("path", f"{out}/data").option("checkpointLocation", f"{out}/log").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema("starts string, entries long").parquet(f"{out}/data")
+
+
 # --- the driver's view -------------------------------------------------------------------------------------------
 
 

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from setsel.functions.fixed import UNIT
-from setsel.functions.hashing import DOMAIN, cutoff
+from setsel.functions.hashing import DOMAIN, band, cutoff, h60
 
 from . import weights
 
@@ -24,13 +24,16 @@ def coordinated(postings: DataFrame, rate: float) -> DataFrame:
 def sets_first(tokens: DataFrame, rate: float, scheme: str = "tfidf", salt: int | str = 0) -> DataFrame:
     """The same sample without building all postings: the dictionary sees all tokens, everything after it only the sets
     that the hash keeps. The way for very large collections."""
-    from setsel.functions.hashing import h60
-
     dictionary = weights.dictionary(tokens)
     kept = tokens.where(h60(F.col("sid"), salt) <= F.lit(cutoff(rate)))
     return weights.postings(kept, dictionary, weights.lengths(kept, dictionary, salt), scheme)
 
 
+def resalted(postings: DataFrame, salt: int | str) -> DataFrame:
+    """The same entries under another hash of their ids, for a run that is independent of the first."""
+    return postings.withColumn("h", h60(F.col("sid"), salt)).withColumn("hband", band(F.col("h")))
+
+
 def shrink(sample: DataFrame, rate: float) -> DataFrame:
     """A smaller budget's sample is a part of a larger one's."""
     return coordinated(sample, rate)

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from setsel.functions.fixed import UNIT
+from setsel.functions.hashing import cutoff
 
 PAIR_BYTES = 8
 
@@ -84,3 +85,23 @@ def node_profile(cells: DataFrame) -> DataFrame:
 def distinct_error(estimates: DataFrame, exact: DataFrame) -> DataFrame:
     """(qid, d, d_hat, error)."""
     return estimates.select("qid", "d_hat").join(exact.select("qid", "d"), "qid").withColumn("error", F.abs(F.col("d_hat") - F.col("d")) / F.col("d"))
+
+
+def approximation(matched: DataFrame, rate: float) -> DataFrame:
+    """(qid, d, r, eps): the greatest gap, over all thresholds, between the shares of the union and of its sample that
+    reach it; 1 where the sample is empty. matched: estimate.matches() over whole lists."""
+    kept = F.col("h") <= F.lit(cutoff(rate))
+    steps = matched.groupBy("qid", "score18").agg(F.count("*").alias("n"), F.count_if(kept).alias("k"))
+    upto, whole = Window.partitionBy("qid").orderBy(F.col("score18").desc()), Window.partitionBy("qid")
+    at = steps.select("qid", F.sum("n").over(upto).alias("n"), F.sum("k").over(upto).alias("k"), F.sum("n").over(whole).alias("d"), F.sum("k").over(whole).alias("r"))
+    gap = F.when(F.col("r") == 0, 1.0).otherwise(F.abs(F.col("n") / F.col("d") - F.try_divide("k", "r")))
+    return at.groupBy("qid").agg(F.max("d").alias("d"), F.max("r").alias("r"), F.max(gap).alias("eps"))
+
+
+def intervals(estimates: DataFrame, exact: DataFrame, eps: float, delta: float) -> DataFrame:
+    """Adds lo and hi, within which an estimate lies whose sample is an eps-approximation and whose distinct size, from r
+    hashes, has its Chebyshev error at confidence 1 - delta. estimates: (qid, r, ...); exact: (qid, exact, d)."""
+    room = F.when(F.col("r") > 2, F.least(F.lit(1.0), 1 / F.sqrt(F.greatest(F.col("r") - 2, F.lit(1))) / F.lit(delta**0.5))).otherwise(1.0)
+    both = estimates.join(exact, "qid")
+    lo, hi = (F.col("exact") - eps * F.col("d")) * (1 - room), (F.col("exact") + eps * F.col("d")) * (1 + room)
+    return both.withColumn("lo", F.greatest(F.lit(0.0), lo)).withColumn("hi", hi)

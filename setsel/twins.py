@@ -14,6 +14,11 @@ TOKENS = {
     "part_grams": "select p_partkey sid, substr(p_name, i::int, 3) token, count(*)::int tf from part, unnest(range(1, greatest(length(p_name) - 2, 1) + 1)) t(i) group by 1, 2",
     "customer_grams": "select c_custkey sid, substr(c_name, i::int, 3) token, count(*)::int tf from customer, unnest(range(1, greatest(length(c_name) - 2, 1) + 1)) t(i) group by 1, 2",
     "page_url_grams": "select page_id sid, substr(url, i::int, 3) token, count(*)::int tf from pages, unnest(range(1, greatest(length(url) - 2, 1) + 1)) t(i) group by 1, 2",
+    "sentence_grams": r"""select sid, substr(piece, i::int, 3) token, count(*)::int tf from (
+      select doc_id * 100000 + i sid, pieces[i] piece from (select doc_id, regexp_split_to_array(text, '[.\n]+') pieces from documents), unnest(range(1, len(pieces) + 1)) t(i)
+    ), unnest(range(1, greatest(length(piece) - 2, 1) + 1)) g(i) where length(trim(piece, ' ')) >= 3 group by 1, 2""",
+    "document_words": r"""select sid, token, count(*)::int tf from (
+      select doc_id sid, unnest(regexp_split_to_array(lower(text), '[^\p{L}\p{N}]+')) token from documents) where token <> '' group by 1, 2""",
     "sentence_words": r"""select sid, token, count(*)::int tf from (
       select sid, unnest(regexp_split_to_array(lower(piece), '[^\p{L}\p{N}]+')) token from (
         select doc_id * 100000 + i sid, pieces[i] piece from (select doc_id, regexp_split_to_array(text, '[.\n]+') pieces from documents), unnest(range(1, len(pieces) + 1)) t(i)

@@ -13,7 +13,7 @@ from setsel.functions.fixed import SCORE_UNIT, UNIT, tau_units
 from setsel.functions.hashing import DOMAIN, cutoff
 from setsel.functions.sqlapi import python_hash, register_similar_count, register_tokens
 from setsel.operators import baselines, distinct, estimate, exact, index, pruning, samples, weights
-from setsel.plans import metrics, workload
+from setsel.plans import bounds, metrics, planner, workload
 from setsel.sources import tables
 
 
@@ -251,3 +251,31 @@ def test_reports_have_a_row_for_each_parameter(spark, tiny):
     assert {r["method"] for r in reports.lists_read(b).collect()} == {"ta", "nra"}
     rows = [r["share"] for r in reports.idf_profile(b).orderBy("idf").collect()]
     assert rows == sorted(rows) and math.isclose(rows[-1], 1.0)
+
+
+def test_resalted_sample_equals_a_salted_index(spark, tiny, orders):
+    salted = index.build(tables.order_part_names(spark, tiny), salt=2)
+    want = samples.coordinated(salted.postings, 0.2).select("token", "sid", "h", "hband")
+    got = samples.coordinated(samples.resalted(orders.postings, 2), 0.2).select("token", "sid", "h", "hband")
+    assert got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty() and not got.isEmpty()
+
+
+def test_approximation_gap_equals_the_plain_function(orders):
+    m = estimate.matches(catalog.asked(orders, 5), orders.postings)
+    found = {r["qid"]: r for r in metrics.approximation(m, 0.1).collect()}
+    rows = m.select("qid", "score18", (F.col("h") <= F.lit(cutoff(0.1))).alias("kept")).collect()
+    for q, r in found.items():
+        full, kept = [x["score18"] for x in rows if x["qid"] == q], [x["score18"] for x in rows if x["qid"] == q and x["kept"]]
+        assert r["d"] == len(full) and r["r"] == len(kept)
+        assert math.isclose(r["eps"], bounds.eps_of_sample(full, kept), abs_tol=1e-9)
+
+
+def test_intervals_and_choices_equal_the_plain_functions(spark):
+    est = spark.createDataFrame([(1, 900, 40.0), (2, 2, 5.0), (3, 0, 0.0)], "qid long, r long, estimate double")
+    exact_ = spark.createDataFrame([(1, 45, 9000), (2, 4, 30), (3, 1, 9)], "qid long, exact long, d long")
+    for r in metrics.intervals(est, exact_, 0.001, 0.1).collect():
+        lo, hi = bounds.interval(r["exact"], r["d"], 0.001, min(1.0, bounds.kmv_rel_error(r["r"], 0.1)))
+        assert math.isclose(r["lo"], lo, abs_tol=1e-9) and math.isclose(r["hi"], hi, abs_tol=1e-9)
+    for r in planner.choices(est, 500).collect():
+        one = planner.choose(r["estimate"], 500)
+        assert (r["access"], r["join"]) == (one.access, one.join)
