@@ -427,10 +427,10 @@ def relative_error_by_threshold(spark: SparkSession, d: str) -> DataFrame:
     return _accuracy([_errors(ix, q, x, RATE) for x in workload.TAUS])
 
 
-@registered("relative_error_by_answer_band", with_(C1_INDEX, C1_Q, t.matches(), _sql_errors(TAU, RATE, "")) + "select case when exact >= 100 and exact < 200 then 0 when exact >= 200 and exact < 300 then 1 when exact >= 300 and exact < 400 then 2 end band, count(*) n, round(avg(abs(signed)), 4) rel_error, round(avg(signed), 4) signed_error from x group by 1")
+@registered("relative_error_by_answer_band", with_(C1_INDEX, C1_Q, t.matches(), _sql_errors(TAU, RATE, "")) + "select case when exact >= 100 and exact < 200 then 0 when exact >= 200 and exact < 300 then 1 when exact >= 300 and exact < 400 then 2 else -1 end band, count(*) n, round(avg(abs(signed)), 4) rel_error, round(avg(signed), 4) signed_error from x group by 1")
 def relative_error_by_answer_band(spark: SparkSession, d: str) -> DataFrame:
     ix = indexed(spark, d)
-    rows = _errors(ix, asked(ix), TAU, RATE).withColumn("band", workload.band_of(F.col("exact")))
+    rows = _errors(ix, asked(ix), TAU, RATE).withColumn("band", F.coalesce(workload.band_of(F.col("exact")), F.lit(-1)))  # -1: in no band
     return rows.groupBy("band").agg(F.count("*").alias("n"), r4(F.avg("rel_error")).alias("rel_error"), r4(F.avg("signed_error")).alias("signed_error"))
 
 
