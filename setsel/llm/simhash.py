@@ -232,7 +232,8 @@ def near_duplicates(prints: DataFrame, radius: int = 3) -> DataFrame:
     root = components(links(distinct, distinct.count(), radius))
     placed = distinct.join(root.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     placed = written(placed, "roots")
-    return written(placed.join(placed.groupBy("root").agg(F.min("first").alias("component_id")), "root").select("fp", "component_id"), "fp-components")
+    least = written(placed.groupBy("root").agg(F.min("first").alias("component_id")), "least-ids")
+    return written(placed.join(least, "root").select("fp", "component_id"), "fp-components")
 
 
 def classes(docs: DataFrame, k: int = 3, radius: int = 3) -> DataFrame:
