@@ -7,7 +7,10 @@ cross documents. The corpus is cut so that each shard can be sorted alone and no
    are copies: all but the first are removed, within each batch and then in the shuffle, which only gets the first.
 2. Anchors with different segments are contested: near copies, ends of shared passages. Their bytes are fetched, cut in
    two around the anchor, and what is again copy or unique by the bytes that its windows have in common is settled.
-3. The rest goes, by anchor, to shards; each is sorted by external induced sorting (see induced) and neighbours in
+3. An anchor with more than HOT contested segments (a line that very many documents hold in different surroundings)
+   would meet in one task. Its segments are split into their windows instead, each named by 128 bits of hash; repeats go
+   within a batch first, then every window's later places are told apart in a sorted stream, without holding a group.
+4. The rest goes, by anchor, to shards; each is sorted by external induced sorting (see induced) and neighbours in
    suffix order that share `span` bytes give the windows that start earlier elsewhere. Shards spill to scratch files.
 
 Null and empty texts have no bytes. Texts shorter than `span` lose nothing. Null ids come first. Rows that share a
@@ -23,16 +26,19 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .anchors import GRAM, SPAN, gram_hashes, segments
-from .common import n_bytes, written
+from .common import n_bytes, small, written
 from .induced import suffix_groups
 
 #: Input bytes for each bucket of anchors, contested bytes for each suffix shard: sizes of tasks, not limits.
 BUCKET_BYTES, SHARD_BYTES = 48 << 20, 3 << 20
+#: Contested segments of one anchor above which they are split by window; both ways give the same result.
+HOT = 2048
 NULL_ID = -(2**63)
 
 _RECORD = [("anchor", np.uint64), ("name", np.uint64), ("doc", np.int64), ("lo", np.int32), ("hi", np.int32)]
@@ -127,29 +133,69 @@ def _resolve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield _flags(one["doc"][contested], one["lo"][contested], one["hi"][contested], one["anchor"][contested])
 
 
+_PIECES = [("bucket", pa.int32()), ("anchor", pa.int64()), ("second", pa.int64()), ("doc", pa.int64()), ("lo", pa.int32()), ("at", pa.int32()), ("piece", pa.binary())]
+
+
+def _windows(found: list[tuple[int, int, bytes]], shards: int, span: int) -> Iterator[pa.RecordBatch]:
+    """Hot segments (doc, lo, bytes) by window, in buckets below 0: the batch's first place of each window under its hash
+    (anchor, second), and ranges (lo, at) of the places that the batch itself shows to be later ones, under no hash."""
+    digests = np.frombuffer(b"".join(xxhash.xxh3_128_digest(piece[i : i + span]) for _, _, piece in found for i in range(len(piece) - span + 1)), "<i8").reshape(-1, 2)
+    many = [len(piece) - span + 1 for *_, piece in found]
+    doc = np.repeat(np.array([d for d, *_ in found], np.int64), many)
+    lo = np.concatenate([np.arange(a, a + n, dtype=np.int32) for (_, a, _), n in zip(found, many, strict=True)])
+    o = np.lexsort((lo, doc, digests[:, 1], digests[:, 0]))
+    digests, doc, lo = digests[o], doc[o], lo[o]
+    first = np.concatenate([[True], (digests[1:] != digests[:-1]).any(axis=1)])
+    own = digests[first]
+    later = _flags(doc[~first], lo[~first], lo[~first])
+    for key, second, d, a, to in (
+        (own[:, 0], pa.array(own[:, 1]), doc[first], lo[first], lo[first]),
+        (later.column(0).to_numpy() * 31 + later.column(1).to_numpy(), pa.nulls(later.num_rows, pa.int64()), later.column(0), later.column(1), later.column(2)),
+    ):
+        cols = [pa.array((-1 - key % shards).astype(np.int32)), pa.array(key), second, pa.array(d), pa.array(a), pa.array(to), pa.nulls(len(key), pa.binary())]
+        yield pa.RecordBatch.from_arrays(cols, names=[n for n, _ in _PIECES])
+
+
 def _fetch(shards: int, span: int):
-    """Texts with their contested segments -> (bucket, anchor, doc, lo, at, bytes); at: the anchor's place in the text."""
+    """Texts with their contested segments -> (bucket, anchor, second, doc, lo, at, bytes); at: the anchor's place in the
+    text. Hot segments come as _windows() gives them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = []
+            out, hot = [], []
             for doc, text, wants in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist(), batch.column(2).to_pylist(), strict=True):
                 for w in wants:
                     lo, hi, anchor = w["lo"], w["hi"], w["anchor"]
                     if hi + span > len(text):  # another text of the same doc_id
                         continue
                     piece = text[lo : hi + span]
+                    if w["hot"]:
+                        hot.append((doc, lo, piece))
+                        continue
                     # the anchor lies in every window of the segment; of equal grams it is the leftmost there
                     at = np.flatnonzero(gram_hashes(np.frombuffer(piece, np.uint8)).view(np.int64) == anchor)
                     at = at[at >= hi - lo]
                     if len(at):
-                        out.append(((anchor >> 8) % shards, anchor, doc, lo, lo + int(at[0]), piece))
+                        out.append(((anchor >> 8) % shards, anchor, None, doc, lo, lo + int(at[0]), piece))
             if out:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()), strict=True)], names=["bucket", "anchor", "doc", "lo", "at", "piece"])
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(zip(*out, strict=True), _PIECES, strict=True)], names=[n for n, _ in _PIECES])
+            if hot:
+                yield from _windows(hot, shards, span)
 
     return run
 
 
+def _later(batch: pa.RecordBatch, last: tuple | None) -> tuple[pa.RecordBatch, tuple | None]:
+    """Of rows of _windows() in order of hash and place: ranges to remove, and the last hash seen."""
+    known = batch.column(2).is_valid().to_numpy(zero_copy_only=False)
+    key, second, doc, lo, at = (batch.column(i).fill_null(0).to_numpy() for i in (1, 2, 3, 4, 5))
+    again = np.zeros(len(key), bool)
+    again[1:] = (key[1:] == key[:-1]) & (second[1:] == second[:-1]) & known[:-1]
+    again[0] = (int(key[0]), int(second[0])) == last
+    gone = again | ~known
+    return _flags(doc[gone], lo[gone], at[gone]), (int(key[-1]), int(second[-1])) if known[-1] else None
+
+
 def settle(rows: list[dict], span: int) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, bytes]]]:
     """Cuts contested segments in two around the anchor. Gives windows to remove (doc, lo, hi), and the pieces that
     stay contested (doc, lo, bytes), in the order of the corpus."""
@@ -176,7 +222,16 @@ def settle(rows: list[dict], span: int) -> tuple[list[tuple[int, int, int]], lis
 
 def _shards(span: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for _, rows in _by_bucket(batches):
+        rest, last = iter(()), None
+        for batch in batches:  # sorted by bucket: split anchors come first
+            n = int((batch.column(0).to_numpy() < 0).sum())
+            if n:
+                flags, last = _later(batch.slice(0, n), last)
+                yield flags
+            if n < batch.num_rows:
+                rest = itertools.chain([batch.slice(n)], batches)
+                break
+        for _, rows in _by_bucket(rest):
             gone, left = settle(list(rows), span)
             if gone:
                 d, a, b = (np.array(x, np.int64) for x in zip(*gone, strict=True))
@@ -212,9 +267,11 @@ def removals(docs: DataFrame, span: int = SPAN) -> DataFrame:
     contested = flags.where("anchor is not null")
     size = contested.agg(F.coalesce(F.sum(F.col("hi") - F.col("lo") + span), F.lit(0))).first()[0]
     shards = max(1 + size // SHARD_BYTES, parts)
-    wants = contested.groupBy("doc").agg(F.collect_list(F.struct("lo", "hi", "anchor")).alias("wants"))
-    pieces = texts.join(wants.hint("shuffle_hash"), "doc").select("doc", "text", "wants").mapInArrow(_fetch(shards, span), "bucket int, anchor long, doc long, lo int, at int, piece binary")
-    sifted = written(pieces.repartition(shards, "bucket").sortWithinPartitions("bucket").mapInArrow(_shards(span), flag), "sifted")
+    hot = written(contested.groupBy("anchor").count().where(F.col("count") > HOT).select("anchor", F.lit(True).alias("hot")), "hot-anchors")
+    marked = contested.join(small(hot, hot.count()), "anchor", "left").withColumn("hot", F.coalesce("hot", F.lit(False)))
+    wants = marked.groupBy("doc").agg(F.collect_list(F.struct("lo", "hi", "anchor", "hot")).alias("wants"))
+    pieces = texts.join(wants.hint("shuffle_hash"), "doc").select("doc", "text", "wants").mapInArrow(_fetch(shards, span), "bucket int, anchor long, second long, doc long, lo int, at int, piece binary")
+    sifted = written(pieces.repartition(shards, "bucket").sortWithinPartitions("bucket", "anchor", "second", "doc", "lo").mapInArrow(_shards(span), flag), "sifted")
     gone = flags.where("anchor is null").unionByName(sifted)
     return gone.groupBy("doc").agg(F.collect_list(F.struct("lo", "hi")).alias("ranges"))
 

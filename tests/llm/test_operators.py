@@ -256,6 +256,15 @@ def test_suffix_dedup_against_brute_force(spark, texts):
     assert got == _cut(texts) and sum(v[1] for v in got.values()) > 1000
 
 
+@pytest.mark.parametrize("hot", [0, 2])
+def test_suffix_dedup_with_split_anchors(spark, monkeypatch, texts, hot):
+    monkeypatch.setattr(suffixes, "HOT", hot)
+    line = "one line of seventy bytes that a great many documents hold in common"
+    rows = [(5 + i * 7919 % 640 * 10, f"{'abcdefgh'[i % 8] * (i % 5)} {line} {i * i} {'tail' * (i % 9)}. {line * 2} {i % 3} {'x' * 90}{i % 4}") for i in range(60)]
+    got = {r["doc_id"]: tuple(r)[1:] for r in suffixes.report(frame(spark, texts + rows)).collect()}
+    assert got == _cut(texts + rows) and sum(v[1] for v in got.values()) > 10_000
+
+
 def test_suffix_dedup_of_odd_rows(spark):
     got = {r["doc_id"]: r for r in suffixes.report(odd(spark)).collect()}
     assert got[1]["n_bytes"] == 0 and got[1]["kept_sha256"] == hashlib.sha256(b"").hexdigest() and got[7]["n_removed"] > 100_000
