@@ -14,8 +14,8 @@ cross documents. The corpus is cut so that each shard can be sorted alone and no
    suffix order that share `span` bytes give the windows that start earlier elsewhere. Shards spill to scratch files.
 
 Null and empty texts have no bytes. Texts shorter than `span` lose nothing. Null ids come first. Rows that share a
-doc_id are taken as one document in one place: equal rows each get its result; differing texts under one id aren't told
-apart from one another. An empty table gives no rows. Other columns are kept by clean() and not read by report().
+doc_id are taken as one document in one place: equal rows each get the result that one of them would have alone, and
+don't remove each other; differing texts under one id aren't told apart from one another. An empty table gives no rows. Other columns are kept by clean() and not read by report().
 """
 
 from __future__ import annotations
@@ -65,6 +65,12 @@ def _sorted(cols: dict[str, np.ndarray]) -> tuple[dict[str, np.ndarray], np.ndar
     return cols, first
 
 
+def _elsewhere(cols: dict[str, np.ndarray], first: np.ndarray) -> np.ndarray:
+    """Which sorted rows repeat the first of their anchor and name in another place than its own."""
+    at = np.maximum.accumulate(np.where(first, np.arange(len(first)), 0))
+    return (cols["doc"] != cols["doc"][at]) | (cols["lo"] != cols["lo"][at])
+
+
 def _flags(doc: np.ndarray, lo: np.ndarray, hi: np.ndarray, anchor: np.ndarray | None = None) -> pa.RecordBatch:
     """Rows of (doc, lo, hi, anchor); anchor is null for windows to remove. Touching ranges are merged."""
     if anchor is None and len(doc):
@@ -87,7 +93,8 @@ def _scan(buckets: int, span: int):
             cols = {"anchor": np.concatenate([x[1] for x in found]), "name": np.concatenate([x[2] for x in found]), "doc": np.concatenate([np.full(len(x[1]), x[0], np.int64) for x in found]), "lo": np.concatenate([x[3] for x in found]), "hi": np.concatenate([x[4] for x in found])}
             cols, first = _sorted(cols)
             where = (cols["anchor"] >> np.uint64(20)) % np.uint64(buckets)
-            copies = _flags(cols["doc"][~first], cols["lo"][~first], cols["hi"][~first])
+            gone = _elsewhere(cols, first)
+            copies = _flags(cols["doc"][gone], cols["lo"][gone], cols["hi"][gone])
             blobs, names = [], []
             own = np.flatnonzero(first)
             own = own[np.argsort(where[own], kind="stable")]
@@ -124,8 +131,8 @@ def _resolve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if not parts:
             continue
         cols, first = _sorted({k: np.concatenate([p[k] for p in parts]) for k, _ in _RECORD})
-        if not first.all():
-            yield _flags(cols["doc"][~first], cols["lo"][~first], cols["hi"][~first])
+        if (gone := _elsewhere(cols, first)).any():
+            yield _flags(cols["doc"][gone], cols["lo"][gone], cols["hi"][gone])
         one = {k: v[first] for k, v in cols.items()}
         equal = one["anchor"][1:] == one["anchor"][:-1]
         contested = np.concatenate([[False], equal]) | np.concatenate([equal, [False]])
@@ -147,7 +154,8 @@ def _windows(found: list[tuple[int, int, bytes]], shards: int, span: int) -> Ite
     digests, doc, lo = digests[o], doc[o], lo[o]
     first = np.concatenate([[True], (digests[1:] != digests[:-1]).any(axis=1)])
     own = digests[first]
-    later = _flags(doc[~first], lo[~first], lo[~first])
+    gone = _elsewhere({"doc": doc, "lo": lo}, first)
+    later = _flags(doc[gone], lo[gone], lo[gone])
     for key, second, d, a, to in (
         (own[:, 0], pa.array(own[:, 1]), doc[first], lo[first], lo[first]),
         (later.column(0).to_numpy() * 31 + later.column(1).to_numpy(), pa.nulls(later.num_rows, pa.int64()), later.column(0), later.column(1), later.column(2)),
@@ -186,14 +194,14 @@ def _fetch(shards: int, span: int):
 
 
 def _later(batch: pa.RecordBatch, last: tuple | None) -> tuple[pa.RecordBatch, tuple | None]:
-    """Of rows of _windows() in order of hash and place: ranges to remove, and the last hash seen."""
+    """Of rows of _windows() in order of hash and place: ranges to remove, and the last hash and place."""
     known = batch.column(2).is_valid().to_numpy(zero_copy_only=False)
     key, second, doc, lo, at = (batch.column(i).fill_null(0).to_numpy() for i in (1, 2, 3, 4, 5))
     again = np.zeros(len(key), bool)
-    again[1:] = (key[1:] == key[:-1]) & (second[1:] == second[:-1]) & known[:-1]
-    again[0] = (int(key[0]), int(second[0])) == last
+    again[1:] = (key[1:] == key[:-1]) & (second[1:] == second[:-1]) & known[:-1] & ((doc[1:] != doc[:-1]) | (lo[1:] != lo[:-1]))
+    again[0] = last is not None and (int(key[0]), int(second[0])) == last[:2] and (int(doc[0]), int(lo[0])) != last[2:]
     gone = again | ~known
-    return _flags(doc[gone], lo[gone], at[gone]), (int(key[-1]), int(second[-1])) if known[-1] else None
+    return _flags(doc[gone], lo[gone], at[gone]), (int(key[-1]), int(second[-1]), int(doc[-1]), int(lo[-1])) if known[-1] else None
 
 
 def settle(rows: list[dict], span: int) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, bytes]]]:
@@ -213,7 +221,8 @@ def settle(rows: list[dict], span: int) -> tuple[list[tuple[int, int, int]], lis
             own = groups.setdefault((r["anchor"], near, core), {})
             name = (a - at).to_bytes(4, "little", signed=True) + piece[a - lo : b - lo + span]
             if name in own:
-                gone.append((r["doc"], a, b))
+                if own[name] != (r["doc"], a, b):
+                    gone.append((r["doc"], a, b))
             else:
                 own[name] = r["doc"], a, b
     left = [(d, a, name[4:]) for own in groups.values() if len(own) > 1 for name, (d, a, _) in own.items()]

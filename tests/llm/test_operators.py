@@ -265,6 +265,15 @@ def test_suffix_dedup_with_split_anchors(spark, monkeypatch, texts, hot):
     assert got == _cut(texts + rows) and sum(v[1] for v in got.values()) > 10_000
 
 
+@pytest.mark.parametrize("hot", [0, 2048])
+def test_suffix_dedup_of_repeated_rows(spark, monkeypatch, texts, hot):
+    monkeypatch.setattr(suffixes, "HOT", hot)
+    rows = suffixes.report(frame(spark, texts + texts[::2] + texts[:9])).collect()
+    assert len(rows) == len(texts) + len(texts[::2]) + 9
+    want = _cut(texts)
+    assert all(tuple(r)[1:] == want[r["doc_id"]] for r in rows)
+
+
 def test_suffix_dedup_of_odd_rows(spark):
     got = {r["doc_id"]: r for r in suffixes.report(odd(spark)).collect()}
     assert got[1]["n_bytes"] == 0 and got[1]["kept_sha256"] == hashlib.sha256(b"").hexdigest() and got[7]["n_removed"] > 100_000
