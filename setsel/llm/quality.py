@@ -1,9 +1,10 @@
 """Quality classifier: ordinal cumulative-link regression on graded ratings.
 
-A document's words, lower-cased, are hashed to `BUCKETS` features; so are pairs of neighbouring words' shapes and a few
-properties of the whole text (share of repeated words and lines, of capitals, digits and marks, length). All grades
-share one weight for each feature; ordered thresholds cut the score: P(grade <= k) = logistic(threshold_k - score). The
-model gives the expected grade and the tail probability P(grade >= k) by which documents are selected.
+A document's words, lower-cased, are hashed to `BUCKETS` features; so are the first bytes of longer words (their stems),
+which tell inflected and compound forms that the fit hasn't seen. Beside them stand a few properties of the whole text
+(share of repeated words and lines, of capitals, digits and marks, length). All grades share one weight for each feature;
+ordered thresholds cut the score: P(grade <= k) = logistic(threshold_k - score). The model gives the expected grade and
+the tail probability P(grade >= k) by which documents are selected, at LEAST or more.
 
 Grades from `labels`: 0 for quality 0, 1 for good but toxic, 2 for good and not toxic; rows without a quality aren't
 used, and of several rows of one document the lowest grade counts.
@@ -24,10 +25,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Hashed features; the last DENSE of them are the properties of the text.
-BUCKETS, DENSE = 1 << 18, 10
+#: Hashed features, one half for words and one for stems. DENSE: properties of the text.
+BUCKETS, DENSE = 1 << 19, 10
+#: Lengths in bytes of the stems.
+STEMS = (3, 4, 5)
 #: Labelled documents that a fit uses at most.
 MOST = 12_000
+#: Tail probability of a document that is kept; chosen on held-out rows (figures in the README).
+LEAST = 0.75
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
@@ -55,7 +60,7 @@ def _mix(h: np.ndarray) -> np.ndarray:
 
 
 def features(text: bytes) -> tuple[np.ndarray, np.ndarray]:
-    """(distinct hashed features of the words, dense properties) of one text."""
+    """(distinct hashed features of the words and stems, dense properties) of one text."""
     raw = np.frombuffer(text, np.uint8)
     dense = np.zeros(DENSE)
     space = _SPACE[raw]
@@ -74,7 +79,9 @@ def features(text: bytes) -> tuple[np.ndarray, np.ndarray]:
         ok = last - first > 1
         first += ok & ~alnum[first]
         last -= (last - first > 1) & ~alnum[last - 1]
-    word = _mix((sums[last] - sums[first]) * _powers("inverse", len(low) + 1)[first] + (last - first).astype(np.uint64))
+    back = _powers("inverse", len(low) + 1)
+    word = _mix((sums[last] - sums[first]) * back[first] + (last - first).astype(np.uint64))
+    stems = [_mix((sums[at + k] - sums[at]) * back[at] + np.uint64(k)) for k in STEMS for at in (first[last - first > k],)]
     kinds = np.bincount(_KIND[raw], minlength=4)
     lines = text.split(b"\n")
     distinct = np.unique(word)
@@ -87,7 +94,8 @@ def features(text: bytes) -> tuple[np.ndarray, np.ndarray]:
     dense[7] = 1 - len(set(lines)) / len(lines)
     dense[8] = (first >= last).mean() + (~alnum[first]).mean()
     dense[9] = float((ends - starts).mean()) / 10
-    return np.unique(distinct % np.uint64(BUCKETS - DENSE)).astype(np.int64), dense
+    half = np.uint64(BUCKETS // 2)
+    return np.unique(np.concatenate([distinct % half, half + np.concatenate(stems) % half])).astype(np.int64), dense
 
 
 @dataclass
@@ -181,7 +189,7 @@ def learn(docs: DataFrame, grades: DataFrame, most: int = MOST) -> Ordinal | Non
     return fit([(np.frombuffer(x, np.int32), np.frombuffer(d), int(g)) for g, x, d in found], found[-1][0] + 1)
 
 
-def classify(docs: DataFrame, model: Ordinal | None, grade: int = 2, least: float = 0.35, columns: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+def classify(docs: DataFrame, model: Ordinal | None, grade: int = 2, least: float = LEAST, columns: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """A struct `row` of `columns`, expected_grade, tail (the probability of `grade` or more) and keep (tail >= least)."""
     row = F.struct(*[F.col(f"`{c}`") for c in columns]).alias("row")
     if model is None:

@@ -139,6 +139,27 @@ def test_quality_of_odd_rows(spark):
     assert quality.classify(odd(spark).limit(0), model).count() == 0
 
 
+def _stemmed(n, seed):
+    """Clean and toxic rows; toxic ones hold one inflected form of few stems, most of which occur once only."""
+    rng = random.Random(seed)
+    out = []
+    for i in range(n):
+        words = [f"good{rng.randrange(200)}" for _ in range(rng.randint(20, 80))]
+        if g := rng.choice([1, 2, 2]) == 1:
+            words[rng.randrange(len(words))] = rng.choice(["zlowei", "qostra"]) + "".join(rng.choice("abcdefgh") for _ in range(5))
+        out.append((i, " ".join(words), 1 if g else 2))
+    return out
+
+
+def test_toxic_forms_that_the_fit_has_not_seen_go():
+    of = lambda rows: [(*quality.features(t.encode()), g) for _, t, g in rows]
+    model = quality.fit(of(_stemmed(900, 2)), 3)
+    held = of(_stemmed(300, 8))
+    tail = model.tails(np.array([model.score(x, d) for x, d, _ in held]))[:, 1]
+    kept = {g: np.mean([t >= quality.LEAST for t, (*_, k) in zip(tail, held, strict=True) if k == g]) for g in (1, 2)}
+    assert kept[1] < 0.02 and kept[2] > 0.98, kept
+
+
 # --- 3 packing
 
 
