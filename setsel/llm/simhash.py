@@ -16,7 +16,7 @@ from __future__ import annotations
 
 import itertools
 import math
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -183,8 +183,9 @@ def linked(key: np.ndarray, node: np.ndarray, fp: np.ndarray, radius: int) -> tu
     return np.concatenate(out_a), np.concatenate(out_b)
 
 
-def connect(keyed: DataFrame, words: list[str], radius: int) -> DataFrame:
-    """(a, b) links between the nodes of rows (key, node, words...) that share a key; heavy keys meet block by block."""
+def connect(keyed: DataFrame, words: list[str], radius: int, find: Callable = linked) -> DataFrame:
+    """(a, b) links between the nodes of rows (key, node, words...) that share a key; heavy keys meet block by block.
+    find: as linked(), gives the links among rows in order of their keys."""
     large = written(keyed.groupBy("key").count().where(F.col("count") > BLOCK), "large-keys")
     n_large = large.count()
     if n_large:
@@ -204,7 +205,7 @@ def connect(keyed: DataFrame, words: list[str], radius: int) -> DataFrame:
                 fp = np.concatenate([fp, np.stack(cols[2:], axis=1).view(np.uint64)])
             whole = len(key) if batch is None else int(np.searchsorted(key, key[-1])) if len(key) else 0
             if whole:
-                a, b = linked(key[:whole], node[:whole], fp[:whole], radius)
+                a, b = find(key[:whole], node[:whole], fp[:whole], radius)
                 yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
                 key, node, fp = key[whole:], node[whole:], fp[whole:]
 

@@ -551,6 +551,30 @@ def test_near_dedup_keeps_one_of_each(spark, texts):
     assert neardup.survivors(odd(spark).limit(0)).count() == 0
 
 
+def test_near_dedup_decides_by_the_exact_similarity(spark):
+    rng = random.Random(12)
+    rows = []
+    for i in range(60):  # the last m of 100 words differ: (96 - m) / (96 + m) of the shingles are common
+        w = [f"v{rng.randrange(10**6)}" for _ in range(100)]
+        m = 10 if i % 2 else 13
+        rows += [(i, " ".join(w)), (100 + i, " ".join(w[: 100 - m] + [f"o{rng.randrange(10**6)}" for _ in range(m)]))]
+    stay = {r["doc_id"] for r in neardup.survivors(frame(spark, rows)).collect()}
+    assert set(range(60)) <= stay and {100 + i for i in range(0, 60, 2)} <= stay  # 0.76
+    assert len([i for i in range(1, 60, 2) if 100 + i in stay]) <= 3  # 0.81
+
+
+def test_near_dedup_of_a_large_group_connects_all_of_it(spark, monkeypatch):
+    monkeypatch.setattr(simhash, "BLOCK", 40)
+    rng = random.Random(13)
+    base = [f"v{i}" for i in range(200)]
+    rows = [(0, " ".join(base))]
+    for i in range(1, 120):
+        w = list(base)
+        w[rng.randrange(200)] = f"o{i}"
+        rows.append((i, " ".join(w)))
+    assert [r["doc_id"] for r in neardup.survivors(frame(spark, rows)).collect()] == [0]
+
+
 def test_pipeline_stages(spark, texts, tmp_path):
     rows = _graded(300, 3)
     frame(spark, [(i, t) for i, t, _ in rows] + [(1000, rows[2][1]), (1001, rows[2][1])]).select("doc_id", "text", "lang", "source", "n_chars").write.parquet(f"{tmp_path}/documents.parquet")
