@@ -575,6 +575,13 @@ def test_near_dedup_of_a_large_group_connects_all_of_it(spark, monkeypatch):
     assert [r["doc_id"] for r in neardup.survivors(frame(spark, rows)).collect()] == [0]
 
 
+def test_near_dedup_keeps_different_texts_under_one_id(spark):
+    rng = random.Random(14)
+    rows = [(None if i % 3 else 5, " ".join(f"v{rng.randrange(10**6)}" for _ in range(60))) for i in range(30)]
+    stay = neardup.survivors(frame(spark, [*rows, rows[4], (99, rows[4][1]), (5, rows[4][1] + " end")])).collect()
+    assert sorted(r["text"] for r in stay) == sorted(t for _, t in rows)
+
+
 def test_pipeline_stages(spark, texts, tmp_path):
     rows = _graded(300, 3)
     frame(spark, [(i, t) for i, t, _ in rows] + [(1000, rows[2][1]), (1001, rows[2][1])]).select("doc_id", "text", "lang", "source", "n_chars").write.parquet(f"{tmp_path}/documents.parquet")
