@@ -1,6 +1,6 @@
 """Suffix-array dedup: removes every byte of a `span`-byte passage that also starts earlier in the corpus.
 
-Order is by doc_id, then by place in the text. A passage is judged on the input, not on what is left; passages never
+Order is by doc_id, then by the text's hash, then by place in the text. A passage is judged on the input, not on what is left; passages never
 cross documents. The corpus is cut so that each shard can be sorted alone and nothing is lost:
 
 1. Texts are cut into segments of windows with a common anchor (see anchors). Segments of one anchor and equal bytes
@@ -13,9 +13,10 @@ cross documents. The corpus is cut so that each shard can be sorted alone and no
 4. The rest goes, by anchor, to shards; each is sorted by external induced sorting (see induced) and neighbours in
    suffix order that share `span` bytes give the windows that start earlier elsewhere. Shards spill to scratch files.
 
-Null and empty texts have no bytes. Texts shorter than `span` lose nothing. Null ids come first. Rows that share a
-doc_id are taken as one document in one place: equal rows each get the result that one of them would have alone, and
-don't remove each other; differing texts under one id aren't told apart from one another. An empty table gives no rows. Other columns are kept by clean() and not read by report().
+Null and empty texts have no bytes. Texts shorter than `span` lose nothing. Null ids come first. A document is a doc_id and
+a text (by 64 bits of hash): equal rows each get the result that one of them would have alone, and don't remove each
+other; differing texts under one id, or under null, are documents of their own. An empty table gives no rows. Other
+columns are kept by clean() and not read by report().
 """
 
 from __future__ import annotations
@@ -28,7 +29,7 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 import zstandard
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .anchors import GRAM, SPAN, gram_hashes, segments
@@ -41,7 +42,7 @@ BUCKET_BYTES, SHARD_BYTES = 48 << 20, 3 << 20
 HOT = 2048
 NULL_ID = -(2**63)
 
-_RECORD = [("anchor", np.uint64), ("name", np.uint64), ("doc", np.int64), ("lo", np.int32), ("hi", np.int32)]
+_RECORD = [("anchor", np.uint64), ("name", np.uint64), ("doc", np.int64), ("t", np.int64), ("lo", np.int32), ("hi", np.int32)]
 
 
 def _packed(cols: dict[str, np.ndarray]) -> bytes:
@@ -59,7 +60,7 @@ def _unpacked(blob: bytes) -> dict[str, np.ndarray]:
 
 def _sorted(cols: dict[str, np.ndarray]) -> tuple[dict[str, np.ndarray], np.ndarray]:
     """By anchor, name and place; and which are the first of their anchor and name."""
-    o = np.lexsort((cols["lo"], cols["doc"], cols["name"], cols["anchor"]))
+    o = np.lexsort((cols["lo"], cols["t"], cols["doc"], cols["name"], cols["anchor"]))
     cols = {k: v[o] for k, v in cols.items()}
     first = np.concatenate([[True], (cols["anchor"][1:] != cols["anchor"][:-1]) | (cols["name"][1:] != cols["name"][:-1])])[: len(o)]
     return cols, first
@@ -68,33 +69,34 @@ def _sorted(cols: dict[str, np.ndarray]) -> tuple[dict[str, np.ndarray], np.ndar
 def _elsewhere(cols: dict[str, np.ndarray], first: np.ndarray) -> np.ndarray:
     """Which sorted rows repeat the first of their anchor and name in another place than its own."""
     at = np.maximum.accumulate(np.where(first, np.arange(len(first)), 0))
-    return (cols["doc"] != cols["doc"][at]) | (cols["lo"] != cols["lo"][at])
+    return (cols["doc"] != cols["doc"][at]) | (cols["t"] != cols["t"][at]) | (cols["lo"] != cols["lo"][at])
 
 
-def _flags(doc: np.ndarray, lo: np.ndarray, hi: np.ndarray, anchor: np.ndarray | None = None) -> pa.RecordBatch:
-    """Rows of (doc, lo, hi, anchor); anchor is null for windows to remove. Touching ranges are merged."""
+def _flags(doc: np.ndarray, t: np.ndarray, lo: np.ndarray, hi: np.ndarray, anchor: np.ndarray | None = None) -> pa.RecordBatch:
+    """Rows of (doc, t, lo, hi, anchor); t: hash of the text; anchor is null for windows to remove. Touching ranges are merged."""
     if anchor is None and len(doc):
-        o = np.lexsort((lo, doc))
-        doc, lo, hi = doc[o], lo[o], hi[o]
-        new = np.concatenate([[True], (doc[1:] != doc[:-1]) | (lo[1:] > hi[:-1] + 1)])
+        o = np.lexsort((lo, t, doc))
+        doc, t, lo, hi = doc[o], t[o], lo[o], hi[o]
+        new = np.concatenate([[True], (doc[1:] != doc[:-1]) | (t[1:] != t[:-1]) | (lo[1:] > hi[:-1] + 1)])
         at = np.flatnonzero(new)
-        doc, lo, hi = doc[at], lo[at], np.maximum.reduceat(hi, at)
+        doc, t, lo, hi = doc[at], t[at], lo[at], np.maximum.reduceat(hi, at)
     kinds = pa.nulls(len(doc), pa.int64()) if anchor is None else pa.array(anchor.view(np.int64))
-    return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(lo, pa.int32()), pa.array(hi, pa.int32()), kinds], names=["doc", "lo", "hi", "anchor"])
+    return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(t, pa.int64()), pa.array(lo, pa.int32()), pa.array(hi, pa.int32()), kinds], names=["doc", "t", "lo", "hi", "anchor"])
 
 
 def _scan(buckets: int, span: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = [(d, *segments(t, span)) for d, t in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist(), strict=True)]
-            found = [x for x in found if len(x[1])]
+            found = [(*segments(text, span), d, t) for d, t, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).cast(pa.binary()).to_pylist(), strict=True)]
+            found = [x for x in found if len(x[0])]
             if not found:
                 continue
-            cols = {"anchor": np.concatenate([x[1] for x in found]), "name": np.concatenate([x[2] for x in found]), "doc": np.concatenate([np.full(len(x[1]), x[0], np.int64) for x in found]), "lo": np.concatenate([x[3] for x in found]), "hi": np.concatenate([x[4] for x in found])}
+            cols = {k: np.concatenate([x[i] for x in found]) for i, k in enumerate(("anchor", "name", "lo", "hi"))}
+            cols |= {k: np.repeat(np.array([x[i] for x in found], np.int64), [len(x[0]) for x in found]) for i, k in ((4, "doc"), (5, "t"))}
             cols, first = _sorted(cols)
             where = (cols["anchor"] >> np.uint64(20)) % np.uint64(buckets)
             gone = _elsewhere(cols, first)
-            copies = _flags(cols["doc"][gone], cols["lo"][gone], cols["hi"][gone])
+            copies = _flags(cols["doc"][gone], cols["t"][gone], cols["lo"][gone], cols["hi"][gone])
             blobs, names = [], []
             own = np.flatnonzero(first)
             own = own[np.argsort(where[own], kind="stable")]
@@ -132,59 +134,57 @@ def _resolve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             continue
         cols, first = _sorted({k: np.concatenate([p[k] for p in parts]) for k, _ in _RECORD})
         if (gone := _elsewhere(cols, first)).any():
-            yield _flags(cols["doc"][gone], cols["lo"][gone], cols["hi"][gone])
+            yield _flags(cols["doc"][gone], cols["t"][gone], cols["lo"][gone], cols["hi"][gone])
         one = {k: v[first] for k, v in cols.items()}
         equal = one["anchor"][1:] == one["anchor"][:-1]
         contested = np.concatenate([[False], equal]) | np.concatenate([equal, [False]])
         if contested.any():
-            yield _flags(one["doc"][contested], one["lo"][contested], one["hi"][contested], one["anchor"][contested])
+            yield _flags(one["doc"][contested], one["t"][contested], one["lo"][contested], one["hi"][contested], one["anchor"][contested])
 
 
-_PIECES = [("bucket", pa.int32()), ("anchor", pa.int64()), ("second", pa.int64()), ("doc", pa.int64()), ("lo", pa.int32()), ("at", pa.int32()), ("piece", pa.binary())]
+_PIECES = [("bucket", pa.int32()), ("anchor", pa.int64()), ("second", pa.int64()), ("doc", pa.int64()), ("t", pa.int64()), ("lo", pa.int32()), ("at", pa.int32()), ("piece", pa.binary())]
 
 
-def _windows(found: list[tuple[int, int, bytes]], shards: int, span: int) -> Iterator[pa.RecordBatch]:
-    """Hot segments (doc, lo, bytes) by window, in buckets below 0: the batch's first place of each window under its hash
+def _windows(found: list[tuple[int, int, int, bytes]], shards: int, span: int) -> Iterator[pa.RecordBatch]:
+    """Hot segments (doc, t, lo, bytes) by window, in buckets below 0: the batch's first place of each window under its hash
     (anchor, second), and ranges (lo, at) of the places that the batch itself shows to be later ones, under no hash."""
-    digests = np.frombuffer(b"".join(xxhash.xxh3_128_digest(piece[i : i + span]) for _, _, piece in found for i in range(len(piece) - span + 1)), "<i8").reshape(-1, 2)
+    digests = np.frombuffer(b"".join(xxhash.xxh3_128_digest(piece[i : i + span]) for *_, piece in found for i in range(len(piece) - span + 1)), "<i8").reshape(-1, 2)
     many = [len(piece) - span + 1 for *_, piece in found]
-    doc = np.repeat(np.array([d for d, *_ in found], np.int64), many)
-    lo = np.concatenate([np.arange(a, a + n, dtype=np.int32) for (_, a, _), n in zip(found, many, strict=True)])
-    o = np.lexsort((lo, doc, digests[:, 1], digests[:, 0]))
-    digests, doc, lo = digests[o], doc[o], lo[o]
+    doc, t = (np.repeat(np.array([x[i] for x in found], np.int64), many) for i in (0, 1))
+    lo = np.concatenate([np.arange(a, a + n, dtype=np.int32) for (_, _, a, _), n in zip(found, many, strict=True)])
+    o = np.lexsort((lo, t, doc, digests[:, 1], digests[:, 0]))
+    digests, doc, t, lo = digests[o], doc[o], t[o], lo[o]
     first = np.concatenate([[True], (digests[1:] != digests[:-1]).any(axis=1)])
     own = digests[first]
-    gone = _elsewhere({"doc": doc, "lo": lo}, first)
-    later = _flags(doc[gone], lo[gone], lo[gone])
-    for key, second, d, a, to in (
-        (own[:, 0], pa.array(own[:, 1]), doc[first], lo[first], lo[first]),
-        (later.column(0).to_numpy() * 31 + later.column(1).to_numpy(), pa.nulls(later.num_rows, pa.int64()), later.column(0), later.column(1), later.column(2)),
+    gone = _elsewhere({"doc": doc, "t": t, "lo": lo}, first)
+    later = _flags(doc[gone], t[gone], lo[gone], lo[gone])
+    for key, second, d, own_t, a, to in (
+        (own[:, 0], pa.array(own[:, 1]), doc[first], t[first], lo[first], lo[first]),
+        (later.column(0).to_numpy() * 31 + later.column(2).to_numpy(), pa.nulls(later.num_rows, pa.int64()), *later.columns[:4]),
     ):
-        cols = [pa.array((-1 - key % shards).astype(np.int32)), pa.array(key), second, pa.array(d), pa.array(a), pa.array(to), pa.nulls(len(key), pa.binary())]
+        cols = [pa.array((-1 - key % shards).astype(np.int32)), pa.array(key), second, pa.array(d), pa.array(own_t), pa.array(a), pa.array(to), pa.nulls(len(key), pa.binary())]
         yield pa.RecordBatch.from_arrays(cols, names=[n for n, _ in _PIECES])
 
 
 def _fetch(shards: int, span: int):
-    """Texts with their contested segments -> (bucket, anchor, second, doc, lo, at, bytes); at: the anchor's place in the
+    """Texts with their contested segments -> (bucket, anchor, second, doc, t, lo, at, bytes); at: the anchor's place in the
     text. Hot segments come as _windows() gives them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out, hot = [], []
-            for doc, text, wants in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist(), batch.column(2).to_pylist(), strict=True):
+            for doc, t, text, wants in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).cast(pa.binary()).to_pylist(), batch.column(3).to_pylist(), strict=True):
                 for w in wants:
                     lo, hi, anchor = w["lo"], w["hi"], w["anchor"]
-                    if hi + span > len(text):  # another text of the same doc_id
-                        continue
                     piece = text[lo : hi + span]
                     if w["hot"]:
-                        hot.append((doc, lo, piece))
+                        hot.append((doc, t, lo, piece))
                         continue
                     # the anchor lies in every window of the segment; of equal grams it is the leftmost there
                     at = np.flatnonzero(gram_hashes(np.frombuffer(piece, np.uint8)).view(np.int64) == anchor)
                     at = at[at >= hi - lo]
                     if len(at):
-                        out.append(((anchor >> 8) % shards, anchor, None, doc, lo, lo + int(at[0]), piece))
+                        out.append(((anchor >> 8) % shards, anchor, None, doc, t, lo, lo + int(at[0]), piece))
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(zip(*out, strict=True), _PIECES, strict=True)], names=[n for n, _ in _PIECES])
             if hot:
@@ -196,21 +196,21 @@ def _fetch(shards: int, span: int):
 def _later(batch: pa.RecordBatch, last: tuple | None) -> tuple[pa.RecordBatch, tuple | None]:
     """Of rows of _windows() in order of hash and place: ranges to remove, and the last hash and place."""
     known = batch.column(2).is_valid().to_numpy(zero_copy_only=False)
-    key, second, doc, lo, at = (batch.column(i).fill_null(0).to_numpy() for i in (1, 2, 3, 4, 5))
+    key, second, doc, t, lo, at = (batch.column(i).fill_null(0).to_numpy() for i in (1, 2, 3, 4, 5, 6))
     again = np.zeros(len(key), bool)
-    again[1:] = (key[1:] == key[:-1]) & (second[1:] == second[:-1]) & known[:-1] & ((doc[1:] != doc[:-1]) | (lo[1:] != lo[:-1]))
-    again[0] = last is not None and (int(key[0]), int(second[0])) == last[:2] and (int(doc[0]), int(lo[0])) != last[2:]
+    again[1:] = (key[1:] == key[:-1]) & (second[1:] == second[:-1]) & known[:-1] & ((doc[1:] != doc[:-1]) | (t[1:] != t[:-1]) | (lo[1:] != lo[:-1]))
+    again[0] = last is not None and (int(key[0]), int(second[0])) == last[:2] and (int(doc[0]), int(t[0]), int(lo[0])) != last[2:]
     gone = again | ~known
-    return _flags(doc[gone], lo[gone], at[gone]), (int(key[-1]), int(second[-1]), int(doc[-1]), int(lo[-1])) if known[-1] else None
+    return _flags(doc[gone], t[gone], lo[gone], at[gone]), (int(key[-1]), int(second[-1]), int(doc[-1]), int(t[-1]), int(lo[-1])) if known[-1] else None
 
 
-def settle(rows: list[dict], span: int) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, bytes]]]:
-    """Cuts contested segments in two around the anchor. Gives windows to remove (doc, lo, hi), and the pieces that
-    stay contested (doc, lo, bytes), in the order of the corpus."""
+def settle(rows: list[dict], span: int) -> tuple[list[tuple[int, int, int, int]], list[tuple[int, int, int, bytes]]]:
+    """Cuts contested segments in two around the anchor. Gives windows to remove (doc, t, lo, hi), and the pieces that
+    stay contested (doc, t, lo, bytes), in the order of the corpus."""
     half = (span - GRAM + 1) // 2
-    groups: dict[tuple, dict[bytes, tuple[int, int, int]]] = {}
+    groups: dict[tuple, dict[bytes, tuple[int, int, int, int]]] = {}
     gone = []
-    for r in sorted(rows, key=lambda r: (r["doc"], r["lo"])):
+    for r in sorted(rows, key=lambda r: (r["doc"], r["t"], r["lo"])):
         lo, hi, at, piece = r["lo"], r["lo"] + len(r["piece"]) - span, r["at"], r["piece"]
         for near, far in ((0, half - 1), (half, span - GRAM)):  # by how far before the anchor a window starts
             a, b = max(lo, at - far), min(hi, at - near)
@@ -221,12 +221,12 @@ def settle(rows: list[dict], span: int) -> tuple[list[tuple[int, int, int]], lis
             own = groups.setdefault((r["anchor"], near, core), {})
             name = (a - at).to_bytes(4, "little", signed=True) + piece[a - lo : b - lo + span]
             if name in own:
-                if own[name] != (r["doc"], a, b):
-                    gone.append((r["doc"], a, b))
+                if own[name] != (r["doc"], r["t"], a, b):
+                    gone.append((r["doc"], r["t"], a, b))
             else:
-                own[name] = r["doc"], a, b
-    left = [(d, a, name[4:]) for own in groups.values() if len(own) > 1 for name, (d, a, _) in own.items()]
-    return gone, sorted(left, key=lambda x: x[:2])
+                own[name] = r["doc"], r["t"], a, b
+    left = [(d, t, a, name[4:]) for own in groups.values() if len(own) > 1 for name, (d, t, a, _) in own.items()]
+    return gone, sorted(left, key=lambda x: x[:3])
 
 
 def _shards(span: int):
@@ -243,32 +243,36 @@ def _shards(span: int):
         for _, rows in _by_bucket(rest):
             gone, left = settle(list(rows), span)
             if gone:
-                d, a, b = (np.array(x, np.int64) for x in zip(*gone, strict=True))
-                yield _flags(d, a, b)
+                yield _flags(*(np.array(x, np.int64) for x in zip(*gone, strict=True)))
             if left:
                 size = np.array([len(p) for *_, p in left])
                 starts = np.concatenate([[0], np.cumsum(size + 1)])
                 text = np.zeros(int(starts[-1]) + 1, np.uint8)
                 valid = np.zeros(len(text), bool)
-                for (_, _, piece), at in zip(left, starts.tolist(), strict=False):
+                for (*_, piece), at in zip(left, starts.tolist(), strict=False):
                     text[at : at + len(piece)] = np.frombuffer(piece, np.uint8) + 2
                     text[at + len(piece)] = 1
                     valid[at : at + len(piece) - span + 1] = True
                 found = suffix_groups(text, span, valid)
                 if len(found):
                     i = np.searchsorted(starts, found, side="right") - 1
-                    p = found - starts[i] + np.array([a for _, a, _ in left])[i]
-                    yield _flags(np.array([d for d, *_ in left], np.int64)[i], p, p)
+                    p = found - starts[i] + np.array([x[2] for x in left])[i]
+                    yield _flags(*(np.array([x[k] for x in left], np.int64)[i] for k in (0, 1)), p, p)
 
     return run
 
 
+def _key() -> list[Column]:
+    """doc and t: the id and a hash of the text, which name a document."""
+    return [F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("t")]
+
+
 def removals(docs: DataFrame, span: int = SPAN) -> DataFrame:
-    """(doc, ranges): for each document that loses bytes, ranges (lo, hi) of windows' starts that are to go."""
+    """(doc, t, ranges): for each document that loses bytes, ranges (lo, hi) of windows' starts that are to go."""
     spark = docs.sparkSession
-    texts = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc"), F.coalesce("text", F.lit("")).alias("text"))
+    texts = docs.select(*_key(), F.coalesce("text", F.lit("")).alias("text"))
     total = texts.agg(F.coalesce(F.sum(n_bytes(F.col("text"))), F.lit(0))).first()[0]
-    flag = "doc long, lo int, hi int, anchor long"
+    flag = "doc long, t long, lo int, hi int, anchor long"
     buckets = 1 + total // BUCKET_BYTES
     parts = max(buckets, int(spark.conf.get("spark.sql.shuffle.partitions")))
     records = texts.mapInArrow(_scan(parts, span), "bucket int, settled boolean, blob binary")
@@ -278,11 +282,11 @@ def removals(docs: DataFrame, span: int = SPAN) -> DataFrame:
     shards = max(1 + size // SHARD_BYTES, parts)
     hot = written(contested.groupBy("anchor").count().where(F.col("count") > HOT).select("anchor", F.lit(True).alias("hot")), "hot-anchors")
     marked = contested.join(small(hot, hot.count()), "anchor", "left").withColumn("hot", F.coalesce("hot", F.lit(False)))
-    wants = marked.groupBy("doc").agg(F.collect_list(F.struct("lo", "hi", "anchor", "hot")).alias("wants"))
-    pieces = texts.join(wants.hint("shuffle_hash"), "doc").select("doc", "text", "wants").mapInArrow(_fetch(shards, span), "bucket int, anchor long, second long, doc long, lo int, at int, piece binary")
-    sifted = written(pieces.repartition(shards, "bucket").sortWithinPartitions("bucket", "anchor", "second", "doc", "lo").mapInArrow(_shards(span), flag), "sifted")
+    wants = marked.groupBy("doc", "t").agg(F.collect_list(F.struct("lo", "hi", "anchor", "hot")).alias("wants"))
+    pieces = texts.join(wants.hint("shuffle_hash"), ["doc", "t"]).select("doc", "t", "text", "wants").mapInArrow(_fetch(shards, span), "bucket int, anchor long, second long, doc long, t long, lo int, at int, piece binary")
+    sifted = written(pieces.repartition(shards, "bucket").sortWithinPartitions("bucket", "anchor", "second", "doc", "t", "lo").mapInArrow(_shards(span), flag), "sifted")
     gone = flags.where("anchor is null").unionByName(sifted)
-    return gone.groupBy("doc").agg(F.collect_list(F.struct("lo", "hi")).alias("ranges"))
+    return gone.groupBy("doc", "t").agg(F.collect_list(F.struct("lo", "hi")).alias("ranges"))
 
 
 def runs(ranges: list[dict] | None, span: int) -> list[tuple[int, int]]:
@@ -298,8 +302,8 @@ def runs(ranges: list[dict] | None, span: int) -> list[tuple[int, int]]:
 
 def _joined(docs: DataFrame, span: int) -> DataFrame:
     gone = removals(docs, span).hint("shuffle_hash")
-    key = F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID))
-    return docs.withColumn("__doc", key).join(gone.withColumnRenamed("doc", "__doc").withColumnRenamed("ranges", "__ranges"), "__doc", "left").drop("__doc")
+    keys = ["__doc", "__t"]
+    return docs.select("*", *[c.alias(k) for c, k in zip(_key(), keys, strict=True)]).join(gone.toDF(*keys, "__ranges"), keys, "left").drop(*keys)
 
 
 def report(docs: DataFrame, span: int = SPAN) -> DataFrame:

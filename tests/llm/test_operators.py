@@ -295,6 +295,16 @@ def test_suffix_dedup_of_repeated_rows(spark, monkeypatch, texts, hot):
     assert all(tuple(r)[1:] == want[r["doc_id"]] for r in rows)
 
 
+@pytest.mark.parametrize("hot", [0, 2048])
+@pytest.mark.parametrize("same", [None, 7])
+def test_suffix_dedup_of_different_texts_under_one_id(spark, monkeypatch, texts, hot, same):
+    monkeypatch.setattr(suffixes, "HOT", hot)
+    docs = frame(spark, [(same, t) for _, t in texts])
+    order = [r["text"] for r in docs.select("text").distinct().orderBy(F.xxhash64("text")).collect()]
+    want = sorted(_cut(list(enumerate(order)))[order.index(t)] for _, t in texts)
+    assert sorted(tuple(r)[1:] for r in suffixes.report(docs).collect()) == want
+
+
 def test_suffix_dedup_of_odd_rows(spark):
     got = {r["doc_id"]: r for r in suffixes.report(odd(spark)).collect()}
     assert got[1]["n_bytes"] == 0 and got[1]["kept_sha256"] == hashlib.sha256(b"").hexdigest() and got[7]["n_removed"] > 100_000
