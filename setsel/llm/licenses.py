@@ -23,8 +23,8 @@ from .common import LOWER, UPPER
 BREAK = r"\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F"
 #: Phrases whose every place counts, and their labels (fixed values).
 BASE = [("gnu general public license", "gpl"), ("apache license", "apache"), ("cc by", "cc-by"), ("mit license", "mit")]
-#: Each rule's keyword holds one of these; texts without any of them, and without "cc by", aren't scanned.
-ANCHORS = ["licen", "gpl", "commons", "permission", "redistribution", "public domain", "spdx", "rights reserved", "proprietary"]
+#: Each rule's keyword, or what its expression can't do without, holds one of these; texts without any of them, and without "cc by", aren't scanned.
+ANCHORS = ["licen", "gpl", "commons", "permission", "redistribution", "public domain", "spdx", "rights reserved", "proprietary", "zero clause bsd"]
 
 
 def _version(v: str) -> str:

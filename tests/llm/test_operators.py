@@ -415,6 +415,14 @@ def test_licences_against_brute_force(spark):
     assert licenses.scan(docs.limit(0)).count() == 0 and licenses.scan(odd(spark)).count() == 10
 
 
+def test_every_licence_rule_passes_the_gate(spark):
+    for label, keyword, regex, _ in licenses.rules():
+        needed = re.sub(r"\(\?:[^()]*\)\?", "", regex)
+        assert any(a in x for a in [*licenses.ANCHORS, "cc by"] for x in (keyword, needed)), label
+    got = licenses.scan(frame(spark, [(1, "Under Zero Clause BSD."), (2, "zero clauses")])).collect()
+    assert {r["doc_id"]: r["labels"] for r in got} == {1: "0bsd", 2: ""}
+
+
 def test_contained_detections_are_suppressed(spark):
     rules = [("long", "a", "a b c", 1.0), ("inner", "b", "b", 0.5), ("next", "c", "c d", 0.7)]
     got = licenses.scan(frame(spark, [(1, "a b c d"), (2, "x b a b c")]), given=rules).collect()
