@@ -2,15 +2,18 @@
 
 A table's hash is k cells floor((a_i . x + b_i) / w) of Gaussian projections. A query visits its own bucket and those
 whose cells differ by one in some places, in the order of the estimated chance that a neighbour lies there (the sum of
-the squared distances to the crossed borders), in each of a few tables. Each visited bucket gives its nearest vectors
-by exact distance; they are merged and ranked.
+the squared distances to the crossed borders), in each of a few tables. The vectors of the visited buckets are ranked by
+exact distance; what the tables give is merged.
 
-Fit: `w` and the number of probes come from a bounded sample of queries (SAMPLE, documented) whose true neighbours are
-found by one scan of all rows: the least number of probes at which their neighbours' buckets are visited with the aimed
-share. All rows are indexed. Up to EXACT vectors there is one bucket, so the answer is exact.
+Fit, at every size: `w` and the number of probes come from a bounded sample of queries (SAMPLE, documented) whose true
+neighbours are found by one scan of all rows: the least number of probes at which their neighbours' buckets are visited
+with the aimed share. Where that takes more than PROBES, the hash gets one projection less until it doesn't; without
+projections there is one bucket, so some number of projections always does. All rows are indexed.
 
-Equal vectors are merged first, with their k + 1 smallest ids. A bucket above BLOCK vectors is cut and its queries meet
-each part. A query that has found fewer than k neighbours is answered by a scan of all rows.
+Buckets are dealt to groups by a hash, one above BLOCK vectors in parts. Only here vectors are shuffled, once for each
+table, and a query's vector once for each group that it visits, with the buckets' names. Equal vectors are merged first,
+by 128 bits of hash, with their k + 1 smallest ids. A query that has found fewer than k neighbours is answered by a scan
+of all rows, in blocks of queries.
 
 Vectors that are null, zero, or hold null or non-finite components take no part, neither do rows with a null id. Vectors
 of different lengths are never compared. Repeated rows of an id and vector count once; rows with a query's own id aren't
@@ -25,15 +28,17 @@ import math
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import small, written
 
-SAMPLE, EXACT, BLOCK, TABLES, MOST_PROBES = 48, 2048, 4096, 4, 2048
+SAMPLE, TABLES, PROBES = 48, 2, 2048
+#: Vectors of one bucket that are compared in one place, vectors of a group (about), queries of one scan (about).
+BLOCK, GROUP, ASKED = 256, 4096, 1024
 #: Share of the sample's neighbours in visited buckets that the fit aims at.
-AIM = 0.975
+AIM = 0.98
 
 
 def usable(vec: F.Column) -> F.Column:
@@ -42,10 +47,20 @@ def usable(vec: F.Column) -> F.Column:
 
 
 def merged(rows: DataFrame, keep: int) -> DataFrame:
-    """(vec, ids): each distinct vector with its `keep` smallest ids, in two steps so that no group meets in one task."""
-    first = lambda c: F.slice(F.array_sort(F.array_distinct(c)), 1, keep)
-    part = rows.groupBy("vec", F.pmod(F.xxhash64("id"), F.lit(256)).alias("_s")).agg(F.collect_list("id").alias("ids")).select("vec", first(F.col("ids")).alias("ids"))
-    return part.groupBy("vec").agg(F.flatten(F.collect_list("ids")).alias("ids")).select("vec", first(F.col("ids")).alias("ids"))
+    """(ids, vec, h): each distinct vector with its `keep` smallest ids; h: a hash of the vector.
+
+    Only vectors that occur more than once are grouped, and of them only ids are: a third of all rows may be one vector.
+    """
+    named = rows.select("id", "vec", F.xxhash64("vec").alias("h"), F.xxhash64(F.lit("vec"), "vec").alias("h2"))
+    repeated = written(named.groupBy("h", "h2").count().where("count > 1").select("h", "h2"), "repeated-vectors")
+    n = repeated.count()
+    single = named.join(small(repeated, n), ["h", "h2"], "left_anti").select(F.array("id").alias("ids"), "vec", "h")
+    if not n:
+        return single
+    many = named.join(small(repeated, n), ["h", "h2"], "left_semi")
+    place = F.row_number().over(Window.partitionBy("h", "h2").orderBy("id"))
+    ids = many.select("h", "h2", "id").distinct().withColumn("_p", place).where(F.col("_p") <= keep).groupBy("h", "h2").agg(F.array_sort(F.collect_list("id")).alias("ids"))
+    return single.unionByName(many.groupBy("h", "h2").agg(F.first("vec").alias("vec")).join(ids, ["h", "h2"]).select("ids", "vec", "h"))
 
 
 def probe_order(frac: np.ndarray, most: int) -> Iterator[list[tuple[int, int]]]:
@@ -89,8 +104,13 @@ class Hashes:
             h ^= h >> np.uint64(29)
         return h.view(np.int64)
 
+    def own(self, x: np.ndarray) -> np.ndarray:
+        """Names of each row's buckets, a column for each table."""
+        cells = np.floor(self.places(x))
+        return np.stack([self.keys(cells[:, t], t, x.shape[1]) for t in range(self.tables)], axis=1)
+
     def probes(self, x: np.ndarray, table: int, most: int) -> np.ndarray:
-        """Keys of the buckets that one vector visits in a table."""
+        """Names of the buckets that one vector visits in a table, in order."""
         place = self.places(x[None, :])[0, table]
         cell = np.floor(place)
         rows = []
@@ -102,132 +122,185 @@ class Hashes:
         return self.keys(np.array(rows).reshape(len(rows), self.k), table, len(x))
 
 
-def _nearest(query: np.ndarray, vecs: np.ndarray, least_ids: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
-    d = np.sqrt(((vecs - query) ** 2).sum(axis=1))
-    if len(d) > k:
-        at = np.flatnonzero(d <= np.partition(d, k - 1)[k - 1])
-    else:
-        at = np.arange(len(d))
-    at = at[np.lexsort((least_ids[at], d[at]))][:k]
-    return at, d[at]
+def matrices(vec: pa.ListArray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(rows, their vectors in double precision) for each length of vectors in a column."""
+    size = vec.value_lengths().to_numpy(zero_copy_only=False)
+    for dim in np.unique(size):
+        at = np.flatnonzero(size == dim)
+        yield at, vec.take(pa.array(at)).flatten().to_numpy(zero_copy_only=False).astype(float).reshape(len(at), dim)
+
+
+def nearest(asked: np.ndarray, x: np.ndarray, least: np.ndarray, k: int, seen: np.ndarray | None = None) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """For each asked vector the k nearest rows of x, ties by `least`, and their exact distances. seen: (asked, row),
+    which rows it may look at. Products of matrices choose the rows, up to their rounding; distances are then exact."""
+    norm, own = (x * x).sum(axis=1), (asked * asked).sum(axis=1)
+    step = max(1, (1 << 22) // max(1, len(x)))
+    for lo in range(0, len(asked), step):
+        square = norm[None, :] + own[lo : lo + step, None] - 2 * (asked[lo : lo + step] @ x.T)
+        if seen is not None:
+            square[~seen[lo : lo + step]] = np.inf
+        room = 1e-9 * (norm.max(initial=0.0) + own[lo : lo + step])
+        for i, row in enumerate(square):
+            edge = np.partition(row, k - 1)[k - 1] if len(row) > k else np.inf
+            at = np.flatnonzero(row <= edge + room[i]) if edge < np.inf else np.flatnonzero(row < np.inf)
+            d = np.sqrt(((x[at] - asked[lo + i]) ** 2).sum(axis=1))
+            o = np.lexsort((least[at], d))[:k]
+            yield at[o], d[o]
+
+
+def _lists(parts: list[pa.Array], kind: pa.DataType) -> pa.Array:
+    return pa.concat_arrays(parts) if parts else pa.array([], pa.list_(kind))
+
+
+_FOUND = "query_id long, ids array<long>, score double"
+
+
+def _found(query: list[int], many: list[int], ids: list[pa.Array], score: list[np.ndarray]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays(
+        [pa.array(np.repeat(np.array(query, np.int64), many)), _lists(ids, pa.int64()), pa.array(np.concatenate([np.zeros(0), *score]))], names=["query_id", "ids", "score"],
+    )
 
 
 def _scan(data: DataFrame, queries: list[tuple[int, list[float]]], k: int) -> DataFrame:
-    """(query_id, ids, vec, score): the k nearest distinct vectors of each query within each batch of all rows."""
+    """(query_id, ids, score): the k + 1 nearest distinct vectors of each query within each batch of all rows."""
     shared = data.sparkSession.sparkContext.broadcast([(q, np.array(v, float)) for q, v in queries])
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            size = batch["vec"].map(len)
-            for dim in size.unique():
-                own = batch[size == dim]
-                x, least = np.array(own["vec"].tolist(), float), own["ids"].map(min).to_numpy()
-                for q, v in shared.value:
-                    if len(v) == dim:
-                        at, d = _nearest(v, x, least, k + 1)
-                        yield pd.DataFrame({"query_id": q, "ids": own["ids"].iloc[at].tolist(), "vec": own["vec"].iloc[at].tolist(), "score": d})
+            all_ids = batch.column("ids")
+            for at, x in matrices(batch.column("vec")):
+                own = [(q, v) for q, v in shared.value if len(v) == x.shape[1]]
+                if own:
+                    ids = all_ids.take(pa.array(at))
+                    got = list(nearest(np.array([v for _, v in own]), x, _least(ids), k + 1))
+                    yield _found([q for q, _ in own], [len(i) for i, _ in got], [ids.take(pa.array(i)) for i, _ in got], [d for _, d in got])
+
+    return data.select("ids", "vec").mapInArrow(run, _FOUND)
 
-    return data.mapInPandas(run, "query_id long, ids array<long>, vec array<double>, score double")
+
+def _least(ids: pa.ListArray) -> np.ndarray:
+    """The first of each list: ids are sorted."""
+    return ids.flatten().to_numpy(zero_copy_only=False)[np.concatenate([[0], np.cumsum(ids.value_lengths().to_numpy(zero_copy_only=False))[:-1]]).astype(np.int64)] if len(ids) else np.zeros(0, np.int64)
 
 
 def fit(data: DataFrame, queries: DataFrame, n: int, k: int) -> tuple[Hashes, int]:
     """(hashes, probes) for n distinct vectors."""
-    if n <= EXACT:
-        return Hashes(0, 1.0), 1
     sample = [(r["id"], r["vec"]) for r in queries.orderBy(F.xxhash64("id"), "id").limit(SAMPLE).collect()]
-    near = _scan(data, sample, k).withColumn("_r", F.row_number().over(Window.partitionBy("query_id").orderBy("score"))).where(F.col("_r") <= k + 1).toPandas()
-    own = {q: np.array(v, float) for q, v in sample}
-    near = near[near["score"] > 0]
-    far = near.groupby("query_id")["score"].max()
+    best = _scan(data, sample, k).withColumn("_r", F.row_number().over(Window.partitionBy("query_id").orderBy("score", F.col("ids")[0]))).where(F.col("_r") <= k + 1)
+    best = best.where("score > 0").withColumn("first", F.col("ids")[0]).select("query_id", "score", "first").toPandas()
+    wanted = data.withColumn("first", F.col("ids")[0]).join(small(data.sparkSession.createDataFrame([(int(i),) for i in sorted(set(best["first"]))], "first long"), SAMPLE * (k + 1)), "first").select("first", "vec").collect()
+    vecs: dict[int, list[list[float]]] = {}
+    for r in wanted:
+        vecs.setdefault(r["first"], []).append(r["vec"])
+    far = best.groupby("query_id")["score"].max()
     width = 2.8 * float(far.median()) if len(far) else 1.0
-    hashes = Hashes(min(24, max(4, round(math.log2(n) / 2))), width)
-    first = []
-    for q, v in own.items():
-        rows = near[near["query_id"] == q]["vec"].tolist()
-        if rows:
-            x, best = np.array(rows, float), np.full(len(rows), MOST_PROBES)
-            cells = np.floor(hashes.places(x))
-            for t in range(hashes.tables):
-                order = {int(key): i for i, key in reversed(list(enumerate(hashes.probes(v, t, MOST_PROBES))))}
-                best = np.minimum(best, [order.get(int(key), MOST_PROBES) for key in hashes.keys(cells[:, t], t, len(v))])
-            first += best.tolist()
-    return hashes, min(MOST_PROBES, int(np.quantile(first, AIM)) + 1) if first else 1
+    near = {q: np.array([v for i in best[best["query_id"] == q]["first"] for v in vecs[i] if len(v) == len(own)], float).reshape(-1, len(own)) for q, own in sample}
+    for projections in range(min(24, max(4, round(math.log2(max(2, n)) / 2))), -1, -1):
+        hashes, first = Hashes(projections, width), []
+        for q, own in sample:
+            if len(near[q]):
+                steps = np.full(len(near[q]), PROBES)
+                for t, keys in enumerate(hashes.own(near[q]).T):
+                    order = {int(key): i for i, key in reversed(list(enumerate(hashes.probes(np.array(own, float), t, PROBES))))}
+                    steps = np.minimum(steps, [order.get(int(key), PROBES) for key in keys])
+                first += steps.tolist()
+        probes = int(np.quantile(first, AIM, method="higher")) + 1 if first else 1
+        if probes <= PROBES:
+            return hashes, probes
+    raise AssertionError("one bucket holds all")
 
 
 def search(rows: DataFrame, queries: DataFrame, k: int = 10) -> DataFrame:
-    """(query_id, rank, vec_id, score). rows, queries: (id long, vec array<double>), usable ones."""
+    """(query_id, rank, vec_id, score). rows, queries: (id long, vec: array of float or double), usable ones."""
     data = written(merged(rows, k + 1), "vectors")
     asked = written(queries.select("id", "vec").distinct(), "asked")
-    n = data.count()
+    n, n_asked = data.count(), asked.count()
     hashes, probes = fit(data, asked, n, k)
+    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    groups = max(parts, -(-n * hashes.tables // GROUP))
+    kind = rows.schema["vec"].dataType.simpleString()
 
-    def index(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            size = batch["vec"].map(len)
-            for dim in size.unique():
-                own = batch[size == dim]
-                cells = np.floor(hashes.places(np.array(own["vec"].tolist(), float)))
+            for at, x in matrices(batch.column("vec")):
+                own, took = hashes.own(x), batch.take(pa.array(at))
                 for t in range(hashes.tables):
-                    yield pd.DataFrame({"key": hashes.keys(cells[:, t], t, int(dim)), "ids": own["ids"], "vec": own["vec"]})
+                    yield pa.RecordBatch.from_arrays([pa.array(own[:, t]), *took.columns], names=["key", *took.schema.names])
+
+    def named(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for _, x in matrices(batch.column("vec")):
+                yield pa.RecordBatch.from_arrays([pa.array(hashes.own(x).ravel())], names=["key"])
 
-    def visit(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def visit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for q, v in zip(batch["id"], batch["vec"], strict=True):
-                key = np.concatenate([hashes.probes(np.array(v, float), t, probes) for t in range(hashes.tables)])
-                yield pd.DataFrame({"key": key, "ids": [[int(q)]] * len(key), "vec": [v] * len(key)})
+            ids = batch.column("id").to_numpy(zero_copy_only=False)
+            for at, x in matrices(batch.column("vec")):
+                for i, v in zip(at.tolist(), x, strict=True):
+                    keys = np.unique(np.concatenate([hashes.probes(v, t, probes) for t in range(hashes.tables)]))
+                    yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(np.full(len(keys), ids[i], np.int64)), pa.array(np.full(len(keys), v.shape[0], np.int32))], names=["key", "id", "dim"])
 
-    held = written(data.mapInPandas(index, "key long, ids array<long>, vec array<double>"), "indexed")
-    sent = asked.mapInPandas(visit, "key long, ids array<long>, vec array<double>")
-    large = written(held.groupBy("key").count().where(F.col("count") > BLOCK).select("key", F.ceil(F.col("count") / BLOCK).cast("int").alias("n")), "large-buckets")
+    large = written(data.select("vec").mapInArrow(named, "key long").groupBy("key").count().where(F.col("count") > BLOCK).select("key", F.ceil(F.col("count") / BLOCK).cast("int").alias("n")), "large-buckets")
     n_large = large.count()
-    if n_large:
-        cut = small(large, n_large)
-        held = held.join(cut, "key", "left").withColumn("salt", F.when(F.col("n").isNull(), 0).otherwise(F.pmod(F.xxhash64("ids"), F.col("n")).cast("int"))).drop("n")
-        sent = sent.join(cut, "key", "left").withColumn("salt", F.explode(F.sequence(F.lit(0), F.coalesce("n", F.lit(1)) - 1))).drop("n")
-    else:
-        held, sent = held.withColumn("salt", F.lit(0)), sent.withColumn("salt", F.lit(0))
-    both = held.withColumn("asks", F.lit(0)).unionByName(sent.withColumn("asks", F.lit(1)))
-
-    def meet(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        name, vecs, ids = None, [], []
-        x = least = None
+    group = F.pmod(F.xxhash64("key", "part"), F.lit(groups)).alias("group")
+    held = data.select("ids", "vec", "h").mapInArrow(index, f"key long, ids array<long>, vec {kind}, h long").join(small(large, n_large), "key", "left")
+    held = held.withColumn("part", F.pmod(F.xxhash64(F.lit("part"), "h"), F.coalesce("n", F.lit(1))).cast("int"))
+    sent = asked.mapInArrow(visit, "key long, id long, dim int").join(small(large, n_large), "key", "left")
+    sent = sent.withColumn("part", F.explode(F.sequence(F.lit(0), F.coalesce("n", F.lit(1)) - 1))).select(group, "id", "dim", "key")
+    sent = sent.groupBy("group", "id", "dim").agg(F.collect_set("key").alias("keys"))
+    sent = sent.join(small(asked.withColumn("dim", F.size("vec")), n_asked), ["id", "dim"]).select("group", F.lit(1).alias("asks"), F.array("id").alias("ids"), "keys", "vec")
+    both = held.select(group, F.lit(0).alias("asks"), "ids", F.array("key").alias("keys"), "vec").unionByName(sent)
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held_in, kept = None, []  # the rows that wait for their group's queries
         for batch in batches:
-            out = []
-            for key, salt, asks, own, vec in zip(batch["key"], batch["salt"], batch["asks"], batch["ids"], batch["vec"], strict=True):
-                if (key, salt) != name:
-                    name, vecs, ids, x = (key, salt), [], [], None
-                if not asks:
-                    vecs.append(vec)
-                    ids.append(own)
-                elif vecs:
-                    if x is None:
-                        x, least = np.array(vecs, float), np.array([min(i) for i in ids])
-                    at, d = _nearest(np.array(vec, float), x, least, k + 1)
-                    out += [(int(own[0]), ids[i], s) for i, s in zip(at.tolist(), d.tolist(), strict=True)]
-            if out:
-                yield pd.DataFrame(out, columns=["query_id", "ids", "score"])
-
-    met = both.repartition("key", "salt").sortWithinPartitions("key", "salt", "asks").select("key", "salt", "asks", "ids", "vec").mapInPandas(meet, "query_id long, ids array<long>, score double")
+            name, asks = batch.column(0).to_numpy(), batch.column(1).to_numpy()
+            cuts = np.flatnonzero(np.concatenate([[True], (name[1:] != name[:-1]) | (asks[1:] != asks[:-1]), [True]]))
+            for a, b in itertools.pairwise(cuts.tolist()):
+                if name[a] != held_in:
+                    held_in, kept = name[a], []
+                if not asks[a]:
+                    kept.append(batch.slice(a, b - a).select(["ids", "keys", "vec"]))
+                elif kept:
+                    here = pa.Table.from_batches(kept).combine_chunks().to_batches()[0] if len(kept) > 1 else kept[0]
+                    kept = [here]
+                    yield from _meeting(here, batch.slice(a, b - a), k + 1)
+
+    met = both.repartition("group").sortWithinPartitions("group", "asks").select("group", "asks", "ids", "keys", "vec").mapInArrow(meet, _FOUND)
     top = written(_top(met, k), "found")
-    short = asked.join(top.groupBy("query_id").count().where(F.col("count") >= min(k, n - 1)).select(F.col("query_id").alias("id")), "id", "left_anti")
-    blocks = [top]
-    lacking = written(short, "short")
-    for at in itertools.count():  # blocks of 1000 queries against all rows, for those that the index has left short
-        if at * 1000 >= (total := lacking.count() if at == 0 else total):
-            break
-        own = lacking.withColumn("_r", F.row_number().over(Window.orderBy("id"))).where(F.col("_r").between(at * 1000 + 1, at * 1000 + 1000)).collect()
-        blocks.append(_top(_scan(data, [(r["id"], r["vec"]) for r in own], k).drop("vec"), k))
-    if len(blocks) > 1:
-        kept = top.join(lacking.select(F.col("id").alias("query_id")), "query_id", "left_anti")
-        return kept.unionByName(_union(blocks[1:]))
+    lacking = written(asked.join(top.groupBy("query_id").count().where(F.col("count") >= min(k, n - 1)).select(F.col("query_id").alias("id")), "id", "left_anti"), "short")
+    blocks = -(-lacking.count() // ASKED)
+    scanned = []
+    for b in range(blocks):  # blocks of queries against all rows, for those that the index has left short
+        own = lacking.where(F.pmod(F.xxhash64(F.lit("asked"), "id"), F.lit(blocks)) == b).collect()
+        scanned.append(written(_top(_scan(data, [(r["id"], r["vec"]) for r in own], k), k), "scanned"))
+    if scanned:
+        top = top.join(lacking.select(F.col("id").alias("query_id")), "query_id", "left_anti")
+    for one in scanned:
+        top = top.unionByName(one)
     return top
 
 
-def _union(parts: list[DataFrame]) -> DataFrame:
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out
+def _meeting(here: pa.RecordBatch, asked: pa.RecordBatch, k: int) -> Iterator[pa.RecordBatch]:
+    """What queries find among a group's rows, each in the buckets that it visits."""
+    names, code = np.unique(here.column("keys").flatten().to_numpy(zero_copy_only=False), return_inverse=True)
+    for at, x in matrices(here.column("vec")):
+        ids = here.column("ids").take(pa.array(at))
+        least = _least(ids)
+        for own, v in matrices(asked.column("vec")):
+            if v.shape[1] != x.shape[1]:
+                continue
+            took = asked.take(pa.array(own))
+            keys = took.column("keys")
+            row = np.repeat(np.arange(len(own)), keys.value_lengths().to_numpy(zero_copy_only=False))
+            key = keys.flatten().to_numpy(zero_copy_only=False)
+            where = np.minimum(np.searchsorted(names, key), len(names) - 1)
+            hit = np.zeros((len(own), len(names)), bool)
+            hit[row[names[where] == key], where[names[where] == key]] = True
+            query = took.column("ids").flatten().to_numpy(zero_copy_only=False)
+            for lo in range(0, len(own), step := max(1, (1 << 24) // len(x))):
+                got = list(nearest(v[lo : lo + step], x, least, k, hit[lo : lo + step][:, code[at]]))
+                yield _found(query[lo : lo + step].tolist(), [len(i) for i, _ in got], [ids.take(pa.array(i)) for i, _ in got], [d for _, d in got])
 
 
 def _top(met: DataFrame, k: int) -> DataFrame:
@@ -239,6 +312,7 @@ def _top(met: DataFrame, k: int) -> DataFrame:
 
 def neighbours(table: DataFrame, every: int = 100, k: int = 10) -> DataFrame:
     """Searches (vec_id, embedding); the queries are the rows whose vec_id is divisible by `every`."""
-    vec = F.col("embedding").cast("array<double>")
+    exact = table.schema["embedding"].dataType.simpleString() == "array<float>"
+    vec = F.col("embedding") if exact else F.col("embedding").cast("array<double>")
     rows = table.select(F.col("vec_id").cast("long").alias("id"), vec.alias("vec")).where(F.col("id").isNotNull() & usable(F.col("vec")))
     return search(rows, rows.where(F.col("id") % every == 0), k)
