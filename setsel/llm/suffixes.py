@@ -4,14 +4,16 @@ Order is by doc_id, then by the text's hash, then by place in the text. A passag
 cross documents. The corpus is cut so that each shard can be sorted alone and nothing is lost:
 
 1. Texts are cut into segments of windows with a common anchor (see anchors). Segments of one anchor and equal bytes
-   are copies: all but the first are removed, within each batch and then in the shuffle, which only gets the first.
-2. Anchors with different segments are contested: near copies, ends of shared passages. Their bytes are fetched, cut in
-   two around the anchor, and what is again copy or unique by the bytes that its windows have in common is settled.
+   are copies: all but the first are removed, within each batch and then in the shuffle, which only gets the first. An
+   anchor with more than WIDE different segments in one batch is spread over the buckets by its segments' names, and
+   what is left of it counts as contested.
+2. Anchors with different segments are contested: near copies, ends of shared passages. Their bytes are fetched and go,
+   by anchor, to shards. Each is sorted by external induced sorting (see induced); neighbours in suffix order that share
+   `span` bytes give the windows that start earlier elsewhere. Text, types, seeds and queues of a shard are files beyond
+   `memory` bytes each.
 3. An anchor with more than HOT contested segments (a line that very many documents hold in different surroundings)
-   would meet in one task. Its segments are split into their windows instead, each named by 128 bits of hash; repeats go
+   would meet in one shard. Its segments are split into their windows instead, each named by 128 bits of hash; repeats go
    within a batch first, then every window's later places are told apart in a sorted stream, without holding a group.
-4. The rest goes, by anchor, to shards; each is sorted by external induced sorting (see induced) and neighbours in
-   suffix order that share `span` bytes give the windows that start earlier elsewhere. Shards spill to scratch files.
 
 Null and empty texts have no bytes. Texts shorter than `span` lose nothing. Null ids come first. A document is a doc_id and
 a text (by 64 bits of hash): equal rows each get the result that one of them would have alone, and don't remove each
@@ -32,14 +34,17 @@ import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .anchors import GRAM, SPAN, gram_hashes, segments
+from .anchors import SPAN, segments
 from .common import n_bytes, small, written
-from .induced import suffix_groups
+from .induced import IN_MEMORY, PADDING, spill_file, suffix_groups
 
 #: Input bytes for each bucket of anchors, contested bytes for each suffix shard: sizes of tasks, not limits.
-BUCKET_BYTES, SHARD_BYTES = 48 << 20, 3 << 20
-#: Contested segments of one anchor above which they are split by window; both ways give the same result.
-HOT = 2048
+BUCKET_BYTES, SHARD_BYTES = 48 << 20, 12 << 20
+#: Different segments of one anchor in a batch above which they are spread over buckets, contested segments of one anchor
+#: above which they are split by window; either way gives the same result.
+WIDE, HOT = 64, 2048
+#: What a blob that is shuffled to a bucket holds: segments, ranges to remove, spread segments, anchors that are spread.
+SEGMENTS, RANGES, SPREAD, ANCHORS = range(4)
 NULL_ID = -(2**63)
 
 _RECORD = [("anchor", np.uint64), ("name", np.uint64), ("doc", np.int64), ("t", np.int64), ("lo", np.int32), ("hi", np.int32)]
@@ -84,7 +89,15 @@ def _flags(doc: np.ndarray, t: np.ndarray, lo: np.ndarray, hi: np.ndarray, ancho
     return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(t, pa.int64()), pa.array(lo, pa.int32()), pa.array(hi, pa.int32()), kinds], names=["doc", "t", "lo", "hi", "anchor"])
 
 
-def _scan(buckets: int, span: int):
+def _by_name(bucket: np.ndarray, which: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+    """Each bucket with its rows, of those that are asked for."""
+    at = np.flatnonzero(which)
+    at = at[np.argsort(bucket[at], kind="stable")]
+    for own in np.split(at, np.flatnonzero(np.diff(bucket[at].astype(np.int64))) + 1) if len(at) else ():
+        yield int(bucket[own[0]]), own
+
+
+def _scan(buckets: int, span: int, wide: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = [(*segments(text, span), d, t) for d, t, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).cast(pa.binary()).to_pylist(), strict=True)]
@@ -94,23 +107,21 @@ def _scan(buckets: int, span: int):
             cols = {k: np.concatenate([x[i] for x in found]) for i, k in enumerate(("anchor", "name", "lo", "hi"))}
             cols |= {k: np.repeat(np.array([x[i] for x in found], np.int64), [len(x[0]) for x in found]) for i, k in ((4, "doc"), (5, "t"))}
             cols, first = _sorted(cols)
-            where = (cols["anchor"] >> np.uint64(20)) % np.uint64(buckets)
             gone = _elsewhere(cols, first)
             copies = _flags(cols["doc"][gone], cols["t"][gone], cols["lo"][gone], cols["hi"][gone])
-            blobs, names = [], []
-            own = np.flatnonzero(first)
-            own = own[np.argsort(where[own], kind="stable")]
-            cuts = np.flatnonzero(np.concatenate([[True], np.diff(where[own].astype(np.int64)) != 0, [True]]))
-            for a, b in itertools.pairwise(cuts.tolist()):
-                names.append(int(where[own[a]]))
-                blobs.append(_packed({k: v[own[a:b]] for k, v in cols.items()}))
-            yield pa.RecordBatch.from_arrays([pa.array(names, pa.int32()), pa.array([False] * len(names)), pa.array(blobs, pa.binary())], names=["bucket", "settled", "blob"])
+            own = {k: v[first] for k, v in cols.items()}
+            names, many = np.unique(own["anchor"], return_counts=True)
+            spread = np.isin(own["anchor"], names[many > wide])
+            bucket = (np.where(spread, own["name"], own["anchor"]) >> np.uint64(20)) % np.uint64(buckets)
+            sent = [(k, SPREAD if far else SEGMENTS, _packed({c: v[at] for c, v in own.items()})) for far in (False, True) for k, at in _by_name(bucket, spread == far)]
+            marks = names[many > wide]
+            sent += [(k, ANCHORS, marks[at].tobytes()) for k, at in _by_name((marks >> np.uint64(20)) % np.uint64(buckets), np.ones(len(marks), bool))]
             if copies.num_rows:
                 sink = pa.BufferOutputStream()
                 with pa.ipc.new_stream(sink, copies.schema) as out:
                     out.write_batch(copies)
-                spread = int(cols["anchor"][0] % np.uint64(buckets))
-                yield pa.RecordBatch.from_arrays([pa.array([spread], pa.int32()), pa.array([True]), pa.array([zstandard.ZstdCompressor(level=1).compress(sink.getvalue().to_pybytes())], pa.binary())], names=["bucket", "settled", "blob"])
+                sent.append((int(cols["anchor"][0] % np.uint64(buckets)), RANGES, zstandard.ZstdCompressor(level=1).compress(sink.getvalue().to_pybytes())))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*sent, strict=True), (pa.int32(), pa.int32(), pa.binary()), strict=True)], names=["bucket", "kind", "blob"])
 
     return run
 
@@ -124,30 +135,35 @@ def _by_bucket(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[di
 
 def _resolve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for _, rows in _by_bucket(batches):
-        parts = []
+        parts: dict[int, list[dict[str, np.ndarray]]] = {SEGMENTS: [], SPREAD: []}
+        marks: set[bytes] = set()
         for row in rows:
-            if row["settled"]:
+            if row["kind"] == RANGES:
                 yield from pa.ipc.open_stream(zstandard.ZstdDecompressor().decompress(row["blob"]))
+            elif row["kind"] == ANCHORS:
+                marks.add(row["blob"])
             else:
-                parts.append(_unpacked(row["blob"]))
-        if not parts:
-            continue
-        cols, first = _sorted({k: np.concatenate([p[k] for p in parts]) for k, _ in _RECORD})
-        if (gone := _elsewhere(cols, first)).any():
-            yield _flags(cols["doc"][gone], cols["t"][gone], cols["lo"][gone], cols["hi"][gone])
-        one = {k: v[first] for k, v in cols.items()}
-        equal = one["anchor"][1:] == one["anchor"][:-1]
-        contested = np.concatenate([[False], equal]) | np.concatenate([equal, [False]])
-        if contested.any():
-            yield _flags(one["doc"][contested], one["t"][contested], one["lo"][contested], one["hi"][contested], one["anchor"][contested])
+                parts[row["kind"]].append(_unpacked(row["blob"]))
+        spread = np.unique(np.frombuffer(b"".join(marks), np.uint64))
+        for kind, own in parts.items():
+            if not own:
+                continue
+            cols, first = _sorted({k: np.concatenate([p[k] for p in own]) for k, _ in _RECORD})
+            if (gone := _elsewhere(cols, first)).any():
+                yield _flags(cols["doc"][gone], cols["t"][gone], cols["lo"][gone], cols["hi"][gone])
+            one = {k: v[first] for k, v in cols.items()}
+            equal = one["anchor"][1:] == one["anchor"][:-1]
+            contested = np.concatenate([[False], equal]) | np.concatenate([equal, [False]]) | np.isin(one["anchor"], spread) | (kind == SPREAD)
+            if contested.any():
+                yield _flags(one["doc"][contested], one["t"][contested], one["lo"][contested], one["hi"][contested], one["anchor"][contested])
 
 
-_PIECES = [("bucket", pa.int32()), ("anchor", pa.int64()), ("second", pa.int64()), ("doc", pa.int64()), ("t", pa.int64()), ("lo", pa.int32()), ("at", pa.int32()), ("piece", pa.binary())]
+_PIECES = [("bucket", pa.int32()), ("anchor", pa.int64()), ("second", pa.int64()), ("doc", pa.int64()), ("t", pa.int64()), ("lo", pa.int32()), ("hi", pa.int32()), ("piece", pa.binary())]
 
 
 def _windows(found: list[tuple[int, int, int, bytes]], shards: int, span: int) -> Iterator[pa.RecordBatch]:
     """Hot segments (doc, t, lo, bytes) by window, in buckets below 0: the batch's first place of each window under its hash
-    (anchor, second), and ranges (lo, at) of the places that the batch itself shows to be later ones, under no hash."""
+    (anchor, second), and ranges (lo, hi) of the places that the batch itself shows to be later ones, under no hash."""
     digests = np.frombuffer(b"".join(xxhash.xxh3_128_digest(piece[i : i + span]) for *_, piece in found for i in range(len(piece) - span + 1)), "<i8").reshape(-1, 2)
     many = [len(piece) - span + 1 for *_, piece in found]
     doc, t = (np.repeat(np.array([x[i] for x in found], np.int64), many) for i in (0, 1))
@@ -167,24 +183,20 @@ def _windows(found: list[tuple[int, int, int, bytes]], shards: int, span: int) -
 
 
 def _fetch(shards: int, span: int):
-    """Texts with their contested segments -> (bucket, anchor, second, doc, t, lo, at, bytes); at: the anchor's place in the
-    text. Hot segments come as _windows() gives them."""
+    """Texts with their contested segments -> (bucket, anchor, second, doc, t, lo, hi, bytes). Hot segments come as
+    _windows() gives them; the others without a hash, so that a shard is in the order of the corpus."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out, hot = [], []
             for doc, t, text, wants in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).cast(pa.binary()).to_pylist(), batch.column(3).to_pylist(), strict=True):
                 for w in wants:
-                    lo, hi, anchor = w["lo"], w["hi"], w["anchor"]
+                    lo, hi = w["lo"], w["hi"]
                     piece = text[lo : hi + span]
                     if w["hot"]:
                         hot.append((doc, t, lo, piece))
-                        continue
-                    # the anchor lies in every window of the segment; of equal grams it is the leftmost there
-                    at = np.flatnonzero(gram_hashes(np.frombuffer(piece, np.uint8)).view(np.int64) == anchor)
-                    at = at[at >= hi - lo]
-                    if len(at):
-                        out.append(((anchor >> 8) % shards, anchor, None, doc, t, lo, lo + int(at[0]), piece))
+                    else:
+                        out.append(((w["anchor"] >> 8) % shards, None, None, doc, t, lo, hi, piece))
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(zip(*out, strict=True), _PIECES, strict=True)], names=[n for n, _ in _PIECES])
             if hot:
@@ -204,60 +216,76 @@ def _later(batch: pa.RecordBatch, last: tuple | None) -> tuple[pa.RecordBatch, t
     return _flags(doc[gone], t[gone], lo[gone], at[gone]), (int(key[-1]), int(second[-1]), int(doc[-1]), int(t[-1]), int(lo[-1])) if known[-1] else None
 
 
-def settle(rows: list[dict], span: int) -> tuple[list[tuple[int, int, int, int]], list[tuple[int, int, int, bytes]]]:
-    """Cuts contested segments in two around the anchor. Gives windows to remove (doc, t, lo, hi), and the pieces that
-    stay contested (doc, t, lo, bytes), in the order of the corpus."""
-    half = (span - GRAM + 1) // 2
-    groups: dict[tuple, dict[bytes, tuple[int, int, int, int]]] = {}
-    gone = []
-    for r in sorted(rows, key=lambda r: (r["doc"], r["t"], r["lo"])):
-        lo, hi, at, piece = r["lo"], r["lo"] + len(r["piece"]) - span, r["at"], r["piece"]
-        for near, far in ((0, half - 1), (half, span - GRAM)):  # by how far before the anchor a window starts
-            a, b = max(lo, at - far), min(hi, at - near)
-            if a > b:
-                continue
-            # windows that start near..far before the anchor all hold [at - near, at - far + span)
-            core = piece[at - near - lo : at - far + span - lo] if near == 0 else piece[at - near - lo : at + GRAM - lo]
-            own = groups.setdefault((r["anchor"], near, core), {})
-            name = (a - at).to_bytes(4, "little", signed=True) + piece[a - lo : b - lo + span]
-            if name in own:
-                if own[name] != (r["doc"], r["t"], a, b):
-                    gone.append((r["doc"], r["t"], a, b))
-            else:
-                own[name] = r["doc"], r["t"], a, b
-    left = [(d, t, a, name[4:]) for own in groups.values() if len(own) > 1 for name, (d, t, a, _) in own.items()]
-    return gone, sorted(left, key=lambda x: x[:3])
-
-
-def _shards(span: int):
+class Shard:
+    """The pieces of one shard, in the order of the corpus; their text goes to a file beyond `memory` bytes."""
+
+    def __init__(self, span: int, memory: int):
+        self.span, self.memory = span, memory
+        self.places: list[tuple[np.ndarray, ...]] = []  # doc, t, lo, bytes of each piece
+        self.held, self.size, self.file, self.last = [], 0, None, None
+
+    def add(self, batch: pa.RecordBatch) -> None:
+        """Pieces (doc, t, lo, bytes) that follow; one that repeated rows bring again is left out."""
+        doc, t, lo = (batch.column(i).to_numpy() for i in (3, 4, 5))
+        new = np.concatenate([[(int(doc[0]), int(t[0]), int(lo[0])) != self.last], (doc[1:] != doc[:-1]) | (t[1:] != t[:-1]) | (lo[1:] != lo[:-1])])
+        self.last = int(doc[-1]), int(t[-1]), int(lo[-1])
+        pieces = batch.column(7).filter(pa.array(new)).to_pylist()
+        if not pieces:
+            return
+        size = np.fromiter(map(len, pieces), np.int64, len(pieces))
+        text = np.ones(int(size.sum()) + len(pieces), np.uint8)
+        text[np.arange(len(text) - len(pieces)) + np.repeat(np.arange(len(pieces)), size)] = np.frombuffer(b"".join(pieces), np.uint8) + 2
+        self.places.append((doc[new], t[new], lo[new].astype(np.int64), size))
+        self.held.append(text)
+        self.size += len(text)
+        if sum(map(len, self.held)) > self.memory:
+            self.write()
+
+    def write(self) -> None:
+        self.file = self.file or spill_file()
+        for x in self.held:
+            self.file.write(x.tobytes())
+        self.held = []
+
+    def sorted(self) -> Iterator[pa.RecordBatch]:
+        """Windows that start earlier elsewhere."""
+        if sum(len(x[0]) for x in self.places) < 2:  # the windows of one segment differ
+            return
+        doc, t, lo, size = (np.concatenate(x) for x in zip(*self.places, strict=True))
+        self.held.append(np.zeros(1 + PADDING, np.uint8))
+        if self.file is not None:
+            self.write()
+            self.file.flush()
+        text = np.concatenate(self.held) if self.file is None else np.memmap(self.file, np.uint8, "r", shape=(self.size + 1 + PADDING,))
+        starts = np.concatenate([[0], np.cumsum(size + 1)[:-1]])
+
+        def valid(at: np.ndarray) -> np.ndarray:
+            i = np.searchsorted(starts, at, side="right") - 1
+            return at - starts[i] <= size[i] - self.span
+
+        for found in suffix_groups(text, self.size + 1, self.span, valid, self.memory):
+            if len(found):
+                i = np.searchsorted(starts, found, side="right") - 1
+                p = found - starts[i] + lo[i]
+                yield _flags(doc[i], t[i], p, p)
+
+
+def _shards(span: int, memory: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rest, last = iter(()), None
+        shard, name, last = None, None, None
         for batch in batches:  # sorted by bucket: split anchors come first
-            n = int((batch.column(0).to_numpy() < 0).sum())
+            bucket = batch.column(0).to_numpy()
+            n = int((bucket < 0).sum())
             if n:
                 flags, last = _later(batch.slice(0, n), last)
                 yield flags
-            if n < batch.num_rows:
-                rest = itertools.chain([batch.slice(n)], batches)
-                break
-        for _, rows in _by_bucket(rest):
-            gone, left = settle(list(rows), span)
-            if gone:
-                yield _flags(*(np.array(x, np.int64) for x in zip(*gone, strict=True)))
-            if left:
-                size = np.array([len(p) for *_, p in left])
-                starts = np.concatenate([[0], np.cumsum(size + 1)])
-                text = np.zeros(int(starts[-1]) + 1, np.uint8)
-                valid = np.zeros(len(text), bool)
-                for (*_, piece), at in zip(left, starts.tolist(), strict=False):
-                    text[at : at + len(piece)] = np.frombuffer(piece, np.uint8) + 2
-                    text[at + len(piece)] = 1
-                    valid[at : at + len(piece) - span + 1] = True
-                found = suffix_groups(text, span, valid)
-                if len(found):
-                    i = np.searchsorted(starts, found, side="right") - 1
-                    p = found - starts[i] + np.array([x[2] for x in left])[i]
-                    yield _flags(*(np.array([x[k] for x in left], np.int64)[i] for k in (0, 1)), p, p)
+            cuts = np.flatnonzero(np.concatenate([[True], np.diff(bucket[n:]) != 0, [True]])).tolist() if n < len(bucket) else []
+            for a, b in itertools.pairwise(cuts):
+                if bucket[n + a] != name:
+                    yield from shard.sorted() if shard else ()
+                    shard, name = Shard(span, memory), bucket[n + a]
+                shard.add(batch.slice(n + a, b - a))
+        yield from shard.sorted() if shard else ()
 
     return run
 
@@ -267,7 +295,7 @@ def _key() -> list[Column]:
     return [F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc"), F.xxhash64(F.coalesce("text", F.lit(""))).alias("t")]
 
 
-def removals(docs: DataFrame, span: int = SPAN) -> DataFrame:
+def removals(docs: DataFrame, span: int = SPAN, memory: int = IN_MEMORY) -> DataFrame:
     """(doc, t, ranges): for each document that loses bytes, ranges (lo, hi) of windows' starts that are to go."""
     spark = docs.sparkSession
     texts = docs.select(*_key(), F.coalesce("text", F.lit("")).alias("text"))
@@ -275,7 +303,7 @@ def removals(docs: DataFrame, span: int = SPAN) -> DataFrame:
     flag = "doc long, t long, lo int, hi int, anchor long"
     buckets = 1 + total // BUCKET_BYTES
     parts = max(buckets, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    records = texts.mapInArrow(_scan(parts, span), "bucket int, settled boolean, blob binary")
+    records = texts.mapInArrow(_scan(parts, span, WIDE), "bucket int, kind int, blob binary")
     flags = written(records.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_resolve, flag), "flags")
     contested = flags.where("anchor is not null")
     size = contested.agg(F.coalesce(F.sum(F.col("hi") - F.col("lo") + span), F.lit(0))).first()[0]
@@ -283,8 +311,8 @@ def removals(docs: DataFrame, span: int = SPAN) -> DataFrame:
     hot = written(contested.groupBy("anchor").count().where(F.col("count") > HOT).select("anchor", F.lit(True).alias("hot")), "hot-anchors")
     marked = contested.join(small(hot, hot.count()), "anchor", "left").withColumn("hot", F.coalesce("hot", F.lit(False)))
     wants = marked.groupBy("doc", "t").agg(F.collect_list(F.struct("lo", "hi", "anchor", "hot")).alias("wants"))
-    pieces = texts.join(wants.hint("shuffle_hash"), ["doc", "t"]).select("doc", "t", "text", "wants").mapInArrow(_fetch(shards, span), "bucket int, anchor long, second long, doc long, t long, lo int, at int, piece binary")
-    sifted = written(pieces.repartition(shards, "bucket").sortWithinPartitions("bucket", "anchor", "second", "doc", "t", "lo").mapInArrow(_shards(span), flag), "sifted")
+    pieces = texts.join(wants.hint("shuffle_hash"), ["doc", "t"]).select("doc", "t", "text", "wants").mapInArrow(_fetch(shards, span), "bucket int, anchor long, second long, doc long, t long, lo int, hi int, piece binary")
+    sifted = written(pieces.repartition(shards, "bucket").sortWithinPartitions("bucket", "anchor", "second", "doc", "t", "lo").mapInArrow(_shards(span, memory), flag), "sifted")
     gone = flags.where("anchor is null").unionByName(sifted)
     return gone.groupBy("doc", "t").agg(F.collect_list(F.struct("lo", "hi")).alias("ranges"))
 
@@ -300,13 +328,13 @@ def runs(ranges: list[dict] | None, span: int) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
-def _joined(docs: DataFrame, span: int) -> DataFrame:
-    gone = removals(docs, span).hint("shuffle_hash")
+def _joined(docs: DataFrame, span: int, memory: int) -> DataFrame:
+    gone = removals(docs, span, memory).hint("shuffle_hash")
     keys = ["__doc", "__t"]
     return docs.select("*", *[c.alias(k) for c, k in zip(_key(), keys, strict=True)]).join(gone.toDF(*keys, "__ranges"), keys, "left").drop(*keys)
 
 
-def report(docs: DataFrame, span: int = SPAN) -> DataFrame:
+def report(docs: DataFrame, span: int = SPAN, memory: int = IN_MEMORY) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) for every row."""
     schema = docs.select("doc_id").schema
     for name, kind in (("n_bytes", "long"), ("n_removed", "long"), ("n_spans", "long"), ("kept_sha256", "string")):
@@ -327,7 +355,7 @@ def report(docs: DataFrame, span: int = SPAN) -> DataFrame:
             cols = list(zip(*out, strict=True)) or [(), (), (), ()]
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.string()), strict=True))], names=schema.names)
 
-    return _joined(docs.select("doc_id", "text"), span).select("doc_id", "text", "__ranges").mapInArrow(run, schema)
+    return _joined(docs.select("doc_id", "text"), span, memory).select("doc_id", "text", "__ranges").mapInArrow(run, schema)
 
 
 def kept_text(text: bytes, ranges: list[dict] | None, span: int = SPAN) -> bytes:
@@ -344,7 +372,7 @@ def kept_text(text: bytes, ranges: list[dict] | None, span: int = SPAN) -> bytes
     return b"".join([*out, text[at:]])
 
 
-def clean(docs: DataFrame, span: int = SPAN) -> DataFrame:
+def clean(docs: DataFrame, span: int = SPAN, memory: int = IN_MEMORY) -> DataFrame:
     """The input with `text` cut (null stays null); all other columns as they are."""
     names = docs.columns
     at = names.index("text")
@@ -356,4 +384,4 @@ def clean(docs: DataFrame, span: int = SPAN) -> DataFrame:
             cols[at] = pa.array(cut, pa.string())
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return _joined(docs, span).select(*[F.col(f"`{c}`") for c in names], "__ranges").mapInArrow(run, docs.schema)
+    return _joined(docs, span, memory).select(*[F.col(f"`{c}`") for c in names], "__ranges").mapInArrow(run, docs.schema)
