@@ -10,14 +10,11 @@ from pyspark.sql import functions as F
 from . import ann, fingerprints, licenses, mixing, packing, quality, sharding, simhash, suffixes, urls
 from .common import table
 
-SHARD_LIMIT = 4 << 20
+SHARD_LIMIT = 1 << 20
 
 
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
-    plan = mixing.plan_mix(table(spark, sf_dir, "documents"))
-    # a document that its first pass doesn't place in a shard isn't in the mix
-    taken = F.when(F.col("shard").isNotNull(), F.col("taken")).otherwise(F.lit(0)).cast("long")
-    return plan.where(F.col("pass") == 0).select("doc_id", "size", "source_size", "target", taken.alias("taken"))
+    return mixing.Mix(table(spark, sf_dir, "documents")).taken()
 
 
 def op2_quality_grades(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -80,17 +77,52 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     }
 
 
-_MIX_SQL = """
-with d as materialized (select doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+'))::bigint size,
+def _permuted_sql(rounds: int, prime: int) -> str:
+    """The permutation of mixing.permuted(), a step at a time: a walk goes on while it's outside of 0..n-1."""
+    step = "select gid, place, step + 1 step, n, half, x >> half a, x & ((1::bigint << half) - 1) b, keys from walk join src using (gid) where step = 0 or x >= n"
+    for i in range(rounds):
+        t = f"((b + keys[{2 * i + 1}]) * (b + keys[{2 * i + 1}]) % {prime})"
+        step = f"select * replace (b as a, xor(a, (({t} * (b + keys[{2 * i + 2}])) % {prime}) & ((1::bigint << half) - 1)) as b) from ({step})"
+    return f"select gid, place, step, (a << half) | b x from ({step})"
+
+
+_MIX_SQL = f"""
+with recursive d as materialized (select row_number() over () rid, doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+'))::bigint size,
     ('0x' || substr(sha1('mix7|' || coalesce(doc_id::varchar, '')), 1, 15))::bigint h from documents),
 s as (select source, sum(size)::bigint s, row_number() over (order by source nulls last) i from d group by source),
 w as (select *, case (i - 1) % 3 when 0 then 3.0::double when 1 then 1.0::double else 2.0::double end w from s),
 o as (select *, 2.0::double * s / w cap, row_number() over (order by 2.0::double * s / w, i) k from w),
 l as (select *, (1.5::double * (select sum(s)::bigint from s) - (sum(2 * s) over (order by k) - 2 * s)::double) / ((select sum(w) from w) - (sum(w) over (order by k) - w)) level from o),
 f as (select level from l where cap >= level order by k limit 1),
-t as (select source, s, coalesce(least(2.0::double * s, w * (select level from f)), 2.0::double * s) target from l),
-p as (select d.*, s, target, floor(target)::bigint whole, (sum(size) over (partition by d.source order by h, doc_id nulls first, size rows unbounded preceding) - size)::bigint before from d join t on d.source is not distinct from t.source)
-select doc_id, size, s source_size, target, greatest(0, least(size, whole - before)) + greatest(0, least(size, whole - before - s)) taken from p
+t as (select source, s, i - 1 gid, coalesce(least(2.0::double * s, w * (select level from f)), 2.0::double * s) target from l),
+size_ as (select greatest({mixing.BLOCK_WORDS}, (sum(floor(target)::bigint) + {mixing.BLOCKS - 1}) // {mixing.BLOCKS})::bigint bw from t),
+src as materialized (select gid, s, floor(target)::bigint whole, bw, (2 * s + bw - 1) // bw - 1 n, (floor(target)::bigint + bw - 1) // bw quota,
+    (select min(m) from range(1, 32) u(m) where (1::bigint << (2 * m)) >= (2 * s + bw - 1) // bw - 1) half,
+    [('0x' || substr(sha1('7|' || gid || '|' || r), 1, 7))::bigint for r in range({2 * mixing.ROUNDS})] keys from t, size_),
+walk as (select gid, unnest(range(0, least(quota, n))) place, 0 step, place x from src where n > 1 union all {_permuted_sql(mixing.ROUNDS, mixing.PRIME)}),
+drawn as (select gid, place, x block from walk join src using (gid) where step > 0 and x < n
+    union all select gid, place, place from (select gid, n, unnest(range(0, quota)) place from src) where n <= 1 or place >= n),
+words as (select gid, block, bw, least(bw, whole - place * bw) words from drawn join src using (gid)),
+p as (select d.*, s, target, gid, (sum(size) over (partition by d.source order by h, doc_id nulls first, size rows unbounded preceding) - size)::bigint before from d join t on d.source is not distinct from t.source),
+passes as (select rid, p.gid gid, before + u.pass * p.s place_, p.size n_, bw from p join src using (gid), range(0, 2) u(pass) where size > 0),
+pieces as (select *, unnest(range(place_ // bw, (place_ + n_ - 1) // bw + 1)) block from passes),
+taken as (select rid, sum(greatest(0, least(place_ + n_, block * words.bw + words) - greatest(place_, block * words.bw)))::bigint taken from pieces join words using (gid, block) group by rid)
+select doc_id, size, s source_size, target, coalesce(taken, 0)::bigint taken from p left join taken using (rid)
+"""
+
+_PACK_SQL = """
+with recursive n as materialized (select doc_id, len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+'))::bigint n from documents),
+pieces as materialized (select doc_id, start::bigint start, least(2048, n - start)::bigint length, ('0x' || substr(sha1('pack|' || coalesce(doc_id::varchar, '') || '|' || start), 1, 15))::bigint h from n, unnest(range(0, greatest(n, 1), 2048)) u(start)),
+o as materialized (select row_number() over (order by length) j, length x, (sum(count(*)) over (order by length))::bigint mass, (sum(count(*) * length) over (order by length))::bigint words from pieces group by length),
+dp as (select 1 k, j, x * mass - words cost, [x] path from o
+    union all select k + 1, j, first(cost order by cost, s, i), first(path order by cost, s, i) from (
+        select dp.k k, b.j j, dp.j i, (dp.j < b.j)::int s, case when dp.j = b.j then dp.cost else dp.cost + b.x * (b.mass - a.mass) - (b.words - a.words) end cost,
+            case when dp.j = b.j then path else list_append(path, b.x) end path
+        from dp join o a on a.j = dp.j join o b on b.j >= dp.j where dp.k < least(8, (select count(*) from o))) group by k, j),
+ends as (select unnest(path) e from dp where k = least(8, (select count(*) from o)) and j = (select max(j) from o)),
+placed as (select doc_id, start, length, h, (select min(e) from ends where e >= length)::bigint bucket from pieces),
+ranked as (select *, row_number() over (partition by bucket order by h, doc_id nulls first, start) - 1 r, greatest(1, 65536 // greatest(bucket, 1)) each_ from placed)
+select doc_id, (start // 2048)::int piece, start, length, bucket, (r // each_)::bigint batch, (r % each_)::bigint slot, bucket - length padding from ranked
 """
 
 _URL_RULES_SQL = ", ".join(f"('{h}', '{p}', '{v}')" for h, p, v in URL_RULES)
@@ -128,6 +160,6 @@ select doc_id, n_bytes, depth, substr(to_base(h, 2, 60), 1, depth) shard, shard_
 
 
 def oracle_sql() -> dict[str, str]:
-    """The others have no SQL form (fits, XXH64, polynomial hashes, dynamic programming, rule banks, projections); tests
+    """The others have no SQL form (fits, XXH64, polynomial hashes, rule banks, projections); tests
     compare them with brute force."""
-    return {"op1_mix_sources": _MIX_SQL, "op4_url_filter": _URL_SQL, "op5_suffix_dedup": _DEDUP_SQL, "op6_extendible_shards": _SHARD_SQL}
+    return {"op1_mix_sources": _MIX_SQL, "op3_pack_lengths": _PACK_SQL, "op4_url_filter": _URL_SQL, "op5_suffix_dedup": _DEDUP_SQL, "op6_extendible_shards": _SHARD_SQL}
