@@ -9,13 +9,14 @@ lengths lie on a geometric grid. Two fingerprints are alike by the longest prefi
 share, over the longer length: a lower bound of the true share, within one step of the grid.
 
 Null texts are empty; the fingerprint of the empty text is the same for all of them. Null ids sort first; equal ids
-sort by text. Texts are processed whole, one at a time. An empty table gives no rows; a table of one document has that
+sort by their texts' hashes. Texts are processed whole, one at a time. An empty table gives no rows; a table of one document has that
 document as its own successor. Other columns are not read.
 """
 
 from __future__ import annotations
 
 import hashlib
+import itertools
 import math
 from collections.abc import Iterator
 
@@ -124,26 +125,41 @@ def _bucket(key: F.Column, bounds: list[int]) -> F.Column:
     return F.when(coarse == 0, 0).otherwise((coarse - 1) * width + below(F.element_at(table, F.greatest(coarse, F.lit(1)))))
 
 
-def with_successors(docs: DataFrame, docs_per_bucket: int = 4000, max_buckets: int = 10_000) -> DataFrame:
+#: Bounds of ranges of ids that are written out; buckets in all, whose first documents come to the driver.
+BOUNDS, BUCKETS = 4096, 200_000
+
+
+def with_successors(docs: DataFrame, docs_per_bucket: int = 4000) -> DataFrame:
     """doc_id, text, bucket, guest: in each bucket the documents in order, then, as a guest, the one that follows them.
 
-    Buckets are ranges of doc_id. Only their bounds and first ids (max_buckets at most) come to the driver.
+    Buckets are ranges of doc_id. At most BOUNDS of them are told by approximate quantiles; each is cut evenly into as
+    many buckets as its count asks for, an id that fills quantiles alone by the hash of its texts. Beyond BUCKETS buckets
+    of docs_per_bucket documents, buckets grow; their documents are sorted outside of memory and read one by one.
     """
     spark = docs.sparkSession
-    least = -(2**63)
-    keyed = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), F.coalesce(F.col("doc_id").cast("long"), F.lit(least)).alias("_k"))
+    text = F.coalesce("text", F.lit(""))
+    keyed = docs.select("doc_id", text.alias("text"), F.coalesce(F.col("doc_id").cast("long"), F.lit(-(2**63))).alias("_k"), F.xxhash64(text).alias("_t"))
     n = keyed.count()
-    k = max(1, min(max_buckets, n // docs_per_bucket))
-    cuts = keyed.agg(F.percentile_approx("_k", [i / k for i in range(1, k)], 100_000)).first()[0] if k > 1 else []
-    bounds = sorted(set(cuts or []))
-    placed = keyed.withColumn("bucket", _bucket(F.col("_k"), bounds))
-    heads = sorted((r["bucket"], r["m"]) for r in placed.groupBy("bucket").agg(F.min("_k").alias("m")).collect())
-    before = spark.createDataFrame([(m, heads[i - 1][0]) for i, (_, m) in enumerate(heads)], "_k long, _before int")
-    both = placed.join(small(before, len(heads)), "_k", "left").select(
-        "doc_id", "text", "_k", F.explode(F.when(F.col("_before").isNull(), F.array(F.struct("bucket", F.lit(0).alias("guest")))).otherwise(F.array(F.struct("bucket", F.lit(0).alias("guest")), F.struct(F.col("_before").alias("bucket"), F.lit(1).alias("guest"))))).alias("_at"),
-    )
-    both = both.select("doc_id", "text", "_k", "_at.bucket", "_at.guest")
-    return both.repartition(max(1, len(heads)), "bucket").sortWithinPartitions("bucket", "guest", "_k", "text").drop("_k")
+    each = max(docs_per_bucket, n // BUCKETS)
+    k = max(1, min(BOUNDS, n // each))
+    cuts = (keyed.agg(F.percentile_approx("_k", [i / k for i in range(1, k)], 100_000)).first()[0] if k > 1 else None) or []
+    alone = {a for a, b in itertools.pairwise(cuts) if a == b}
+    bounds = sorted({*cuts, *(a + 1 for a in alone)})
+    ranged = keyed.withColumn("_range", _bucket(F.col("_k"), bounds).cast("int"))
+    per = ranged.groupBy("_range").agg(F.count("*").alias("n"), F.min("_k").alias("lo"), F.max("_k").alias("hi")).collect()  # at most 2 * BOUNDS rows
+    ranges = spark.createDataFrame([(r["_range"], r["lo"], float(r["hi"] - r["lo"]), -(-r["n"] // each)) for r in per], "_range int, _lo long, _span double, _m long")
+    ahead = (F.col("_k").cast("decimal(20,0)") - F.col("_lo").cast("decimal(20,0)")).cast("double")
+    inside = F.when(F.col("_span") > 0, ahead / (F.col("_span") + 1)).otherwise(F.col("_t") / F.lit(2.0**64) + 0.5)
+    part = F.greatest(F.lit(0), F.least(F.col("_m") - 1, F.floor(inside * F.col("_m"))))
+    placed = ranged.join(F.broadcast(ranges), "_range").withColumn("bucket", F.shiftleft(F.col("_range").cast("long"), 32) + part).drop("_range", "_lo", "_span", "_m")
+    heads = sorted((r["bucket"], r["m"]["_k"], r["m"]["_t"]) for r in placed.groupBy("bucket").agg(F.min(F.struct("_k", "_t")).alias("m")).collect())
+    before = spark.createDataFrame([(b, x, t, heads[i - 1][0]) for i, (b, x, t) in enumerate(heads)], "bucket long, _k long, _t long, _before long")
+    # of the rows that share a bucket's first id and text each is sent, the text is the same
+    both = placed.join(small(before, len(heads)), ["bucket", "_k", "_t"], "left")
+    own, guest = F.struct("bucket", F.lit(0).alias("guest")), F.struct(F.col("_before").alias("bucket"), F.lit(1).alias("guest"))
+    at = F.explode(F.when(F.col("_before").isNull(), F.array(own)).otherwise(F.array(own, guest)))
+    both = both.select("doc_id", "text", "_k", "_t", at.alias("_at")).select("doc_id", "text", "_k", "_t", "_at.bucket", "_at.guest")
+    return both.repartition(max(1, len(heads)), "bucket").sortWithinPartitions("bucket", "guest", "_k", "_t", "text").drop("_k", "_t")
 
 
 def compare(docs: DataFrame) -> DataFrame:
