@@ -14,6 +14,8 @@ Columns of the input other than those named in `columns` are not read.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -21,6 +23,8 @@ from .common import LOWER, UPPER
 
 #: Characters between words (fixed value): ASCII that is neither digit nor letter.
 BREAK = r"\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F"
+#: Matches that one running sum goes over; more are summed chunk by chunk.
+CHUNK = 512
 #: Phrases whose every place counts, and their labels (fixed values).
 BASE = [("gnu general public license", "gpl"), ("apache license", "apache"), ("cc by", "cc-by"), ("mit license", "mit")]
 #: Each rule's keyword, or what its expression can't do without, holds one of these; texts without any of them, and without "cc by", aren't scanned.
@@ -115,10 +119,10 @@ def rules() -> list[tuple[str, str, str, float]]:
     ):
         label = "cc-" + short.replace(" ", "-")
         for v in ("1.0", "2.0", "2.5", "3.0", "4.0"):
-            add(f"{label}-{v}", "cc by", f"cc {short} {_version(v)}", 0.95)
+            add(f"{label}-{v}", f"cc {short}", f"cc {short} {_version(v)}", 0.95)
             add(f"{label}-{v}", "creative commons", f"creative commons {long} {_version(v)}", 0.95)
         if short != "by":
-            add(label, "cc by", f"cc {short}", 0.8)
+            add(label, f"cc {short}", f"cc {short}", 0.8)
         add(label, "creative commons", f"creative commons {long}", 0.8)
     add("cc0-1.0", "commons", r"(?:creative commons )?(?:cc0|zero)(?: 1 0)?(?: universal)?(?: public domain dedication)?(?= |$)", 0.8)
 
@@ -148,20 +152,41 @@ def words_joined(text: Column) -> Column:
     return F.concat(F.lit(" "), F.ltrim(F.regexp_replace(F.translate(F.concat(F.lit(" "), text, F.lit(" ")), UPPER, LOWER), f"[{BREAK}]+", " ")))
 
 
+def _let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """body(value) with the value computed once."""
+    return F.transform(F.array(value), body)[0]
+
+
 def _places(norm: Column, regex: Column) -> Column:
-    """array<struct<s, e>>: the word intervals of a regular expression's matches in words_joined()."""
+    """array<struct<s, e>>: the word intervals of a regular expression's matches in words_joined().
+
+    A match starts at the number of spaces before it, less one. The running sums are taken in chunks of CHUNK matches, so
+    the work for a text with very many matches grows nearly in proportion to them.
+    """
     spaces = lambda x: F.length(x) - F.length(F.replace(x, F.lit(" "), F.lit("")))
-    found, gaps = F.regexp_extract_all(norm, regex, F.lit(0)), F.split(norm, regex)
-    steps = F.zip_with(found, F.slice(gaps, F.lit(1), F.size(found)), lambda m, g: F.struct(spaces(g).alias("g"), spaces(m).alias("m")))
-    start = F.struct(F.lit(-1).alias("at"), F.array().cast("array<struct<s:int,e:int>>").alias("out"))
-    return F.aggregate(
-        steps, start,
-        lambda acc, x: F.struct(
-            (acc["at"] + x["g"] + x["m"]).alias("at"),
-            F.array_append(acc["out"], F.struct((acc["at"] + x["g"]).alias("s"), (acc["at"] + x["g"] + x["m"] + 1).alias("e"))).alias("out"),
-        ),
-        lambda acc: acc["out"],
-    )
+    none = F.array().cast("array<struct<s:int,e:int>>")
+
+    def inside(chunk: Column, at: Column) -> Column:
+        return F.aggregate(
+            chunk, F.struct(at.alias("at"), none.alias("out")),
+            lambda acc, x: F.struct(
+                (acc["at"] + x["g"] + x["m"]).alias("at"),
+                F.array_append(acc["out"], F.struct((acc["at"] + x["g"]).alias("s"), (acc["at"] + x["g"] + x["m"] + 1).alias("e"))).alias("out"),
+            ),
+            lambda acc: acc["out"],
+        )
+
+    def summed(steps: Column) -> Column:
+        chunks = F.transform(F.sequence(F.lit(0), F.floor((F.size(steps) - 1) / CHUNK).cast("int")), lambda c: F.slice(steps, c * CHUNK + 1, F.lit(CHUNK)))
+        total = lambda chunk: F.aggregate(chunk, F.lit(0), lambda acc, x: acc + x["g"] + x["m"])
+        start = lambda totals, i: F.aggregate(F.slice(totals, F.lit(1), i), F.lit(-1), lambda acc, x: acc + x)
+        many = _let(chunks, lambda cs: _let(F.transform(cs, total), lambda totals: F.flatten(F.transform(cs, lambda c, i: inside(c, start(totals, i))))))
+        return F.when(F.size(steps) == 0, none).when(F.size(steps) <= CHUNK, inside(steps, F.lit(-1))).otherwise(many)
+
+    steps = _let(F.regexp_extract_all(norm, regex, F.lit(0)), lambda found: F.zip_with(
+        found, F.slice(F.split(norm, regex), F.lit(1), F.size(found)), lambda m, g: F.struct(spaces(g).alias("g"), spaces(m).alias("m")),
+    ))
+    return _let(steps, summed)
 
 
 def _bounded(regex: str) -> str:
@@ -176,9 +201,12 @@ def scan(docs: DataFrame, columns: tuple[str, ...] = ("doc_id",), given: list[tu
     gate = F.lit(False)
     for a in ANCHORS if given is None else []:
         gate = gate | F.contains(low, F.lit(a.split()[0]))
-    gate = gate | text.rlike(f"(?i)(?<=^|[{BREAK}])cc[{BREAK}]+by(?=$|[{BREAK}])") | F.lit(given is not None)
+    gate = gate | (F.contains(low, F.lit("cc")) & low.rlike(f"cc[{BREAK}]+by")) | F.lit(given is not None)
     base = docs.select(*columns, F.regexp_count(text, F.lit(f"[^{BREAK}]+")).cast("long").alias("n_words"), F.when(gate, words_joined(text)).alias("_norm"))
-    bank = F.array(*[F.struct(F.lit(i).alias("rank"), F.lit(a).alias("label"), F.lit(f" {k}").alias("keyword"), F.lit(_bounded(r)).alias("regex"), F.lit(c).alias("sure")) for i, (a, k, r, c) in enumerate(ruled)])
+    by_keyword: dict[str, list[Column]] = {}
+    for i, (a, k, r, c) in enumerate(ruled):
+        by_keyword.setdefault(k, []).append(F.struct(F.lit(i).alias("rank"), F.lit(a).alias("label"), F.lit(_bounded(r)).alias("regex"), F.lit(c).alias("sure")))
+    bank = F.array(*[F.struct(F.lit(f" {k}").alias("keyword"), F.array(*own).alias("rules")) for k, own in by_keyword.items()])
     norm = F.col("_norm")
 
     def labelled(phrase: str, label: str) -> Column:
@@ -186,8 +214,9 @@ def scan(docs: DataFrame, columns: tuple[str, ...] = ("doc_id",), given: list[tu
         return F.transform(places, lambda x: F.struct(x["s"].alias("s"), F.lit(label).alias("label")))
 
     own = F.array(*[labelled(p, a) for p, a in BASE])
+    near = F.flatten(F.transform(F.filter(bank, lambda k: F.contains(norm, k["keyword"])), lambda k: k["rules"]))
     hits = F.flatten(F.transform(
-        F.filter(bank, lambda r: F.contains(norm, r["keyword"])),
+        near,
         lambda r: F.transform(_places(norm, r["regex"]), lambda x: F.struct(x["s"].alias("s"), (-x["e"]).alias("e"), r["rank"].alias("rank"), r["label"].alias("label"), r["sure"].alias("sure"))),
     ))
     none = F.struct(F.array().cast("array<struct<e:int,rank:int>>").alias("open"), F.array().cast("array<string>").alias("labels"), F.lit(0.0).alias("score"), F.lit(0).alias("n"))
@@ -203,7 +232,7 @@ def scan(docs: DataFrame, columns: tuple[str, ...] = ("doc_id",), given: list[tu
             )
         )
 
-    seen = base.withColumn("_own", F.when(norm.isNotNull(), F.flatten(own))).withColumn("_all", F.when(norm.isNotNull(), F.aggregate(F.array_sort(hits), none, step))).drop("_norm")
+    seen = base.withColumn("_own", F.when(norm.isNotNull(), F.flatten(own))).withColumn("_all", F.when(norm.isNotNull(), F.aggregate(F.sort_array(hits), none, step))).drop("_norm")
     own_labels = F.coalesce(F.array_sort(F.array_distinct(F.transform("_own", lambda x: x["label"]))), F.array().cast("array<string>"))
     every = F.array_sort(F.array_union(own_labels, F.coalesce(F.col("_all.labels"), F.array().cast("array<string>"))))
     return seen.select(
