@@ -10,7 +10,7 @@ Grades from `labels`: 0 for quality 0, 1 for good but toxic, 2 for good and not
 used, and of several rows of one document the lowest grade counts.
 
 The fit uses at most `most` labelled documents (a documented bound: those with the smallest hashes of their ids) on the
-driver as rows of feature numbers, not texts. Scoring covers every document and whole texts. Null, empty and wordless
+driver as rows of feature numbers, not texts; of several rows of one of them one counts. Scoring covers every document and whole texts. Null, empty and wordless
 texts are graded by the properties alone and not kept. If there are no labels of at least two grades, every document has
 expected grade null, tail null, and is kept. Repeated rows keep a row each.
 """
@@ -172,10 +172,17 @@ def graded(labels: DataFrame) -> DataFrame:
     return labels.where("quality is not null and doc_id is not null").groupBy("doc_id").agg(F.min(grade).alias("grade"))
 
 
+def learning_rows(docs: DataFrame, grades: DataFrame, most: int = MOST) -> DataFrame:
+    """(grade, text) of at most `most` labelled documents. Of rows that share a doc_id the text with the least hash counts."""
+    chosen = grades.orderBy(F.xxhash64(F.lit("fit"), "doc_id"), "doc_id").limit(most)
+    text = F.coalesce("text", F.lit(""))
+    found = docs.select("doc_id", text.alias("text"), F.xxhash64(text).alias("_h")).join(F.broadcast(chosen), "doc_id")
+    return found.groupBy("doc_id").agg(F.min(F.struct("_h", "text", "grade")).alias("m")).select("m.grade", "m.text")
+
+
 def learn(docs: DataFrame, grades: DataFrame, most: int = MOST) -> Ordinal | None:
     """Fits the model, or gives None where fewer than two grades are there. grades: (doc_id, grade from 0)."""
-    chosen = grades.orderBy(F.xxhash64(F.lit("fit"), "doc_id"), "doc_id").limit(most)
-    sample = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("grade", F.coalesce("text", F.lit("")).alias("text"))
+    sample = learning_rows(docs, grades, most)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -201,11 +208,12 @@ def classify(docs: DataFrame, model: Ordinal | None, grade: int = 2, least: floa
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = shared.value
         for batch in batches:
-            found = [features(t.as_py()) for t in batch.column(1).cast(pa.binary())]
-            score = np.array([own.score(*f) for f in found])
+            score, words = np.zeros(batch.num_rows), np.zeros(batch.num_rows, bool)
+            for i, t in enumerate(batch.column(1).cast(pa.binary())):
+                sparse, dense = features(t.as_py())
+                score[i], words[i] = own.score(sparse, dense), len(sparse) > 0
             tails = own.tails(score)
             tail = tails[:, min(grade, tails.shape[1]) - 1]
-            words = np.array([len(x) > 0 for x, _ in found], bool)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(tails.sum(axis=1)), pa.array(tail), pa.array((tail >= least) & words)], names=["row", "expected_grade", "tail", "keep"])
 
     return given.mapInArrow(run, schema)

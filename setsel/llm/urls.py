@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, UPPER, small
+from .common import LOWER, UPPER, small, written
 
 #: Blocks of 32 bytes each that may be broadcast.
 MAX_BLOCKS = 1 << 20
@@ -78,5 +78,6 @@ def judge(pages: DataFrame, listed: DataFrame, default: str = "allow", columns:
     hits = may_hold(candidates, entries.select("key"), shape["n"])
     exact = hits.join(small(entries.select("key", F.concat("host", "path").alias("rule"), "verdict"), shape["n"]), "key")
     best = exact.groupBy("host", "path").agg(F.max(F.struct(F.length("rule").alias("n"), F.col("rule"), F.col("verdict"))).alias("_m"))
-    out = urls.join(best, ["host", "path"], "left")
+    # written, so that neither side of the join stands on an aggregation: where it isn't broadcast, a hot URL can be split
+    out = urls.join(written(best, "url-verdicts"), ["host", "path"], "left")
     return out.select(*columns, "host", "path", F.col("_m.rule").alias("rule"), F.coalesce("_m.verdict", F.lit(default)).alias("verdict"))
