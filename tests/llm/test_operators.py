@@ -70,28 +70,80 @@ def test_splitting_tree_uses_every_block_once():
         assert [x for span in spans for x in range(*span)] == list(range(q[g]))
 
 
+@pytest.mark.parametrize("n", [1, 2, 3, 5, 64, 1000, 4097])
+def test_the_permutation_is_one(n):
+    at = mixing.permuted(np.arange(n), n, 7, 0)
+    assert sorted(at.tolist()) == list(range(n)) and (at == mixing.permuted(np.arange(n), n, 7, 0)).all()
+    assert n < 64 or ((at != mixing.permuted(np.arange(n), n, 8, 0)).mean() > 0.9 and (np.abs(np.diff(at)) > 1).mean() > 0.9)
+
+
+def _mix_brute(rows, block, seed):
+    """Taken words by document, from streams of words, with the tree's shards."""
+    sources = sorted({s for _, _, s in rows}, key=lambda s: (s is None, s or ""))
+    size = {i: len((t or "").split()) for i, t, _ in rows}
+    total = [sum(size[i] for i, _, x in rows if x == s) for s in sources]
+    goal = mixing.targets(total, [(3.0, 1.0, 2.0)[i % 3] for i in range(len(sources))], 1.5 * sum(total))
+    taken = dict.fromkeys(size, 0)
+    for g, s in enumerate(sources):
+        h = lambda i: int(hashlib.sha1(f"mix{seed}|{i}".encode()).hexdigest()[:15], 16)
+        stream = [i for _ in range(2) for i in sorted((i for i, _, x in rows if x == s), key=lambda i: (h(i), i)) for _ in range(size[i])]
+        blocks = [stream[k : k + block] for k in range(0, len(stream), block)]
+        quota = -(-int(goal[g]) // block)
+        n = len(blocks) - 1
+        order = [*mixing.permuted(np.arange(n), n, seed, g).tolist(), n][:quota] if quota else []
+        left = int(goal[g])
+        for k in order:
+            for i in blocks[k][:left]:
+                taken[i] += 1
+            left -= len(blocks[k][:left])
+    return taken, goal
+
+
 def test_mix_meets_its_targets(spark, texts):
-    docs = frame(spark, [(i, t, random.Random(i).choice(["b", "a", None])) for i, t in texts])
-    rows = [r for r in mixing.plan_mix(docs, block_words=50, blocks_per_shard=4).where("pass = 0").collect()]
-    assert len(rows) == len(texts)
+    rows_ = [(i, t, random.Random(i).choice(["b", "a", None])) for i, t in texts]
+    docs = frame(spark, rows_)
     sizes = {i: len(t.split()) for i, t in texts}
-    assert all(r["size"] == sizes[r["doc_id"]] and 0 <= r["taken"] <= 2 * r["size"] for r in rows)
-    for s in ("a", "b", None):
-        own = [r for r in rows if r["source"] == s]
-        assert sum(r["size"] for r in own) == own[0]["source_size"] and sum(r["taken"] for r in own) == int(own[0]["target"])
-    again = mixing.plan_mix(docs.repartition(5), block_words=50, blocks_per_shard=4).where("pass = 0").collect()
-    key = lambda r: r["doc_id"]
-    assert sorted(rows, key=key) == sorted(again, key=key)
-    shards = {r["shard"] for r in mixing.plan_mix(docs, block_words=50, blocks_per_shard=4).collect()} - {None}
-    assert len(shards) > 20 and max(shards) < 50
+    seen = []
+    for seed in (7, 8):
+        mix = mixing.Mix(docs, block_words=50, blocks_per_shard=4, seed=seed)
+        rows = mix.taken().collect()
+        assert len(rows) == len(texts)
+        assert all(r["size"] == sizes[r["doc_id"]] and 0 <= r["taken"] <= 2 * r["size"] for r in rows)
+        assert {r["doc_id"]: r["taken"] for r in rows} == _mix_brute(rows_, 50, seed)[0]
+        source = {i: s for i, _, s in rows_}
+        for s in ("a", "b", None):
+            own = [r for r in rows if source[r["doc_id"]] == s]
+            assert sum(r["taken"] for r in own) == int(max(r["target"] for r in own))
+        drawn = mix.drawn.collect()
+        assert len({(r["gid"], r["block"]) for r in drawn}) == len(drawn) == sum(mix.quotas) and mix.n_shards > 20
+        fill = [sum(r["shard"] == k for r in drawn) for k in range(mix.n_shards)]
+        assert max(fill) - min(fill) <= 2
+        seen.append((mix.quotas, {(r["gid"], r["block"]) for r in drawn}))
+    assert seen[0][0] == seen[1][0] and seen[0][1] != seen[1][1]  # another seed draws other blocks to the same quotas
+    again = mixing.Mix(docs.repartition(5), block_words=50, blocks_per_shard=4).taken().collect()
+    assert sorted(again) == sorted(mixing.Mix(docs, block_words=50, blocks_per_shard=4).taken().collect())
+
+
+def test_a_mix_of_whole_documents_comes_near_its_targets(spark):
+    rng = random.Random(3)
+    rows = [(i, " ".join("w" for _ in range(rng.randint(1, 60))), rng.choice("abc")) for i in range(900)]
+    source, size = {i: s for i, _, s in rows}, {i: len(t.split()) for i, t, _ in rows}
+    out = mixing.mixed(frame(spark, rows), block_words=64, blocks_per_shard=16).select("doc_id").collect()
+    goal = _mix_brute(rows, 64, 7)[1]
+    for g, s in enumerate("abc"):
+        got = sum(size[r["doc_id"]] for r in out if source[r["doc_id"]] == s)
+        assert abs(got - goal[g]) < 0.05 * goal[g]
+    assert max(sum(1 for r in out if r["doc_id"] == i) for i in range(900)) <= 2
 
 
 def test_mix_of_odd_rows(spark):
-    rows = mixing.plan_mix(odd(spark)).where("pass = 0").collect()
-    assert len(rows) == 10 and all(r["taken"] <= 2 * r["size"] for r in rows)
+    rows = mixing.Mix(odd(spark)).taken().collect()
+    assert len(rows) == 10 and all(r["taken"] <= 2 * r["size"] for r in rows) and sum(r["taken"] for r in rows) > 60_000
     out = mixing.mixed(odd(spark))
-    assert out.columns == DOCS.replace(" bigint", "").replace(" string", "").replace(" int", "").split(", ") and out.count() >= 8
-    assert mixing.plan_mix(odd(spark).limit(0)).count() == 0
+    assert out.columns == DOCS.replace(" bigint", "").replace(" string", "").replace(" int", "").split(", ") and out.count() >= 4
+    assert mixing.Mix(odd(spark).limit(0)).taken().count() == 0 and mixing.mixed(odd(spark).limit(0)).count() == 0
+    wordless = frame(spark, [(1, None), (2, " ")])
+    assert [r["taken"] for r in mixing.Mix(wordless).taken().collect()] == [0, 0] and mixing.mixed(wordless).count() == 0
 
 
 # --- 2 quality
@@ -128,6 +180,72 @@ def test_quality_held_out(spark):
     assert np.array_equal(model.weights, again.weights)
 
 
+def _plain_features(text):
+    """quality.features() byte by byte: the hashed features, and some of the properties."""
+    two64, base, half = 2**64, int(quality._BASE), quality.BUCKETS // 2
+    alnum = lambda b: bytes([b]).isalnum() or b >= 128
+
+    def mixed_(h):
+        h = (h ^ (h >> 31)) * 0xBF58476D1CE4E5B9 % two64
+        return h ^ (h >> 29)
+
+    def hashed(w):
+        return mixed_((sum((b + 1) * pow(base, i, two64) for i, b in enumerate(w)) + len(w)) % two64)
+
+    words, stems = set(), set()
+    for w in text.split():
+        for _ in range(3):
+            if len(w) > 1 and not alnum(w[0]):
+                w = w[1:]
+            if len(w) > 1 and not alnum(w[-1]):
+                w = w[:-1]
+        w = w.lower()
+        words.add(hashed(w))
+        stems |= {hashed(w[:k]) for k in quality.STEMS if len(w) > k}
+    return sorted({h % half for h in words} | {half + h % half for h in stems}), len(words)
+
+
+def test_quality_scores_against_brute_force(spark, texts):
+    rows = _graded(400, 1)
+    model = quality.fit([(*quality.features(t.encode()), g) for _, t, g in rows], 3)
+    odd_texts = ["", " ", "a", "--(A)--", "!!! ,,", "É été «mot» 日本語", "x" * 50, "word, Word; WORD. word"]
+    given = [*enumerate([t for _, t, _ in rows[:40]] + odd_texts + [t for _, t in texts[:20]])]
+    got = {r["doc_id"]: r for r in quality.classify(frame(spark, given), model).select("row.doc_id", "expected_grade", "tail", "keep").collect()}
+    for i, t in given:
+        sparse, n = _plain_features(t.encode())
+        found, dense = quality.features(t.encode())
+        assert found.tolist() == sparse
+        words = t.encode().split()
+        assert not words or (dense[1] == pytest.approx(np.log1p(len(words)) / 8) and dense[3] == pytest.approx(1 - n / len(words)) and dense[9] == pytest.approx(np.mean([len(w) for w in words]) / 10))
+        score = sum(model.weights[k] for k in sparse) / max(1, len(sparse)) ** 0.5 + min([0.0, *(model.weights[k] for k in sparse)]) + sum(d / c * v for d, c, v in zip(dense, model.scale, model.dense, strict=True))
+        tails = [1 / (1 + np.exp(x - score)) for x in model.thresholds]
+        assert got[i]["expected_grade"] == pytest.approx(sum(tails)) and got[i]["tail"] == pytest.approx(tails[1])
+        assert got[i]["keep"] == (bool(sparse) and got[i]["tail"] >= quality.LEAST)
+
+
+def test_the_fit_lowers_the_ordinal_loss():
+    rows = [(*quality.features(t.encode()), g) for _, t, g in _graded(300, 5)]
+
+    def loss(model):
+        score = np.array([model.score(x, d) for x, d, _ in rows])
+        over = np.concatenate([np.ones((len(rows), 1)), model.tails(score), np.zeros((len(rows), 1))], axis=1)
+        p = [over[i, g] - over[i, g + 1] for i, (*_, g) in enumerate(rows)]
+        return -np.mean(np.log(np.maximum(p, 1e-9)))
+
+    first, last = loss(quality.fit(rows, 3, epochs=1)), loss(quality.fit(rows, 3))
+    share = np.bincount([g for *_, g in rows]) / len(rows)
+    assert last < first and last < 0.3 * -(share * np.log(share)).sum()
+
+
+def test_a_repeated_labelled_id_counts_once(spark):
+    rows = _graded(200, 4)
+    docs = frame(spark, [(i, t) for i, t, _ in rows] + [(3, f"copy {k}") for k in range(300)])
+    labels = spark.createDataFrame([(i, int(g > 0), int(g == 1)) for i, _, g in rows], "doc_id long, quality int, toxic int")
+    assert quality.learning_rows(docs, quality.graded(labels), 150).count() == 150
+    a, b = (quality.learn(d, quality.graded(labels)) for d in (docs, docs.repartition(5)))
+    assert np.array_equal(a.weights, b.weights)
+
+
 def test_quality_of_odd_rows(spark):
     labels = spark.createDataFrame([(4, 1, None), (4, 0, 0), (6, 1, 0), (7, 1, 1), (None, 1, 1), (8, None, 0)], "doc_id long, quality int, toxic int")
     assert {(r["doc_id"], r["grade"]) for r in quality.graded(labels).collect()} == {(4, 0), (6, 2), (7, 1)}
@@ -193,6 +311,21 @@ def test_packing_keeps_every_word_once(spark, texts):
     assert (rows["padding"] >= 0).all()
 
 
+def test_packing_against_brute_force(spark, texts):
+    got = {(r["doc_id"], r["piece"]): (r["start"], r["length"], r["bucket"], r["batch"], r["slot"], r["padding"]) for r in packing.pack(frame(spark, texts), max_len=32, n_buckets=4, token_budget=100).collect()}
+    pieces = [(i, k, s, min(32, len(t.split()) - s)) for i, t in texts for k, s in enumerate(range(0, max(1, len(t.split())), 32))]
+    lengths = sorted({n for *_, n in pieces})
+    ends, _ = packing.bounds(lengths, [sum(n == x for *_, n in pieces) for x in lengths], 4)
+    want = {}
+    for end in ends:
+        low = max([e for e in ends if e < end], default=-1)
+        h = lambda p: int(hashlib.sha1(f"pack|{p[0]}|{p[2]}".encode()).hexdigest()[:15], 16)
+        each = max(1, 100 // max(1, end))
+        for at, (i, k, s, n) in enumerate(sorted((p for p in pieces if low < p[3] <= end), key=h)):
+            want[i, k] = s, n, end, at // each, at % each, end - n
+    assert got == want
+
+
 def test_packing_of_odd_rows(spark):
     out = packing.pack(odd(spark), columns=("source", "lang"))
     assert out.where("doc_id in (1, 2, 3)").count() == 3 and out.where("doc_id = 6").count() == 15 and out.where("doc_id = 5").count() == 2
@@ -245,17 +378,18 @@ def _repeated(pieces, span):
     return out
 
 
-@pytest.mark.parametrize("memory", [64, 96 << 20])
-def test_induced_sorting_against_a_set(monkeypatch, memory):
-    monkeypatch.setattr(induced, "IN_MEMORY", memory)  # 64: all queues and arrays on disk
+@pytest.mark.parametrize("memory", [64, 3000, 32 << 20])
+def test_induced_sorting_against_a_set(memory):
+    """64: all queues and arrays are on disk."""
     rng = np.random.default_rng(1)
     for trial in range(60):
         span, letters = int(rng.integers(1, 12)), int(rng.integers(1, 6))
         pieces = [bytes(rng.integers(0, letters, rng.integers(0, 40)).astype(np.uint8)) for _ in range(rng.integers(1, 8))]
         pieces += [pieces[0] * 3] * (trial % 3 == 0)
-        text = np.concatenate([*(np.concatenate([np.frombuffer(s, np.uint8) + 2, np.ones(1, np.uint8)]) for s in pieces), np.zeros(1, np.uint8)])
+        text = np.concatenate([*(np.concatenate([np.frombuffer(s, np.uint8) + 2, np.ones(1, np.uint8)]) for s in pieces), np.zeros(1 + induced.PADDING, np.uint8)])
         valid = np.concatenate([*(np.arange(len(s) + 1) <= len(s) - span for s in pieces), [False]])
-        assert induced.suffix_groups(text, span, valid).tolist() == sorted(_repeated(pieces, span))
+        found = induced.suffix_groups(text, len(text) - induced.PADDING, span, lambda at, valid=valid: valid[at], memory)
+        assert sorted(np.concatenate([np.zeros(0, np.int64), *found]).tolist()) == sorted(_repeated(pieces, span))
 
 
 def _cut(rows, span=100):
@@ -272,14 +406,17 @@ def _cut(rows, span=100):
     return out
 
 
-def test_suffix_dedup_against_brute_force(spark, texts):
-    got = {r["doc_id"]: tuple(r)[1:] for r in suffixes.report(frame(spark, texts)).collect()}
+@pytest.mark.parametrize("memory", [512, induced.IN_MEMORY])
+def test_suffix_dedup_against_brute_force(spark, texts, memory):
+    """512: less than any shard, whose text, seeds and queues are then files."""
+    got = {r["doc_id"]: tuple(r)[1:] for r in suffixes.report(frame(spark, texts), memory=memory).collect()}
     assert got == _cut(texts) and sum(v[1] for v in got.values()) > 1000
 
 
-@pytest.mark.parametrize("hot", [0, 2])
-def test_suffix_dedup_with_split_anchors(spark, monkeypatch, texts, hot):
+@pytest.mark.parametrize(("hot", "wide"), [(0, 0), (2, 64), (2048, 2), (2048, 0)])
+def test_suffix_dedup_with_split_anchors(spark, monkeypatch, texts, hot, wide):
     monkeypatch.setattr(suffixes, "HOT", hot)
+    monkeypatch.setattr(suffixes, "WIDE", wide)
     line = "one line of seventy bytes that a great many documents hold in common"
     rows = [(5 + i * 7919 % 640 * 10, f"{'abcdefgh'[i % 8] * (i % 5)} {line} {i * i} {'tail' * (i % 9)}. {line * 2} {i % 3} {'x' * 90}{i % 4}") for i in range(60)]
     got = {r["doc_id"]: tuple(r)[1:] for r in suffixes.report(frame(spark, texts + rows)).collect()}
@@ -361,6 +498,8 @@ def test_fingerprints_against_brute_force(spark, texts):
         r = rows[i]
         assert r["n_chars"] == len(t) and r["edited_sha256"] == hashlib.sha256(edited.encode()).hexdigest()
         assert r["fingerprint"] == fingerprints.fingerprint(fingerprints.points(t)) and r["edited_fingerprint"] == fingerprints.fingerprint(fingerprints.points(edited))
+        of = lambda x: fingerprints.fingerprint(fingerprints.points(x))
+        assert r["near_edited"] == fingerprints.likeness(of(t), of(edited)) and r["near_next"] == fingerprints.likeness(of(t), of(after))
         assert 0 <= r["near_next"] <= 1 and (not t or r["near_edited"] >= 0.6 or len(t) < 8)
         assert r["near_edited"] >= r["near_next"] or r["near_next"] == 1
     assert len({r["fingerprint"] for r in rows.values()}) == len({t for _, t in texts})
@@ -380,6 +519,38 @@ def test_successors_over_many_buckets(spark):
     assert after == dict(zip(ids, [*ids[1:], ids[0]], strict=True))
 
 
+def test_successors_where_one_id_holds_a_third(spark):
+    rows = [(None, f"null {i}") for i in range(200)] + [(2**62 + i, f"far {i}") for i in range(150)] + [(i - 70, f"text {i}") for i in range(150)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    placed = fingerprints.with_successors(docs, docs_per_bucket=20).withColumn("t", F.xxhash64("text")).toPandas()
+    own = placed[placed["guest"] == 0].sort_values(["bucket", "doc_id", "t"], na_position="first")
+    least = -(2**63)
+    want = docs.orderBy(F.col("doc_id").asc_nulls_first(), F.xxhash64("text")).toPandas()["text"].tolist()
+    got = docs.sparkSession.createDataFrame([(int(r["bucket"]), r["text"]) for _, r in own.iterrows()], "bucket long, text string").join(docs, "text").orderBy("bucket", F.coalesce("doc_id", F.lit(least)), F.xxhash64("text")).toPandas()
+    assert got["text"].tolist() == want and placed[placed["guest"] == 0].groupby("bucket").size().max() < 80
+    heads = got.groupby("bucket")["text"].first().tolist()
+    guests = placed[placed["guest"] == 1].sort_values("bucket")["text"].tolist()
+    assert guests == [*heads[1:], heads[0]]
+
+
+def test_likeness_against_brute_force():
+    """Common prefix and suffix over the longer length, within a step of the grid."""
+    rng = random.Random(11)
+    for _ in range(300):
+        a = "".join(rng.choice("abé") for _ in range(rng.randint(0, 200)))
+        cut = rng.randint(0, len(a))
+        b = rng.choice([a, a[:cut] + "zzz" + a[cut:], a[cut:], a[:cut], a[:cut] + "q" + a[cut + 1 :], "other"])
+        got = fingerprints.likeness(*(fingerprints.fingerprint(fingerprints.points(x)) for x in (a, b)))
+        if a == b:
+            assert got == 1
+            continue
+        n = min(len(a), len(b))
+        ahead = next((i for i in range(n) if a[i] != b[i]), n)
+        behind = next((i for i in range(n) if a[-1 - i] != b[-1 - i]), n)
+        grid = lambda x: max([g for g in fingerprints.grid(max(1, n)) if g <= x], default=0)
+        assert got == min(n, grid(ahead) + grid(behind)) / max(len(a), len(b))
+
+
 def test_fingerprints_of_odd_rows(spark):
     rows = fingerprints.compare(odd(spark)).collect()
     assert len(rows) == 10 and {r["n_chars"] for r in rows if r["doc_id"] in (1, 2)} == {0}
@@ -415,6 +586,46 @@ def test_licences_against_brute_force(spark):
     assert licenses.scan(docs.limit(0)).count() == 0 and licenses.scan(odd(spark)).count() == 10
 
 
+def _detections(text, rules):
+    """(surviving detections as (label, confidence)) by Python's own expressions: all rules, then suppression."""
+    low = "".join(c.lower() if c.isascii() else c for c in text or "")
+    norm = " " + " ".join(re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", low)) + " "
+    found = []
+    for rank, (label, keyword, regex, sure) in enumerate(rules):
+        if f" {keyword}" in norm:
+            for m in re.finditer(f"(?<= )(?:{regex})(?= )", norm):
+                s = norm[: m.start()].count(" ") - 1
+                found.append((s, -(s + m[0].count(" ") + 1), rank, label, sure))
+    kept = []
+    for s, e, rank, label, sure in sorted(found):
+        if not any(a <= s and b >= -e and r <= rank for a, b, r, *_ in kept):
+            kept.append((s, -e, rank, label, sure))
+    return kept
+
+
+def test_licence_labels_against_brute_force(spark):
+    rng = random.Random(6)
+    rules = licenses.rules()
+    pool = [re.sub(r"\(\?:([^|()]*)[^()]*\)\??|\[sc\]|\\S\+ |\?|\{.*?\}", lambda m: m[1] or ("s" if m[0] == "[sc]" else ""), r) for *_, r, _ in rules]
+    pool += ["gnu general public license", "Apache License", "version 2.0", "or later", "CC-BY", "4.0", "MIT License", "lorem", "ipsum", "é", "license", "(c)", "gpl v3", "cc by nc sa 4 0"]
+    given = [" ".join(rng.choice(pool) for _ in range(rng.randint(1, 30))) for _ in range(150)]
+    rows = {r["doc_id"]: r for r in licenses.scan(frame(spark, list(enumerate(given)))).collect()}
+    hits = 0
+    for i, t in enumerate(given):
+        kept = _detections(t, rules)
+        base = set(filter(None, rows[i]["base_labels"].split(",")))
+        assert set(filter(None, rows[i]["labels"].split(","))) == base | {k[3] for k in kept} and rows[i]["n_hits"] == len(kept), t
+        assert rows[i]["score"] == max([0.5 * bool(base), *(k[4] for k in kept)])
+        hits += len(kept)
+    assert hits > 500
+
+
+def test_a_text_with_very_many_licence_phrases(spark):
+    n = 100_000
+    row = licenses.scan(frame(spark, [(1, "MIT License, " * n + "apache license")])).first()
+    assert (row["n_words"], row["n_base"], row["first_word"], row["last_word"], row["labels"]) == (2 * n + 2, n + 1, 0, 2 * n, "apache,mit")
+
+
 def test_every_licence_rule_passes_the_gate(spark):
     for label, keyword, regex, _ in licenses.rules():
         needed = re.sub(r"\(\?:[^()]*\)\?", "", regex)
@@ -515,23 +726,47 @@ def _nearest(rows, q, k=10):
     return [(int(ids[j]), float(d[j])) for j in o]
 
 
+def _recall(got, rows):
+    want = {q: {i for i, _ in _nearest(rows, q)} for q in got["query_id"].unique()}
+    return np.mean([len(set(g["vec_id"]) & want[q]) / max(1, len(want[q])) for q, g in got.groupby("query_id")])
+
+
 def test_multiprobe_recall(spark):
     rows = _vectors(4000)
     rows += [(10_000 + i, rows[0][1]) for i in range(300)]  # one very common vector
     t = spark.createDataFrame(rows, "vec_id long, embedding array<float>").repartition(4)
     got = ann.neighbours(t).toPandas()
-    hits = 0
+    assert _recall(got, rows) >= 0.9 and set(got["query_id"]) == {i for i, _ in rows if i % 100 == 0}
     for q, g in got.groupby("query_id"):
         g = g.sort_values("rank")
-        want = _nearest(rows, q)
         assert g["rank"].tolist() == list(range(1, 11)) and (np.diff(g["score"]) >= 0).all()
-        hits += len(set(g["vec_id"]) & {i for i, _ in want}) / 10
+        x, own = {i: np.array(v, float) for i, v in rows}, q
+        assert all(s == np.sqrt(((x[i] - x[own]) ** 2).sum()) for i, s in zip(g["vec_id"], g["score"], strict=True))
         if q == 0:
             assert g["vec_id"].tolist() == list(range(10_000, 10_010)) and (g["score"] == 0).all()
-    assert hits / got["query_id"].nunique() >= 0.9 and set(got["query_id"]) == {i for i, _ in rows if i % 100 == 0}
 
 
-def test_small_tables_are_exact(spark):
+@pytest.mark.parametrize("n", [500, 2000])
+def test_projections_are_used_at_every_size(spark, n):
+    rows = _vectors(n, seed=n)
+    t = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    data = ann.merged(t.select(F.col("vec_id").alias("id"), F.col("embedding").alias("vec")), 11)
+    hashes, probes = ann.fit(data, t.where("vec_id % 100 = 0").select(F.col("vec_id").alias("id"), F.col("embedding").alias("vec")), n, 10)
+    assert hashes.k >= 4 and probes <= ann.PROBES
+    assert _recall(ann.neighbours(t).toPandas(), rows) >= 0.9
+
+
+def test_large_buckets_and_ties(spark, monkeypatch):
+    """A bucket in parts; equal distances in different buckets and parts go by id."""
+    monkeypatch.setattr(ann, "BLOCK", 3)
+    rows = [(i, [float(i // 40), 1.0]) for i in range(400)] + [(1000 + i, [-1.0 - i, 1.0]) for i in range(30)]
+    got = ann.neighbours(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).toPandas()
+    for q in (0, 100, 200, 300, 1000):
+        g = got[got["query_id"] == q].sort_values("rank")
+        assert list(zip(g["vec_id"], g["score"], strict=True)) == _nearest(rows, q)
+
+
+def test_neighbours_of_odd_rows(spark):
     rows = _vectors(300)
     bad = [(400, None), (500, [0.0] * 16), (600, [None, *[1.0] * 15]), (700, [float("nan"), *[1.0] * 15]), (None, [1.0] * 16), (900, [1.0, 2.0]), (901, [1.0, 2.5]), (300, rows[0][1]), (300, rows[0][1])]
     t = spark.createDataFrame(rows + bad, "vec_id long, embedding array<float>")
@@ -542,6 +777,8 @@ def test_small_tables_are_exact(spark):
         assert list(zip(g["vec_id"], g["score"], strict=True)) == _nearest([*rows, (300, rows[0][1])], q)
     assert got[got["query_id"] == 900]["vec_id"].tolist() == [901]
     assert ann.neighbours(t.limit(0)).count() == 0
+    alone = spark.createDataFrame([(0, [1.0, 2.0])], "vec_id long, embedding array<float>")
+    assert ann.neighbours(alone).count() == 0
 
 
 # --- the pipeline
