@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from setsel.functions.hashing import DOMAIN, cutoff, h60
 
 from . import distinct
-from .estimate import matches, reaches, sized
+from .estimate import mask_words, matches, reaches, sized
 
 
 def _rate_cut(h: F.Column, rate: float) -> F.Column:
@@ -30,10 +30,28 @@ def _zeros(query_tokens: DataFrame, per: DataFrame, tau: float) -> DataFrame:
 # --- one uniform sample of whole sets ----------------------------------------------------------------------------
 
 
+#: Equal parts of the hash's domain, by whose counts the smallest hashes are told without sorting all of them.
+PARTS = 1 << 12
+
+
+def _part(h: F.Column) -> F.Column:
+    return F.floor(h / F.lit(DOMAIN // PARTS)).cast("long")
+
+
 def uniform(postings: DataFrame, rows: int, seed: str = "u") -> DataFrame:
-    """All entries of the `rows` sets with the smallest seeded hashes: a sample that stores whole sets."""
-    ids = postings.select("sid").distinct().orderBy(h60(F.col("sid"), seed), "sid").limit(rows)
-    return postings.join(ids, "sid", "left_semi")
+    """All entries of the `rows` sets with the smallest seeded hashes: a sample that stores whole sets. Only the part of
+    the domain in which the last of them lies is sorted; PARTS counts come to the driver."""
+    ids = postings.select("sid").distinct().withColumn("r", h60(F.col("sid"), seed))
+    upto, last = 0, None
+    for part, n in sorted(tuple(x) for x in ids.groupBy(_part(F.col("r"))).count().collect()):
+        if upto + n > rows:
+            last = part
+            break
+        upto += n
+    if last is None:
+        return postings.join(ids.select("sid"), "sid", "left_semi")
+    edge = ids.where(_part(F.col("r")) == last).orderBy("r", "sid").limit(rows - upto)
+    return postings.join(ids.where(_part(F.col("r")) < last).unionByName(edge).select("sid"), "sid", "left_semi")
 
 
 def uniform_estimate(query_tokens: DataFrame, sample: DataFrame, tau: float, n: int, rows: int) -> DataFrame:
@@ -92,9 +110,15 @@ def multiset_sample(query_tokens: DataFrame, postings: DataFrame, frac: float, s
     """(qid, sid): a sample of ceil(frac * entries) of the query's concatenated lists, repeats included; declarative:
     the entries with the smallest seeded hashes."""
     rows = postings.join(sized(query_tokens.select("qid", "token")), "token").select("qid", "token", "sid", h60(F.concat_ws("|", F.col("sid"), F.col("token")), seed).alias("r"))
-    k = rows.groupBy("qid").agg(F.ceil(F.count("*") * F.lit(frac)).alias("k"))
-    place = F.row_number().over(Window.partitionBy("qid").orderBy("r", "sid", "token"))
-    return rows.join(sized(k), "qid").withColumn("p", place).where("p <= k").select("qid", "sid")
+    # by parts of the hash's domain: those before the k-th entry's are taken whole, and only its own is sorted
+    rows = rows.withColumn("part", _part(F.col("r")))
+    upto = Window.partitionBy("qid").orderBy("part")
+    parts = rows.groupBy("qid", "part").agg(F.count("*").alias("n")).withColumn("total", F.sum("n").over(Window.partitionBy("qid")))
+    parts = parts.select("qid", "part", F.ceil(F.col("total") * F.lit(frac)).alias("k"), "n", (F.sum("n").over(upto) - F.col("n")).alias("before")).where("before < k")
+    near = rows.join(parts, ["qid", "part"])
+    whole, edge = F.col("before") + F.col("n") <= F.col("k"), F.row_number().over(Window.partitionBy("qid", "part").orderBy("r", "sid", "token"))
+    cut = near.where(~whole).withColumn("p", edge).where(F.col("p") <= F.col("k") - F.col("before"))
+    return near.where(whole).select("qid", "sid").unionByName(cut.select("qid", "sid"))
 
 
 def reservoir(query_tokens: DataFrame, postings: DataFrame, frac: float, seed: int = 0) -> DataFrame:
@@ -130,6 +154,24 @@ def multiset_estimate(query_tokens: DataFrame, drawn: DataFrame, postings: DataF
     return query_tokens.select("qid").distinct().join(out, "qid", "left").select("qid", F.lit(tau).alias("tau"), F.coalesce("estimate", F.lit(0.0)).alias("estimate"), F.coalesce("fetched", F.lit(0)).alias("fetched"))
 
 
+# --- post-stratification of any of them ---------------------------------------------------------------------------
+
+
+def post_stratified(query_tokens: DataFrame, drawn: DataFrame, postings: DataFrame, tau: float, scope: str = "union") -> DataFrame:
+    """(qid, tau, estimate) from any sample (qid, sid) of the queries' unions: each lattice node's share of answers times
+    its own exact distinct size, as the exact size is what these samplings scale by. Repeated ids count repeatedly."""
+    words = mask_words(query_tokens)
+    mask = F.array(*[F.col(f"m{i}") for i in range(words)]).alias("mask")
+    full = matches(query_tokens, postings, words).select("qid", "sid", mask, reaches(tau).alias("answer"))
+    sizes = full.groupBy("qid", "mask").agg(F.count("*").alias("d"))
+    cells = drawn.select("qid", "sid").join(full, ["qid", "sid"]).groupBy("qid", "mask").agg(F.count_if("answer").alias("a"), F.count("*").alias("s"))
+    both = sizes.join(cells, ["qid", "mask"], "left").select("qid", "mask", "d", F.coalesce("a", F.lit(0)).alias("a"), F.coalesce("s", F.lit(0)).alias("s"))
+    nodes = both.where("a > 0").select("qid", F.col("mask").alias("node"), F.col("a").alias("own"))
+    meets = F.exists(F.zip_with("node", "mask", lambda x, y: x.bitwiseAND(y)), lambda z: z != 0) if scope == "union" else F.col("node") == F.col("mask")
+    per = nodes.join(both, "qid").where(meets).groupBy("qid", "node").agg(F.first("own").alias("a"), F.sum("d").alias("d"), F.sum("s").alias("s"))
+    return _zeros(query_tokens, per.groupBy("qid").agg(F.sum(F.col("a") * F.col("d") / F.col("s")).alias("estimate")), tau)
+
+
 # --- a control ---------------------------------------------------------------------------------------------------
 
 

@@ -32,13 +32,19 @@ def mask_words(query_tokens: DataFrame) -> int:
 
 def matches(query_tokens: DataFrame, postings: DataFrame, words: int = 0, extra: list[Column] | None = None) -> DataFrame:
     """(qid, sid, score18, best_rk, top_tf, len, size, h, and with words > 0 the mask m0..): one row for each set that
-    shares a token with a query. Works alike on whole lists and on samples."""
-    q = query_tokens.select("qid", "token", "qw9", "rk", *[c for c in ("opens", "gate") if c in query_tokens.columns])
+    shares a token with a query. Works alike on whole lists and on samples.
+
+    With gated query tokens also `opened`: whether one of the entries lets the set be an answer by the gates of its rank.
+    An answer's best-ranked entry always does.
+    """
+    gated = pruning.is_gated(query_tokens)
+    q = query_tokens.select("qid", "token", "qw9", "rk", *(["opens", "gate"] if gated else []))
     joined = postings.join(sized(q), "token")
+    opened = [F.max(pruning.entry_opens()).alias("opened")] if gated else []
     masks = [F.bit_or(F.when(F.floor((F.col("rk") - 1) / WORD) == i, F.expr(f"shiftleft(1L, (rk - 1) % {WORD})")).otherwise(F.lit(0).cast("long"))).alias(f"m{i}") for i in range(words)]
     return joined.groupBy("qid", "sid").agg(
         F.sum(F.col("qw9") * F.col("w9")).alias("score18"), F.min("rk").alias("best_rk"), F.max("tf").alias("top_tf"),
-        F.first("len").alias("len"), F.first("size").alias("size"), F.first("h").alias("h"), *masks, *(extra or []),
+        F.first("len").alias("len"), F.first("size").alias("size"), F.first("h").alias("h"), *opened, *masks, *(extra or []),
     )
 
 
@@ -93,54 +99,44 @@ def coordinated(
 ) -> DataFrame:
     """(qid, tau, x, a, r, h_max, d_hat, estimate, flags) from samples that agree on ids.
 
-    prune: candidates gates answers by length and suffix weight after the join and never loses one; suffix also takes
-    the union of the opening lists as the population and reads the others only for ids found there; lists skips whole
-    lists and may undercount. stats: list_stats() of the whole lists, for the last three. where: ids (sid) to which the
-    answers are restricted; the sample stays uniform on them.
+    prune: candidates gates answers by length and suffix weight and never loses one; suffix also takes the sets that an
+    entry opens as the population, a smaller one that still holds every answer, in the same single pass; lists skips
+    whole lists and may undercount. stats: list_stats() of the whole lists, for these three, unless the query tokens
+    come gated (pruning.gated(), worth storing for a batch that is asked again). where: ids (sid) to which the answers
+    are restricted; the sample stays uniform on them.
     """
     if where is not None:
         sample = sample.join(where.select("sid"), "sid", "left_semi")
     if prune == "lists":
         query_tokens_read = pruning.kept_lists(query_tokens, stats, tau)
     elif prune in ("suffix", "candidates"):
-        query_tokens_read = pruning.length_gates(pruning.suffix_gates(query_tokens, stats, tau), tau)
+        query_tokens_read = pruning.gated(query_tokens, stats, tau)
     else:
         query_tokens_read = query_tokens
+    found = matches(query_tokens_read, sample)
     if prune == "suffix":
-        found = opened_matches(query_tokens_read, sample)
-    else:
-        found = matches(query_tokens_read, sample)
+        found = found.where("opened")
     if scheme == "jaccard":
         found = found.join(_sizes(query_tokens, scheme), "qid")
     answer = reaches(tau, scheme)
     if prune == "candidates":
-        gates = query_tokens_read.select("qid", F.col("rk").alias("best_rk"), "gate", "opens")
-        found = found.join(sized(gates), ["qid", "best_rk"])
-        answer = answer & F.col("opens") & (F.col("len") <= F.col("gate") * F.col("top_tf"))
+        answer = answer & F.col("opened")
     per = found.groupBy("qid").agg(F.count_if(answer).alias("a"), F.count("*").alias("r"), F.max("h").alias("h_max"))
     out = scaled(_all_queries(query_tokens, per), rate, scale, exact)
     return out.select("qid", F.lit(tau).alias("tau"), F.lit(rate).alias("x"), "a", "r", "h_max", "d_hat", "estimate", "flags")
 
 
-def opened_matches(gated: DataFrame, postings: DataFrame) -> DataFrame:
-    """Matches of the sets that an opening list holds; the other lists are only probed for those sets."""
-    opening = gated.where("opens").select("qid", "token")
-    ids = postings.select("token", "sid").join(sized(opening), "token").select("qid", "sid").distinct()
-    q = gated.select("qid", "token", "qw9", "rk")
-    rows = postings.join(sized(q), "token").join(ids, ["qid", "sid"], "left_semi")
-    return rows.groupBy("qid", "sid").agg(
-        F.sum(F.col("qw9") * F.col("w9")).alias("score18"), F.min("rk").alias("best_rk"), F.max("tf").alias("top_tf"), F.first("len").alias("len"), F.first("size").alias("size"), F.first("h").alias("h"),
-    )
-
-
-def lattice(query_tokens: DataFrame, sample: DataFrame, tau: float) -> DataFrame:
-    """(qid, mask, a, r, h_max): sampled ids by the set of the query's lists that hold them; few rows a query."""
+def lattice(query_tokens: DataFrame, sample: DataFrame, tau: float, prune: str | None = None, stats: DataFrame | None = None) -> DataFrame:
+    """(qid, mask, a, r, h_max): sampled ids by the set of the query's lists that hold them; few rows a query. prune:
+    candidates or suffix as in coordinated(); with suffix only the sets that an entry opens are counted."""
     words = mask_words(query_tokens)
-    found = matches(query_tokens, sample, words)
+    found = matches(pruning.gated(query_tokens, stats, tau) if prune else query_tokens, sample, words)
+    if prune:
+        found = found.where("opened" if prune == "suffix" else F.lit(True))
     return found.groupBy("qid", F.array(*[F.col(f"m{i}") for i in range(words)]).alias("mask")).agg(F.count_if(reaches(tau)).alias("a"), F.count("*").alias("r"), F.max("h").alias("h_max"))
 
 
-def lattice_scales(cells: DataFrame, rate: float, scope: str = "union") -> DataFrame:
+def lattice_scales(cells: DataFrame, rate: float, scope: str = "union", scale: str = "observed_max") -> DataFrame:
     """(qid, node, a, r, h_max, d_hat, estimate): one row for each node with answers.
 
     union: a node's population is the union of its lists, i.e. all masks that share a list with it; exact: only the ids
@@ -152,18 +148,31 @@ def lattice_scales(cells: DataFrame, rate: float, scope: str = "union") -> DataF
     else:
         meets = F.col("node") == F.col("mask")
     pop = nodes.join(cells, "qid").where(meets).groupBy("qid", "node").agg(F.first("_a").alias("a"), F.sum("r").alias("r"), F.max("h_max").alias("h_max"))
-    return scaled(pop, rate)
+    return scaled(pop, rate, scale)
 
 
-def post_stratified(query_tokens: DataFrame, sample: DataFrame, tau: float, rate: float, scope: str = "union") -> DataFrame:
-    """(qid, tau, x, a, nodes, estimate): the sum of the nodes' own estimates."""
-    cells = lattice(query_tokens, sample, tau)
-    per = lattice_scales(cells, rate, scope).groupBy("qid").agg(F.sum("a").alias("a"), F.count("*").alias("nodes"), F.sum("estimate").alias("estimate"))
+def post_stratified(
+    query_tokens: DataFrame, sample: DataFrame, tau: float, rate: float, scope: str = "union", prune: str | None = None, stats: DataFrame | None = None, scale: str = "observed_max",
+) -> DataFrame:
+    """(qid, tau, x, a, nodes, estimate): the sum of the nodes' own estimates. prune: as in lattice()."""
+    cells = lattice(query_tokens, sample, tau, prune, stats)
+    per = lattice_scales(cells, rate, scope, scale).groupBy("qid").agg(F.sum("a").alias("a"), F.count("*").alias("nodes"), F.sum("estimate").alias("estimate"))
     ids = query_tokens.select("qid").distinct()
     zero = lambda c, v: F.coalesce(c, F.lit(v)).alias(c)
     return ids.join(per, "qid", "left").select("qid", F.lit(tau).alias("tau"), F.lit(rate).alias("x"), zero("a", 0), zero("nodes", 0), zero("estimate", 0.0))
 
 
+def selectivity(
+    query_tokens: DataFrame, sample: DataFrame, tau: float, rate: float, stats: DataFrame | None = None, poststratify: bool = True, prune: str | None = "candidates", scale: str = "observed_max",
+) -> DataFrame:
+    """(qid, tau, x, a, estimate): the method with its defaults, post-stratified and gated; each can be turned off."""
+    if prune == "lists" or not poststratify:
+        out = coordinated(query_tokens, sample, tau, rate, scale, prune, stats)
+    else:
+        out = post_stratified(query_tokens, sample, tau, rate, "union", prune, stats, scale)
+    return out.select("qid", "tau", "x", "a", "estimate")
+
+
 def two_rate(query_tokens: DataFrame, sample: DataFrame, tau: float, y: float, z: float, partition: str = "score") -> DataFrame:
     """(qid, tau, a_heavy, a_rest, estimate) from a two-rate sample (with `heavy`).
 
@@ -210,4 +219,4 @@ def similar(query_tokens: DataFrame, postings: DataFrame, k: int) -> DataFrame:
     return matches(query_tokens, postings).withColumn("place", rank).where(F.col("place") <= k).select("qid", "place", "sid", "score18")
 
 
-__all__ = ["coordinated", "from_capped", "lattice", "lattice_scales", "matches", "post_stratified", "reaches", "scaled", "similar", "two_rate", "weights"]
+__all__ = ["coordinated", "from_capped", "lattice", "lattice_scales", "matches", "post_stratified", "reaches", "scaled", "selectivity", "similar", "sized", "two_rate", "weights"]

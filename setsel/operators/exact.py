@@ -5,15 +5,14 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from setsel.functions.fixed import tau_units
-
 from setsel.sources.scratch import settled
 
-from .estimate import _all_queries, matches, reaches, sized
-from .pruning import length_gates
+from .estimate import MAX_QUERY_TOKENS, _all_queries, matches, reaches, sized
+from .pruning import entry_opens, gated, length_gates
 
 
 def merge(query_tokens: DataFrame, postings: DataFrame, tau: float, scheme: str = "tfidf") -> DataFrame:
@@ -25,6 +24,18 @@ def merge(query_tokens: DataFrame, postings: DataFrame, tau: float, scheme: str
     return _all_queries(query_tokens, per).select("qid", F.lit(tau).alias("tau"), F.col("a").alias("exact"), F.col("r").alias("d"))
 
 
+def merge_gated(query_tokens: DataFrame, postings: DataFrame, tau: float, stats: DataFrame | None = None) -> DataFrame:
+    """(qid, tau, exact, opened): merge() that reads the long lists of light tokens only for sets that an entry of another
+    list opens. The opened ids are stored; while few they're broadcast, so the long lists aren't shuffled."""
+    q = gated(query_tokens, stats, tau)
+    heads = postings.select("token", "sid", "len", "set_max_tf").join(sized(q.where("opens").select("qid", "token", "opens", "gate")), "token")
+    opened = settled(heads.where(entry_opens()).select("qid", "sid").distinct(), "opened")
+    rows = postings.select("token", "sid", "w9").join(sized(q.select("qid", "token", "qw9")), "token").join(sized(opened), ["qid", "sid"], "left_semi")
+    per = rows.groupBy("qid", "sid").agg(F.sum(F.col("qw9") * F.col("w9")).alias("score18")).groupBy("qid").agg(F.count_if(reaches(tau)).alias("exact"), F.count("*").alias("opened"))
+    ids = query_tokens.select("qid").distinct()
+    return ids.join(per, "qid", "left").select("qid", F.lit(tau).alias("tau"), F.coalesce("exact", F.lit(0)).alias("exact"), F.coalesce("opened", F.lit(0)).alias("opened"))
+
+
 def merge_many(query_tokens: DataFrame, postings: DataFrame, taus: list[float]) -> DataFrame:
     """(qid, tau, exact) for several thresholds from one read of the lists."""
     found = matches(query_tokens, postings)
@@ -39,49 +50,43 @@ def _read(query_tokens: DataFrame, ranked: DataFrame) -> DataFrame:
 
 
 def frontier(rows: DataFrame) -> DataFrame:
-    """(qid, pos, front): the greatest score of a set first seen below this depth, at each depth where it changes.
+    """(qid, pos, front, n): the greatest score of a set first seen below each depth, and the lists that reach it.
 
-    The front at a depth is the sum of the lists' parts there; a list that has ended adds nothing. It's summed from the
-    lists' falls between neighbouring depths, so no depth is filled in.
+    It's the sum of the lists' parts at the depth; a list that has ended adds nothing.
     """
-    w = Window.partitionBy("qid", "token").orderBy("pos")
-    steps = rows.select("qid", "token", "pos", "part", F.lag("part").over(w).alias("up"), F.lead("pos").over(w).alias("next"))
-    falls = steps.select("qid", "pos", (F.coalesce("up", F.lit(0)) - F.col("part")).alias("fall"), F.when(F.col("up").isNull(), F.col("part")).otherwise(0).alias("top"))
-    ends = steps.where("next is null").select("qid", (F.col("pos") + 1).alias("pos"), F.col("part").alias("fall"), F.lit(0).cast("long").alias("top"))
-    # the first entry of a list starts its part, the others lower it
-    first = falls.select("qid", "pos", F.when(F.col("top") > 0, -F.col("top")).otherwise(F.col("fall")).alias("fall")).unionByName(ends.select("qid", "pos", "fall"))
-    per = first.groupBy("qid", "pos").agg(F.sum("fall").alias("fall"))
-    return per.withColumn("front", -F.sum("fall").over(Window.partitionBy("qid").orderBy("pos").rowsBetween(Window.unboundedPreceding, 0))).select("qid", "pos", "front")
+    return rows.groupBy("qid", "pos").agg(F.sum("part").alias("front"), F.count("*").alias("n"))
 
 
 def ta(query_tokens: DataFrame, ranked: DataFrame, tau: float) -> DataFrame:
     """(qid, tau, exact, depth, sorted_acc, random_acc, total): the threshold algorithm in closed form.
 
     It reads all lists in step, completes each new id by random access, and stops at the first depth where the front is
-    below tau. The depth follows from the fronts; the ids seen down to it are the candidates, completed by one join.
+    below tau. The depth follows from the fronts, one aggregation of the lists; the ids seen down to it are the
+    candidates, completed by another. Each new id is looked up in every other list of its query.
     """
     rows = _read(query_tokens, ranked)
     at = F.lit(tau_units(tau))
-    deepest = rows.groupBy("qid").agg(F.max("pos").alias("last"), F.count("*").alias("total"))
-    stop = frontier(rows).where(F.col("front") < at).groupBy("qid").agg(F.min("pos").alias("stop"))
-    depth = deepest.join(stop, "qid", "left").withColumn("depth", F.least(F.coalesce("stop", F.col("last")), "last")).select("qid", "depth", "total")
-    known = rows.join(sized(depth), "qid")
-    per = known.groupBy("qid", "sid").agg(F.sum("part").alias("score18"), F.min("pos").alias("seen"), F.count_if(F.col("pos") <= F.col("depth")).alias("by_order"), F.count("*").alias("n"), F.first("depth").alias("depth"), F.first("total").alias("total"))
-    found = per.where("seen <= depth")
-    # each new id is looked up in every other list of its query
-    n_lists = rows.groupBy("qid").agg(F.count_distinct("token").alias("lists"))
-    out = found.groupBy("qid").agg(F.count_if(F.col("score18") >= at).alias("exact"), F.first("depth").alias("depth"), F.sum("by_order").alias("sorted_acc"), F.count("*").alias("ids"), F.first("total").alias("total"))
-    return out.join(n_lists, "qid").select("qid", F.lit(tau).alias("tau"), "exact", "depth", "sorted_acc", (F.col("ids") * (F.col("lists") - 1)).alias("random_acc"), "total")
-
-
-def _nra_state(rows: DataFrame, depths: DataFrame, tau: float, gates: DataFrame | None) -> DataFrame:
-    """(qid, front, open, candidates, sorted_acc, sure): where each query stands when its lists are read to its depth."""
+    depth = frontier(rows).groupBy("qid").agg(
+        F.least(F.coalesce(F.min(F.when(F.col("front") < at, F.col("pos"))), F.max("pos")), F.max("pos")).alias("depth"),
+        F.sum("n").alias("total"), F.max(F.when(F.col("pos") == 1, F.col("n"))).alias("lists"),
+    )
+    known = rows.join(sized(settled(depth, "ta-depths")), "qid")
+    per = known.groupBy("qid", "sid").agg(F.sum("part").alias("score18"), F.min("pos").alias("seen"), F.count_if(F.col("pos") <= F.col("depth")).alias("by_order"), *[F.first(c).alias(c) for c in ("depth", "total", "lists")])
+    out = per.where("seen <= depth").groupBy("qid").agg(F.count_if(F.col("score18") >= at).alias("exact"), F.sum("by_order").alias("sorted_acc"), F.count("*").alias("ids"), *[F.first(c).alias(c) for c in ("depth", "total", "lists")])
+    return out.select("qid", F.lit(tau).alias("tau"), "exact", "depth", "sorted_acc", (F.col("ids") * (F.col("lists") - 1)).alias("random_acc"), "total")
+
+
+def _nra_state(rows: DataFrame, depths: DataFrame, tau: float, gates: DataFrame | None, few: bool) -> DataFrame:
+    """(qid, front, open, candidates, sorted_acc, sure): where each query stands when its lists are read to its depth.
+
+    depths, gates and totals have a row for each of at most NRA_QUERIES queries; few: the lists are so few, too.
+    """
     at = F.lit(tau_units(tau))
     cut = rows.join(F.broadcast(depths), "qid").where("pos <= depth")
     # a list that goes on below the depth may still add its part at the depth; one that has ended adds nothing
     fronts = cut.where("pos = depth and size_ > depth").select("qid", "token", F.col("part").alias("f"))
     total = fronts.groupBy("qid").agg(F.sum("f").alias("front"))
-    seen = cut.join(F.broadcast(fronts), ["qid", "token"], "left").groupBy("qid", "sid").agg(F.sum("part").alias("low"), F.sum(F.coalesce("f", F.lit(0))).alias("own"), F.max("tf").alias("top_tf"), F.first("len").alias("len"), F.count("*").alias("n"))
+    seen = cut.join(F.broadcast(fronts) if few else fronts, ["qid", "token"], "left").groupBy("qid", "sid").agg(F.sum("part").alias("low"), F.sum(F.coalesce("f", F.lit(0))).alias("own"), F.max("tf").alias("top_tf"), F.first("len").alias("len"), F.count("*").alias("n"))
     both = seen.join(F.broadcast(total), "qid", "left").withColumn("front", F.coalesce("front", F.lit(0)))
     both = both.withColumn("high", F.col("low") + F.col("front") - F.col("own"))
     open_ = (F.col("low") < at) & (F.col("high") >= at)
@@ -108,6 +113,7 @@ def nra(query_tokens: DataFrame, ranked: DataFrame, tau: float, prune: str | Non
     spark = query_tokens.sparkSession
     if query_tokens.select("qid").distinct().limit(NRA_QUERIES + 1).count() > NRA_QUERIES:
         raise ValueError(f"more than {NRA_QUERIES} queries in a batch")
+    few = query_tokens.limit(MAX_QUERY_TOKENS + 1).count() <= MAX_QUERY_TOKENS
     sizes = ranked.groupBy("token").agg(F.count("*").alias("size_"))
     rows = _read(query_tokens, ranked).join(sized(sizes), "token")
     rows = settled(rows.select("qid", "token", "rk", "sid", "pos", "tf", "len", "part", "size_"), "nra-lists")
@@ -122,7 +128,7 @@ def nra(query_tokens: DataFrame, ranked: DataFrame, tau: float, prune: str | Non
     peak = dict.fromkeys(ends, 0)
     while depth:
         table = spark.createDataFrame(list(depth.items()), "qid long, depth long")
-        for r in _nra_state(rows, table, tau, gates).collect():
+        for r in _nra_state(rows, table, tau, gates, few).collect():
             q, d = r["qid"], depth[r["qid"]]
             peak[q] = max(peak[q], r["candidates"])
             if (r["front"] < at and not r["open"]) or d >= ends[q][0]:
@@ -178,4 +184,4 @@ def all_pairs(query_tokens: DataFrame, postings: DataFrame, tau: float) -> DataF
     return asked.crossJoin(sets).withColumn("s", score).groupBy("qid").agg(F.count_if(F.col("s") >= tau_units(tau)).alias("exact"))
 
 
-__all__ = ["all_pairs", "frontier", "merge", "merge_many", "nra", "nra_small", "ta"]
+__all__ = ["all_pairs", "frontier", "merge", "merge_gated", "merge_many", "nra", "nra_small", "ta"]

@@ -11,7 +11,7 @@ The second gate needs no length: the ranks from i on can add at most the root of
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from setsel.functions.fixed import UNIT
@@ -36,6 +36,21 @@ def suffix_gates(query_tokens: DataFrame, stats: DataFrame, tau: float) -> DataF
     return named.withColumn("opens", most * F.lit(ROOM) >= F.lit(tau)).drop("top_w9")
 
 
+def is_gated(query_tokens: DataFrame) -> bool:
+    return {"opens", "gate"} <= set(query_tokens.columns)
+
+
+def gated(query_tokens: DataFrame, stats: DataFrame | None, tau: float) -> DataFrame:
+    """Both gates, unless the query tokens have them."""
+    return query_tokens if is_gated(query_tokens) else length_gates(suffix_gates(query_tokens, stats, tau), tau)
+
+
+def entry_opens() -> Column:
+    """Whether an entry lets its set be an answer, by the gates of the entry's own rank. The set's largest tf stands for
+    the largest that it matches, which isn't known before its entries meet."""
+    return F.col("opens") & (F.col("len") <= F.col("gate") * F.col("set_max_tf"))
+
+
 def kept_lists(query_tokens: DataFrame, stats: DataFrame, tau: float) -> DataFrame:
     """The query tokens whose lists are read under whole-list skipping: the list's top weight reaches the weight that a
     set at the gate's length has. A set found in a kept list loses what skipped lists would add, so answers can be lost."""

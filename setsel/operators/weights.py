@@ -14,6 +14,8 @@ from setsel.functions.fixed import UNIT, nearest
 from setsel.functions.hashing import band, h60
 
 SCHEMES = ("tfidf", "bm25", "jaccard")
+#: Epochs that as_of() broadcasts at most.
+MAX_EPOCHS = 100_000
 
 
 def idf9(n: Column, df: Column) -> Column:
@@ -101,6 +103,8 @@ def as_of(dictionaries: DataFrame, epochs: DataFrame, at: DataFrame) -> DataFram
     dictionaries: several epochs of dictionary(); epochs: (epoch, since); at: (qid, ts). Epochs are few, queries meet them
     by an aggregation, and only then the dictionaries, by epoch.
     """
+    if epochs.limit(MAX_EPOCHS + 1).count() > MAX_EPOCHS:
+        raise ValueError(f"more than {MAX_EPOCHS} epochs")
     last = at.join(F.broadcast(epochs), F.col("since") <= F.col("ts")).groupBy("qid").agg(F.max_by("epoch", F.struct("since", "epoch")).alias("epoch"))
     return last.join(dictionaries, "epoch").select("qid", "token", "df", "idf9", "max_tf", "n", "epoch")
 
