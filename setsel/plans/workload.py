@@ -5,9 +5,12 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from setsel.functions.hashing import h60
-from setsel.operators import exact
+from setsel.functions.hashing import cutoff, h60
+from setsel.operators import estimate, exact, samples
 from setsel.operators.index import Index
+from setsel.sources.scratch import settled
+
+from . import metrics
 
 TAUS = [0.4, 0.6, 0.8]
 BANDS = [(100, 200), (200, 300), (300, 400)]
@@ -36,3 +39,41 @@ def bands(index: Index, m: int, taus: list[float] = TAUS, edges: list[tuple[int,
     rows = exact.merge_many(q, index.postings, taus).withColumn("band", band_of(F.col("exact"), edges)).where("band is not null")
     place = F.row_number().over(Window.partitionBy("tau", "band").orderBy(h60(F.col("qid"), "cell"), "qid"))
     return rows.withColumn("_p", place).where(F.col("_p") <= per_cell).select("qid", "tau", "band", "exact")
+
+
+def protocol(
+    index: Index, m: int, taus: list[float] = TAUS, edges: list[tuple[int, int]] = BANDS, budgets: list[float] = BUDGETS, runs: list[int] = RUNS,
+    per_cell: int = 100, cells: DataFrame | None = None,
+) -> DataFrame:
+    """(qid, tau, band, x, run, exact, estimate, rel_error, signed_error) of the whole workload: queries of each cell of
+    threshold and answers, at each budget, in independent runs that differ by the hash's salt.
+
+    A run reads its sample once, at the largest budget: smaller budgets are parts of it, and all thresholds are counted
+    from the same matches. cells: as bands() gives them, for queries that are already drawn.
+    """
+    cells = settled(bands(index, m, taus, edges, per_cell) if cells is None else cells, "cells")
+    q = settled(index.queries(cells.select(F.col("qid").alias("sid"))), "cell-queries")
+    out = None
+    for run in runs:
+        sample = samples.coordinated(samples.resalted(index.postings, run) if run != index.salt else index.postings, max(budgets))
+        found = estimate.matches(q, sample)
+        kept = {x: F.col("h") <= F.lit(cutoff(x)) for x in budgets}
+        per = found.groupBy("qid").agg(
+            *[F.count_if(kept[x]).alias(f"r{i}") for i, x in enumerate(budgets)], *[F.coalesce(F.max(F.when(kept[x], F.col("h"))), F.lit(0)).alias(f"h{i}") for i, x in enumerate(budgets)],
+            *[F.count_if(kept[x] & estimate.reaches(t)).alias(f"a{i}{j}") for i, x in enumerate(budgets) for j, t in enumerate(taus)],
+        )
+        each = F.explode(F.array(*[F.struct(F.lit(i).alias("i"), F.lit(float(t)).alias("tau"), F.col(f"a{i}{j}").alias("a"), F.col(f"r{i}").alias("r"), F.col(f"h{i}").alias("h_max")) for i in range(len(budgets)) for j, t in enumerate(taus)]))
+        flat = settled(per.select("qid", each.alias("e")).select("qid", "e.*"), "cell-counts")
+        for i, x in enumerate(budgets):
+            wide = cells.join(flat.where(F.col("i") == i).drop("i"), ["qid", "tau"], "left").withColumns({c: F.coalesce(c, F.lit(0)) for c in ("a", "r", "h_max")})
+            est = estimate.scaled(wide, x)
+            signed = (F.col("estimate") - F.col("exact")) / F.col("exact")
+            one = est.select("qid", "tau", "band", F.lit(x).alias("x"), F.lit(run).alias("run"), "exact", "estimate", F.abs(signed).alias("rel_error"), signed.alias("signed_error"))
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
+def protocol_accuracy(rows: DataFrame) -> DataFrame:
+    """(tau, band, x, queries, n, rel_error, p05, p95, signed_error): averages over a cell's queries and runs."""
+    n = rows.groupBy("tau", "band", "x").agg(F.count_distinct("qid").alias("queries"))
+    return metrics.accuracy(rows, "tau", "band", "x").join(n, ["tau", "band", "x"])
