@@ -70,7 +70,19 @@ def _dictionary(name: str, collection: str) -> None:
         return ix.dictionary.join(weights.list_stats(ix.postings), "token").select("token", "df", "idf9", "max_tf", "list_size", "top_w9")
 
 
-for _n, _c in (("token_dictionary", C1), ("dictionary_words", C2), ("dictionary_part_grams", "part_grams"), ("dictionary_customer_grams", "customer_grams"), ("dictionary_page_grams", "page_url_grams"), ("dictionary_brands", "order_brands"), ("dictionary_order_parts", "order_parts"), ("dictionary_sentence_grams", "sentence_grams"), ("dictionary_document_words", "document_words"), ("dictionary_events", "user_events")):
+def _dictionary_by_df(name: str, collection: str) -> None:
+    """A digest of a dictionary with very many words: by document frequency, sums over all words."""
+    sums = {"tokens": "count(*)", "max_tf": "sum(max_tf)", "list_size": "sum(list_size)", "top_w9": "sum(top_w9)"}
+
+    @registered(name, with_(t.index(collection)) + "select df::bigint df, idf9, " + ", ".join(f"({e})::bigint {c}" for c, e in sums.items()) + " from dict join stats using (token) group by df, idf9")
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        ix = indexed(spark, d, collection)
+        return ix.dictionary.join(weights.list_stats(ix.postings), "token").groupBy("df", "idf9").agg(*[F.expr(e).cast("long").alias(c) for c, e in sums.items()])
+
+
+for _n, _c in (("dictionary_words", C2), ("dictionary_document_words", "document_words"), ("dictionary_turn_words", "turn_words")):
+    _dictionary_by_df(_n, _c)
+for _n, _c in (("token_dictionary", C1), ("dictionary_part_grams", "part_grams"), ("dictionary_customer_grams", "customer_grams"), ("dictionary_page_grams", "page_url_grams"), ("dictionary_brands", "order_brands"), ("dictionary_order_parts", "order_parts"), ("dictionary_sentence_grams", "sentence_grams"), ("dictionary_events", "user_events"), ("dictionary_turn_grams", "turn_grams")):
     _dictionary(_n, _c)
 
 
@@ -85,9 +97,11 @@ def postings_stats(spark: SparkSession, d: str) -> DataFrame:
     return p.agg(F.count("*").alias("n"), F.count_distinct("sid").alias("sets"), F.count_distinct("token").alias("tokens"), F.sum("w9").alias("w9"), F.sum(F.col("h") % 1000003).alias("h"), F.max("tf").alias("max_tf"))
 
 
-@registered("ranked_lists", with_(C1_INDEX) + "select token, sid, w9, pos from (select token, sid, w9, row_number() over (partition by token order by w9 desc, sid) pos from postings) where pos <= 50")
+@registered("ranked_lists", with_(C1_INDEX) + "select token, count(*) n, max(w9) first_w9, min(w9) last_w9, (sum(pos * (sid % 1000003)))::bigint places, (sum(pos * (w9 % 1009)))::bigint weights from (select token, sid, w9, row_number() over (partition by token order by w9 desc, sid) pos from postings) group by token")
 def ranked_lists(spark: SparkSession, d: str) -> DataFrame:
-    return index.ranked(indexed(spark, d).postings).where("pos <= 50").select("token", "sid", "w9", "pos")
+    """A digest of every list over all its positions: which id and which weight stands where."""
+    places = F.sum(F.col("pos") * (F.col("sid") % 1000003)).alias("places")
+    return index.ranked(indexed(spark, d).postings).groupBy("token").agg(F.count("*").alias("n"), F.max("w9").alias("first_w9"), F.min("w9").alias("last_w9"), places, F.sum(F.col("pos") * (F.col("w9") % 1009)).alias("weights"))
 
 
 @registered("topk_similar", with_(C1_INDEX, C1_Q, t.matches()) + "select qid, place, sid, score18 from (select qid, sid, score18, row_number() over (partition by qid order by score18 desc, sid)::int place from m) where place <= 10")
@@ -122,7 +136,7 @@ def exact_counts(spark: SparkSession, d: str) -> DataFrame:
 
 EXACT = f"exact as (select qid, count(*) filter (where {t.reaches(TAU)}) exact, count(*) d from m group by qid)"
 
-_TA = with_(C1_INDEX, t.queries(10), "ranked as (select *, row_number() over (partition by token order by w9 desc, sid) pos from postings)", """rows as materialized (select qid, token, sid, pos, qw9 * w9 part from q join ranked using (token)),
+_TA = with_(C1_INDEX, t.queries(M), "ranked as (select *, row_number() over (partition by token order by w9 desc, sid) pos from postings)", """rows as materialized (select qid, token, sid, pos, qw9 * w9 part from q join ranked using (token)),
     sizes as (select qid, token, max(pos) size from rows group by 1, 2), last as (select qid, max(size) last, sum(size)::bigint total, count(*) lists from sizes group by qid),
     depths as (select qid, unnest(range(1, last + 1)) p from last),
     front as (select qid, p, coalesce(sum(part), 0) front from depths left join rows on rows.qid = depths.qid and rows.pos = depths.p group by depths.qid, p)""".replace("select qid, p, coalesce", "select depths.qid qid, p, coalesce"), f"""stop as (select qid, min(p) stop from front where front < {tau_units(TAU)} group by qid),
@@ -134,20 +148,27 @@ _TA = with_(C1_INDEX, t.queries(10), "ranked as (select *, row_number() over (pa
 @registered("exact_ta_cost", _TA)
 def exact_ta_cost(spark: SparkSession, d: str) -> DataFrame:
     ix = indexed(spark, d)
-    out = exact.ta(asked(ix, 10), index.ranked(ix.postings), TAU)
+    out = exact.ta(asked(ix), index.ranked(ix.postings), TAU)
     return out.select("qid", "depth", "exact", "sorted_acc", "random_acc", "total")
 
 
-@registered("exact_nra_counts", with_(C1_INDEX, t.queries(10), t.matches()) + f"select qid, count(*) filter (where {t.reaches(TAU)}) exact from m group by qid")
+@registered("exact_nra_counts", with_(C1_INDEX, t.queries(M), t.matches()) + f"select qid, count(*) filter (where {t.reaches(TAU)}) exact from m group by qid")
 def exact_nra_counts(spark: SparkSession, d: str) -> DataFrame:
     ix = indexed(spark, d)
-    return exact.nra(asked(ix, 10), index.ranked(ix.postings), TAU).select("qid", "exact")
+    return exact.nra(asked(ix), index.ranked(ix.postings), TAU).select("qid", "exact")
 
 
-@registered("exact_nra_cost")
+@registered("exact_nra_cost", with_(C1_INDEX, t.queries(20), "ranked as (select *, row_number() over (partition by token order by w9 desc, sid) pos from postings)", f"""rows as materialized (select qid, token, sid, pos, qw9 * w9 part, max(pos) over (partition by qid, token) size_ from q join ranked using (token)),
+    last as (select qid, max(pos) last, count(*) total from rows group by qid), depths as (select qid, last, total, unnest(range(1, last + 1)) p from last),
+    fronts as materialized (select d.qid, p, token, part f from depths d join rows r on r.qid = d.qid and pos = p and size_ > p), front as (select qid, p, sum(f) front from fronts group by 1, 2),
+    late as (select d.qid, d.p from depths d left join front using (qid, p) where coalesce(front, 0) < {tau_units(TAU)} or d.p = d.last),
+    seen as (select r.qid, d.p, sid, sum(part) low, sum(coalesce(f, 0)) own, count(*) n from rows r join late d on r.qid = d.qid and pos <= d.p left join fronts f on f.qid = r.qid and f.p = d.p and f.token = r.token group by 1, 2, 3),
+    state as (select qid, p, coalesce(any_value(front), 0) front, count(*) filter (where low < {tau_units(TAU)} and low + coalesce(front, 0) - own >= {tau_units(TAU)}) open_, count(*) filter (where low >= {tau_units(TAU)}) sure, sum(n) read_ from seen left join front using (qid, p) group by qid, p),
+    enough as (select qid, min(p) p from state join last using (qid) where (front < {tau_units(TAU)} and open_ = 0) or p = last group by qid)""") + "select qid, sure exact, p::bigint depth, read_::bigint sorted_acc, total from enough join state using (qid, p) join last using (qid)")
 def exact_nra_cost(spark: SparkSession, d: str) -> DataFrame:
+    """The least depth at which nothing is undecided, and what is read down to it; the twin looks at every depth."""
     ix = indexed(spark, d)
-    return exact.nra_small(asked(ix, 10), index.ranked(ix.postings), TAU)
+    return exact.nra(asked(ix, 20), index.ranked(ix.postings), TAU, prune=None).select("qid", "exact", "depth", "sorted_acc", "total")
 
 
 # --- the estimator and its variants ------------------------------------------------------------------------------
@@ -185,6 +206,37 @@ for _name, _scale in (("coordinated_estimate", "observed_max"), ("estimate_cutof
         return _estimated(estimate.coordinated(q, samples.coordinated(ix.postings, RATE), TAU, RATE, scale, exact=distinct.exact_union(q, ix.postings) if scale == "exact" else None))
 
 
+@registered("memory_resident_estimate", _queries["coordinated_estimate"][1])
+def memory_resident_estimate(spark: SparkSession, d: str) -> DataFrame:
+    """The estimate from a sample that is held in memory; it falls back to disk where memory is short."""
+    ix = indexed(spark, d)
+    return _estimated(estimate.coordinated(asked(ix), samples.coordinated(ix.postings, RATE).persist(), TAU, RATE))
+
+
+@registered("stored_index_estimate", _queries["coordinated_estimate"][1])
+def stored_index_estimate(spark: SparkSession, d: str) -> DataFrame:
+    """The estimate from a sample that is stored by hash band at ten per cent and read at five."""
+    ix = indexed(spark, d)
+    path = f"{shared_dir(spark)}/bands_{uuid.uuid4().hex}"
+    tables.save_by_band(samples.coordinated(ix.postings, 0.1), path)
+    return _estimated(estimate.coordinated(asked(ix), samples.coordinated(tables.load(spark, path), RATE), TAU, RATE))
+
+
+_CUTS = [("pct", 5.0), ("bytes", 40_000.0), ("rows", 5_000.0)]
+
+
+@registered("budget_cutoffs", with_(C1_INDEX, "n as (select count(*) n from postings)", "c as (" + " union all ".join(f"select '{u}' unit, {b}::double budget, least(1, {b}::double / " + ("100" if u == "pct" else "n / 8" if u == "bytes" else "n") + ") rate from n" for u, b in _CUTS) + ")") + f"select unit, budget, round(any_value(rate), 6) rate, count(*) kept from c join postings on h <= floor(rate * {DOMAIN})::bigint group by unit, budget")
+def budget_cutoffs(spark: SparkSession, d: str) -> DataFrame:
+    """The rate of a budget in per cent, bytes or entries, and the entries that it keeps."""
+    p = indexed(spark, d).postings
+    out = None
+    for unit, budget in _CUTS:
+        rate = samples.cutoff_for_budget(p, budget, unit)
+        one = samples.coordinated(p, rate).agg(F.lit(unit).alias("unit"), F.lit(budget).alias("budget"), F.lit(round(rate, 6)).alias("rate"), F.count("*").alias("kept"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @registered("kmv_union_distinct", with_(C1_INDEX, C1_Q, SAMPLE, t.matches("m", "sample"), "f as (select qid, count(distinct sid) d from q join postings using (token) group by qid)") + f"select qid, d, r, h_max, round(d_hat, 4) d_hat, round(abs(d_hat - d) / d, 4) error from (select qid, r, h_max, case when r <= 1 or h_max = 0 then r::double else (r - 1) * {float(DOMAIN)!r}::double / h_max end d_hat from (select qid, count(distinct h) r, max(h) h_max from m group by qid)) join f using (qid)")
 def kmv_union_distinct(spark: SparkSession, d: str) -> DataFrame:
     ix = indexed(spark, d)
@@ -210,6 +262,14 @@ for _name, _scope, _meets in (("post_stratified_estimate", "union", "list_has_an
         return out.select("qid", F.col("a").cast("long").alias("a"), F.col("nodes").cast("long").alias("nodes"), r4("estimate").alias("estimate"))
 
 
+@registered("selectivity_defaults", _queries["post_stratified_estimate"][1].replace("a, coalesce(nodes, 0) nodes,", "a,"))
+def selectivity_defaults(spark: SparkSession, d: str) -> DataFrame:
+    """The method as it is by default, post-stratified and gated; gates lose no answer, so the twin has none."""
+    ix = indexed(spark, d)
+    out = estimate.selectivity(asked(ix), samples.coordinated(ix.postings, RATE), TAU, RATE, weights.list_stats(ix.postings))
+    return out.select("qid", F.col("a").cast("long").alias("a"), r4("estimate").alias("estimate"))
+
+
 @registered("lattice_node_profile", with_(*_LATTICE) + "select nodes, count(*) queries from (select qid, count(*) filter (where a > 0) nodes from cells group by qid) group by nodes")
 def lattice_node_profile(spark: SparkSession, d: str) -> DataFrame:
     ix = indexed(spark, d)
@@ -233,6 +293,13 @@ for _name, _part in (("two_rate_estimate", "score"), ("two_rate_membership", "me
         return out.select("qid", "a_heavy", "a_rest", r4("estimate").alias("estimate"))
 
 
+@registered("exact_gated_counts", with_(t.index(C2), t.queries(M2), t.matches()) + f"select qid, count(*) filter (where {t.reaches(TAU)}) exact from m group by qid")
+def exact_gated_counts(spark: SparkSession, d: str) -> DataFrame:
+    """Exact counts with the light lists only probed; the twin reads all lists."""
+    ix = indexed(spark, d, C2)
+    return exact.merge_gated(asked(ix, M2), ix.postings, TAU, weights.list_stats(ix.postings)).select("qid", "exact")
+
+
 _GATES = f"""gates as materialized (select qid, token, rk, sum(qtf * (idf9 / 1e9) * (idf9 / 1e9)) over (partition by qid order by rk rows between current row and unbounded following) * {pruning.ROOM} / ({TAU}::double * qlen) gate,
       least(sqrt(sum((qw9 / 1e9) * (qw9 / 1e9)) over w), sum((qw9 / 1e9) * (coalesce(top_w9, 0) / 1e9)) over w) * {pruning.ROOM} >= {TAU}::double opens
       from q left join stats using (token) window w as (partition by qid order by rk rows between current row and unbounded following))"""
@@ -245,7 +312,7 @@ def length_gate_estimate(spark: SparkSession, d: str) -> DataFrame:
     return _estimated(estimate.coordinated(asked(ix), samples.coordinated(ix.postings, RATE), TAU, RATE, prune="candidates", stats=weights.list_stats(ix.postings)))
 
 
-@registered("suffix_gate_estimate", with_(t.index(C2), t.queries(M2), f"sample as materialized (select * from postings where {t.kept(0.1)})", _GATES, "opened as (select distinct qid, sid from gates join sample using (token) where opens)", "m0 as (select q.qid, s.* from q join sample s using (token))", "m as materialized (select qid, sid, sum(qw9 * w9)::bigint score18, any_value(h) h from q join sample using (token) where (qid, sid) in (select (qid, sid) from opened) group by qid, sid)", t.per_query("e", "m", TAU)) + f"select qid, coalesce(a, 0) a, coalesce(r, 0) r, coalesce(h_max, 0) h_max, round({t.scaled(0.1)}, 4) estimate from ids left join e using (qid)")
+@registered("suffix_gate_estimate", with_(t.index(C2), t.queries(M2), f"sample as materialized (select * from postings where {t.kept(0.1)})", _GATES, "opened as (select distinct qid, sid from gates join sample using (token) where opens and len <= gate * set_max_tf)", "m as materialized (select qid, sid, sum(qw9 * w9)::bigint score18, any_value(h) h from q join sample using (token) where (qid, sid) in (select (qid, sid) from opened) group by qid, sid)", t.per_query("e", "m", TAU)) + f"select qid, coalesce(a, 0) a, coalesce(r, 0) r, coalesce(h_max, 0) h_max, round({t.scaled(0.1)}, 4) estimate from ids left join e using (qid)")
 def suffix_gate_estimate(spark: SparkSession, d: str) -> DataFrame:
     ix = indexed(spark, d, C2)
     return _estimated(estimate.coordinated(asked(ix, M2), samples.coordinated(ix.postings, 0.1), TAU, 0.1, prune="suffix", stats=weights.list_stats(ix.postings)))
@@ -353,6 +420,25 @@ def reservoir_estimate(spark: SparkSession, d: str) -> DataFrame:
     return baselines.multiset_estimate(q, baselines.reservoir(q, ix.postings, RATE), ix.postings, TAU)
 
 
+_NODES = f"""nodes as (select qid, ranks node, count(*) filter (where {t.reaches(TAU)}) a from drawn_ join full_ using (qid, sid) group by 1, 2),
+    seen_ as (select qid, ranks, count(*) s from drawn_ join full_ using (qid, sid) group by 1, 2), sizes_ as (select qid, ranks, count(*) d from full_ group by 1, 2),
+    e as (select n.qid qid, n.node, any_value(n.a) a, sum(z.d) d, sum(coalesce(c.s, 0)) s from nodes n join sizes_ z on n.qid = z.qid and list_has_any(n.node, z.ranks) left join seen_ c on c.qid = z.qid and c.ranks = z.ranks where n.a > 0 group by 1, 2)"""
+_STRATIFIED = {
+    "uniform": (f"drawn_ as (select qid, sid from full_ where sid in (select sid from lens order by {t.h60('sid', 'u')}, sid limit {ROWS}))", lambda q, ix: estimate.matches(q, baselines.uniform(ix.postings, ROWS)).select("qid", "sid")),
+    "per_list_union": ("drawn_ as (select distinct qid, sid from drawn)", lambda q, ix: baselines.per_list(ix.postings, RATE).join(estimate.sized(q.select("qid", "token")), "token").select("qid", "sid").distinct()),
+    "multiset": (f"rows_ as (select qid, token, sid, ('0x' || substr(sha1('r|' || sid::varchar || '|' || token), 1, 15))::bigint r from q join postings using (token)), drawn_ as (select qid, sid from (select qid, sid, row_number() over (partition by qid order by r, sid, token) p, ceil(count(*) over (partition by qid) * {RATE}::double) k from rows_) where p <= k)", lambda q, ix: baselines.multiset_sample(q, ix.postings, RATE)),
+}
+
+for _name, (_sql, _draw) in _STRATIFIED.items():
+
+    @registered(f"{_name}_post_stratified", with_(*_LISTS[:4], _sql, _NODES) + "select qid, round(coalesce(estimate, 0), 4) estimate from ids left join (select qid, sum(a * d / s::double) estimate from e group by qid) using (qid)")
+    def _post_stratified(spark: SparkSession, d: str, draw: Callable = _draw) -> DataFrame:
+        """A baseline's sample, scaled lattice node by lattice node."""
+        ix = indexed(spark, d)
+        q = asked(ix)
+        return baselines.post_stratified(q, draw(q, ix), ix.postings, TAU).select("qid", r4("estimate").alias("estimate"))
+
+
 @registered("ideal_union_estimate", with_(C1_INDEX, C1_Q, t.matches("full_"), f"e as (select qid, count(*) filter (where {t.reaches(TAU)}) a, count(*) r from full_ where {t.h60('sid', 'i')} <= {int(RATE * DOMAIN)} group by qid)", "d_ as (select qid, count(*) d from full_ group by qid)") + "select qid, round(coalesce(a * d / r::double, 0), 4) estimate from ids left join e using (qid) left join d_ using (qid)")
 def ideal_union_estimate(spark: SparkSession, d: str) -> DataFrame:
     ix = indexed(spark, d)
@@ -420,6 +506,22 @@ def relative_error_by_budget(spark: SparkSession, d: str) -> DataFrame:
     return _accuracy([_errors(ix, q, TAU, x) for x in workload.BUDGETS])
 
 
+_SIZE_ERRORS = " union all ".join(f"select {x}::double x, count(*) n, round(avg(abs(case when r <= 1 or h_max = 0 then r::double else (r - 1) * {float(DOMAIN)!r}::double / h_max end - d) / d), 4) size_error, round(avg(abs(signed)), 4) estimate_error from e{i} join x{i} using (qid) join (select qid, count(*) d from m group by qid) using (qid)" for i, x in enumerate(workload.BUDGETS))
+
+
+@registered("distinct_error_by_budget", with_(C1_INDEX, C1_Q, t.matches(), *[_sql_errors(TAU, x, str(i)) for i, x in enumerate(workload.BUDGETS)]) + _SIZE_ERRORS)
+def distinct_error_by_budget(spark: SparkSession, d: str) -> DataFrame:
+    """The union's size is told far better than the share of answers in it: both mean errors, by budget."""
+    ix = indexed(spark, d)
+    q, out = asked(ix), None
+    size = distinct.exact_union(q, ix.postings)
+    for x in workload.BUDGETS:
+        own = metrics.distinct_error(distinct.sampled_union(q, samples.coordinated(ix.postings, x)), size).select("qid", "error")
+        one = _errors(ix, q, TAU, x).join(own, "qid").agg(F.lit(x).alias("x"), F.count("*").alias("n"), r4(F.avg("error")).alias("size_error"), r4(F.avg("rel_error")).alias("estimate_error"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @registered("relative_error_by_threshold", with_(C1_INDEX, C1_Q, t.matches(), *[_sql_errors(x, RATE, str(i)) for i, x in enumerate(workload.TAUS)]) + " union all ".join(_sql_accuracy(str(i)) for i in range(3)))
 def relative_error_by_threshold(spark: SparkSession, d: str) -> DataFrame:
     ix = indexed(spark, d)
@@ -470,10 +572,41 @@ def error_cube(spark: SparkSession, d: str) -> DataFrame:
     return metrics.cubed(rows, "tau", "x").select("tau", "x", "n", r4("rel_error").alias("rel_error"), r4("signed_error").alias("signed_error"))
 
 
+def _sql_protocol(collection: str, m: int) -> str:
+    runs = [f"h{k} as (select qid, score18, {t.h60('sid', k)} h from m where qid in (select qid from cells))" for k in workload.RUNS]
+    per = [
+        f"select qid, {tau}::double tau, {x}::double x, {k} run, count(*) filter (where {t.reaches(tau)} and {t.kept(x)}) a, count(*) filter (where {t.kept(x)}) r, coalesce(max(h) filter (where {t.kept(x)}), 0) h_max from h{k} group by qid"
+        for k in workload.RUNS for tau in workload.TAUS for x in workload.BUDGETS
+    ]
+    scaled = " ".join(f"when x = {x} then {t.scaled(x)}" for x in workload.BUDGETS)
+    counts = " union all ".join(f"select qid, {x}::double tau, count(*) filter (where {t.reaches(x)}) exact from m group by qid" for x in workload.TAUS)
+    return (
+        with_(
+            t.index(collection), t.queries(m), t.matches(), f"banded as (select *, case when exact >= 100 and exact < 200 then 0 when exact >= 200 and exact < 300 then 1 when exact >= 300 and exact < 400 then 2 end band from ({counts}))",
+            f"cells as materialized (select qid, tau, band, exact from (select *, row_number() over (partition by tau, band order by {t.h60('qid', 'cell')}, qid) p from banded where band is not null) where p <= 100)",
+            *runs, "per as (" + " union all ".join(per) + ")", f"est as (select *, ((case {scaled} end) - exact) / exact signed from cells join per using (qid, tau))",
+        )
+        + "select tau, band, x, count(distinct qid) queries, count(*) n, round(avg(abs(signed)), 4) rel_error, round(quantile_cont(abs(signed), 0.05), 4) p05, round(quantile_cont(abs(signed), 0.95), 4) p95, round(avg(signed), 4) signed_error from est group by tau, band, x"
+    )
+
+
+#: Queries that the workload's cells are filled from.
+DRAWS = {C1: 1000, C2: 300}
+
+for _name, _c in (("protocol_errors", C1), ("protocol_errors_sentences", C2)):
+
+    @registered(_name, _sql_protocol(_c, DRAWS[_c]))
+    def _protocol(spark: SparkSession, d: str, collection: str = _c) -> DataFrame:
+        """The error in each cell of threshold and answers, at each budget, over four runs."""
+        out = workload.protocol_accuracy(workload.protocol(indexed(spark, d, collection), DRAWS[collection]))
+        return out.select("tau", "band", "x", "queries", "n", *[r4(c).alias(c) for c in ("rel_error", "p05", "p95", "signed_error")])
+
+
 #: Methods that method_comparison sets side by side, all at the same rate on the same queries.
 COMPARED = (
     "coordinated_estimate", "estimate_cutoff_scale", "estimate_exact_distinct", "post_stratified_estimate", "length_gate_estimate", "uniform_estimate", "per_list_median",
     "per_list_max", "per_list_mean", "per_list_union_dedup", "per_list_union_raw", "multiset_sample_estimate", "ideal_union_estimate",
+    "uniform_post_stratified", "per_list_union_post_stratified", "multiset_post_stratified",
 )
 _COMPARED_SQL = " union all ".join(f"select '{n}' as method, qid, estimate from ({_queries[n][1]})" for n in COMPARED)
 
@@ -559,7 +692,7 @@ def plan_choices(spark: SparkSession, d: str) -> DataFrame:
 @registered("share_of_lists_read", f"select qid, round(sorted_acc / total::double, 4) share from ({_TA})")
 def share_of_lists_read(spark: SparkSession, d: str) -> DataFrame:
     ix = indexed(spark, d)
-    return metrics.share_read(exact.ta(asked(ix, 10), index.ranked(ix.postings), TAU)).select("qid", r4("share").alias("share"))
+    return metrics.share_read(exact.ta(asked(ix), index.ranked(ix.postings), TAU)).select("qid", r4("share").alias("share"))
 
 
 @registered("list_pair_overlap", with_(C1_INDEX, f"tops as (select token from stats order by list_size desc, token limit 2), p as (select sid, count(distinct token) n, any_value(h) h, bool_or(token = (select token from stats order by list_size desc, token limit 1)) f from postings where {t.kept(0.1)} and token in (select token from tops) group by sid)", "g as (select count(*) filter (where n = 2) both_, count(*) either_, count(*) filter (where f and n = 1) only_, max(h) h_max from p)") + f"select both_ n_both, either_ n_either, round(both_ / either_::double, 6) jaccard, round(both_ / either_::double * (either_ - 1) * {float(DOMAIN)!r}::double / h_max, 3) n_intersection, round(only_ / either_::double * (either_ - 1) * {float(DOMAIN)!r}::double / h_max, 3) n_difference from g where either_ > 1")

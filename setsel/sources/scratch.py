@@ -12,11 +12,13 @@ _fallback: str | None = None
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, or a temporary folder where that is unset (local runs)."""
+    """spark.checkpoint.dir, or a temporary folder where that is unset in a local run."""
     global _fallback
     found = spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
     if _fallback is None:
         keep = tempfile.TemporaryDirectory(prefix="setsel-")
         atexit.register(keep.cleanup)

@@ -43,7 +43,7 @@ def order_part_names(spark: SparkSession, d: str) -> DataFrame:
 def sentences(spark: SparkSession, d: str) -> DataFrame:
     """(sid, piece): a document's pieces between full stops and line ends, of three characters at least."""
     docs = read(spark, d, "documents").select("doc_id", F.posexplode(F.split("text", r"[.\n]+")).alias("k", "piece"))
-    return docs.select((F.col("doc_id") * 100000 + F.col("k") + 1).alias("sid"), "piece").where(F.length(F.trim("piece")) >= 3)
+    return docs.select(_within(F.col("doc_id"), F.col("k") + 1, PIECES).alias("sid"), "piece").where(F.length(F.trim("piece")) >= 3)
 
 
 def sentence_words(spark: SparkSession, d: str) -> DataFrame:
@@ -72,9 +72,28 @@ def document_words(spark: SparkSession, d: str) -> DataFrame:
     return tokens.words(read(spark, d, "documents"), "doc_id", "text")
 
 
+#: Pieces of one document, turns of one conversation that ids have room for; more are refused.
+PIECES, TURNS = 100_000, 1000
+
+
+def _within(id_: F.Column, k: F.Column, room: int) -> F.Column:
+    """id * room + k, or an error where k doesn't fit and ids would meet."""
+    return F.when(k < room, id_ * room + k).otherwise(F.raise_error(F.lit(f"a part's number doesn't fit below {room}")).cast("long"))
+
+
+def turns(spark: SparkSession, d: str) -> DataFrame:
+    """The conversations with `sid`: conversation and turn."""
+    return read(spark, d, "conversations").withColumn("sid", _within(F.col("conv_id"), F.col("turn"), TURNS))
+
+
 def turn_words(spark: SparkSession, d: str) -> DataFrame:
     """C6b."""
-    return tokens.words(read(spark, d, "conversations").withColumn("sid", F.col("conv_id") * 1000 + F.col("turn")), "sid", "text")
+    return tokens.words(turns(spark, d), "sid", "text")
+
+
+def turn_grams(spark: SparkSession, d: str) -> DataFrame:
+    """3-grams of the turns."""
+    return tokens.qgrams(turns(spark, d), "sid", "text")
 
 
 def order_brands(spark: SparkSession, d: str) -> DataFrame:
@@ -101,7 +120,7 @@ def user_events(spark: SparkSession, d: str) -> DataFrame:
 
 COLLECTIONS = {
     "order_part_names": order_part_names, "sentence_words": sentence_words, "sentence_grams": sentence_grams, "customer_grams": customer_grams,
-    "part_grams": part_grams, "document_words": document_words, "turn_words": turn_words, "order_brands": order_brands, "order_parts": order_parts,
+    "part_grams": part_grams, "document_words": document_words, "turn_words": turn_words, "turn_grams": turn_grams, "order_brands": order_brands, "order_parts": order_parts,
     "page_url_grams": page_url_grams, "user_events": user_events,
 }
 

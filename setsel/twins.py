@@ -19,6 +19,9 @@ TOKENS = {
     ), unnest(range(1, greatest(length(piece) - 2, 1) + 1)) g(i) where length(trim(piece, ' ')) >= 3 group by 1, 2""",
     "document_words": r"""select sid, token, count(*)::int tf from (
       select doc_id sid, unnest(regexp_split_to_array(lower(text), '[^\p{L}\p{N}]+')) token from documents) where token <> '' group by 1, 2""",
+    "turn_grams": "select sid, substr(piece, i::int, 3) token, count(*)::int tf from (select conv_id * 1000 + turn sid, text piece from conversations where text <> ''), unnest(range(1, greatest(length(piece) - 2, 1) + 1)) t(i) group by 1, 2",
+    "turn_words": r"""select sid, token, count(*)::int tf from (
+      select conv_id * 1000 + turn sid, unnest(regexp_split_to_array(lower(text), '[^\p{L}\p{N}]+')) token from conversations) where token <> '' group by 1, 2""",
     "sentence_words": r"""select sid, token, count(*)::int tf from (
       select sid, unnest(regexp_split_to_array(lower(piece), '[^\p{L}\p{N}]+')) token from (
         select doc_id * 100000 + i sid, pieces[i] piece from (select doc_id, regexp_split_to_array(text, '[.\n]+') pieces from documents), unnest(range(1, len(pieces) + 1)) t(i)
