@@ -11,6 +11,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQuery, StreamingQueryListener
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from setsel.functions.hashing import band, cutoff, h60
@@ -61,16 +62,43 @@ def overwrite_bands(sample: DataFrame, path: str) -> None:
 # --- streams -----------------------------------------------------------------------------------------------------
 
 
-def events_stream(spark: SparkSession, path: str, schema: str, late: str = "10 minutes") -> DataFrame:
-    """A file stream of events with an event-time watermark; re-delivered events are dropped within it.
+def events_stream(spark: SparkSession, path: str, schema: str, late: str = "10 minutes", files: int | None = None) -> DataFrame:
+    """A file stream of events with an event-time watermark; re-delivered events are dropped within it. files: of a batch.
 
     ts is read as timestamp_ntz, which a watermark can't be put on, and cast under the session's zone.
     """
-    raw = spark.readStream.schema(schema).parquet(path)
+    reader = spark.readStream.schema(schema)
+    raw = (reader.option("maxFilesPerTrigger", files) if files else reader).parquet(path)
     timed = raw.withColumn("ts", F.col("ts").cast("timestamp"))
     return timed.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def late_rows(run: StreamingQuery) -> int:
+    """Rows that a query's stateful operators have dropped as later than the watermark, by its recent progress."""
+    return sum(int(op["numRowsDroppedByWatermark"]) for p in run.recentProgress for op in p["stateOperators"])
+
+
+class LateRows(StreamingQueryListener):
+    """Counts late rows of all queries of a session by run, for queries that outlive their recent progress:
+    spark.streams.addListener(LateRows())."""
+
+    def __init__(self) -> None:
+        self.dropped: dict[str, int] = {}
+
+    def onQueryStarted(self, event) -> None:
+        self.dropped[str(event.runId)] = 0
+
+    def onQueryProgress(self, event) -> None:
+        own = str(event.progress.runId)
+        self.dropped[own] = self.dropped.get(own, 0) + sum(op.numRowsDroppedByWatermark for op in event.progress.stateOperators)
+
+    def onQueryIdle(self, event) -> None:
+        pass
+
+    def onQueryTerminated(self, event) -> None:
+        pass
+
+
 def event_tokens(events: DataFrame) -> DataFrame:
     """(sid, token, ts): a user's set of event types with their property."""
     return events.select(F.col("user_id").alias("sid"), F.concat_ws(":", "event_type", F.get_json_object("props", "$.k")).alias("token"), "ts")
