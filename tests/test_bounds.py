@@ -44,3 +44,12 @@ def test_plan_choice():
     assert planner.choose(10, 100_000).access == "index" and planner.choose(10, 100_000).join == "broadcast"
     far = planner.choose(5e7, 10**8)
     assert far.access == "scan" and far.join == "merge"
+
+
+@given(st.dictionaries(st.integers(0, 20), st.tuples(st.floats(0, 1), st.floats(0, 1), st.floats(0, 1)), min_size=1, max_size=12))
+def test_the_score_is_monotone(tokens):
+    """A set whose weights are nowhere smaller scores no less, and more common tokens score no less."""
+    score = lambda pick: sum(q * w for q, w in pick)
+    assert score((q, max(a, b)) for q, a, b in tokens.values()) >= max(score((q, a) for q, a, _ in tokens.values()), score((q, b) for q, _, b in tokens.values()))
+    some = list(tokens.values())[::2]
+    assert score((q, a) for q, a, _ in tokens.values()) >= score((q, a) for q, a, _ in some)

@@ -79,3 +79,23 @@ def test_redelivered_batches_are_idempotent(spark, tmp_path):
     write(rows, 0)
     write(rows.where("sid = 1").withColumn("op", F.lit("D")), 1)
     assert [r["sid"] for r in maintain.read_upserts(spark, str(tmp_path)).collect()] == [2]
+
+
+def test_late_rows_are_dropped_and_counted(spark, tmp_path):
+    def put(k, rows):
+        at = lambda m: datetime.datetime(2024, 1, 1, 10) + datetime.timedelta(minutes=m)
+        df = spark.createDataFrame([(i, at(m), 1, "x", 0.0, "{}") for i, m in rows], tables.SCHEMAS["events"])
+        df.coalesce(1).write.parquet(str(tmp_path / "in" / f"{k}"))
+
+    put(0, [(1, 0), (2, 300)])
+    put(1, [(3, 301)])
+    put(2, [(4, 1), (5, 2), (6, 302)])  # two of them far behind; a batch's watermark holds from the next batch on
+    heard = maintain.LateRows()
+    spark.streams.addListener(heard)
+    events = maintain.events_stream(spark, str(tmp_path / "in" / "*"), tables.SCHEMAS["events"], files=1)
+    win = maintain.windowed(maintain.event_tokens(events), 1.0, "1 hour")
+    run = win.writeStream.format("memory").queryName("late").outputMode("append").trigger(availableNow=True).start()
+    run.awaitTermination()
+    spark.streams.removeListener(heard)
+    assert maintain.late_rows(run) == 2
+    assert spark.table("late").agg(F.sum("entries")).first()[0] == 1  # the first hour has passed; the last is still open

@@ -243,12 +243,12 @@ def test_dictionaries_by_epoch(spark):
 def test_reports_have_a_row_for_each_parameter(spark, tiny):
     from setsel.plans import reports
 
-    b = reports.Bench(spark, tiny, "part_grams", m=40, least=5)
-    assert {r["tau"] for r in reports.thresholds(b).collect()} <= set(workload.TAUS)
+    b = reports.Bench(spark, tiny, "part_grams", m=40, bands=[(2, 10**9)], per_cell=8)
     assert {r["scale"] for r in reports.kmv(b).collect()} == {"observed_max", "cutoff", "exact", "ratio"}
     assert {r["method"] for r in reports.two_rates(b, cut=3.0).collect()} == {"one rate", "score", "membership"}
-    assert reports.space(b).count() == 4 and reports.bound(b).first()["enough"] == 5_014_979
-    assert {r["method"] for r in reports.lists_read(b).collect()} == {"ta", "nra"}
+    assert reports.space(b).count() == 16 and reports.bound(b).first()["enough"] == 5_014_979
+    assert len({r["method"] for r in reports.lists_read(b).collect()}) == 3
+    assert {r["x"] for r in reports.lattice(b).collect()} == set(workload.BUDGETS)
     rows = [r["share"] for r in reports.idf_profile(b).orderBy("idf").collect()]
     assert rows == sorted(rows) and math.isclose(rows[-1], 1.0)
 
@@ -279,3 +279,64 @@ def test_intervals_and_choices_equal_the_plain_functions(spark):
     for r in planner.choices(est, 500).collect():
         one = planner.choose(r["estimate"], 500)
         assert (r["access"], r["join"]) == (one.access, one.join)
+
+
+def test_gated_forms_keep_every_answer(words):
+    q = words.queries(workload.drawn(words, 25))
+    stats, full = weights.list_stats(words.postings), samples.coordinated(words.postings, 1.0)
+    for tau in (0.4, 0.8):
+        truth = collected(exact.merge(q, words.postings, tau), "qid", "exact")
+        assert collected(exact.merge_gated(q, words.postings, tau, stats), "qid", "exact") == truth
+        gates = pruning.gated(q, stats, tau)
+        for prune in ("candidates", "suffix"):
+            assert collected(estimate.coordinated(gates, full, tau, 1.0, prune=prune), "qid", "a") == truth
+            assert collected(estimate.post_stratified(q, full, tau, 1.0, prune=prune, stats=stats), "qid", "a") == truth
+        assert collected(estimate.selectivity(q, full, tau, 1.0, stats), "qid", "a") == truth
+    opened = estimate.coordinated(gates, full, 0.8, 1.0, prune="suffix").agg(F.sum("r")).first()[0]
+    assert opened < 0.5 * estimate.coordinated(q, full, 0.8, 1.0).agg(F.sum("r")).first()[0]
+
+
+def test_the_protocol_equals_single_estimates(spark, orders):
+    cells = workload.bands(orders, 60, edges=[(1, 20), (20, 10**9)], per_cell=5)
+    rows = workload.protocol(orders, 0, cells=cells, runs=[0, 2]).collect()
+    assert len(rows) == cells.count() * 3 * 2
+    for run in (0, 2):
+        s = samples.coordinated(samples.resalted(orders.postings, run), 0.05)
+        q = orders.queries(cells.select(F.col("qid").alias("sid")))
+        for tau in workload.TAUS:
+            want = collected(estimate.coordinated(q, s, tau, 0.05), "qid", "estimate")
+            assert all(math.isclose(r["estimate"], want[r["qid"]]) for r in rows if (r["run"], r["tau"], r["x"]) == (run, tau, 0.05))
+    assert {r["n"] for r in workload.protocol_accuracy(workload.protocol(orders, 0, cells=cells, runs=[0, 2])).collect()} <= {2 * n for n in range(1, 6)}
+
+
+def test_baselines_by_node_are_exact_on_whole_unions(orders):
+    """With every id drawn, post-stratification gives the exact counts."""
+    q = orders.queries(workload.drawn(orders, 6))
+    full = estimate.matches(q, orders.postings).select("qid", "sid")
+    truth = collected(exact.merge(q, orders.postings, 0.4), "qid", "exact")
+    for scope in ("union", "exact"):
+        assert {k: round(v, 6) for k, v in collected(baselines.post_stratified(q, full, orders.postings, 0.4, scope), "qid", "estimate").items()} == truth
+
+
+def test_samples_by_parts_of_the_domain_equal_sorted_ones(spark, orders):
+    from pyspark.sql import Window
+
+    from setsel.functions.hashing import h60
+
+    want = {r["sid"] for r in orders.lengths.orderBy(h60(F.col("sid"), "u"), "sid").limit(37).collect()}
+    assert {r["sid"] for r in baselines.uniform(orders.postings, 37).select("sid").distinct().collect()} == want
+    assert baselines.uniform(orders.postings, 10**9).count() == orders.postings.count()
+    q = orders.queries(workload.drawn(orders, 5))
+    rows = orders.postings.join(q.select("qid", "token"), "token").withColumn("r", h60(F.concat_ws("|", "sid", "token"), "r"))
+    place, whole = Window.partitionBy("qid").orderBy("r", "sid", "token"), Window.partitionBy("qid")
+    plain = rows.withColumn("p", F.row_number().over(place)).withColumn("k", F.ceil(F.count("*").over(whole) * 0.3)).where("p <= k").select("qid", "sid")
+    got = baselines.multiset_sample(q, orders.postings, 0.3)
+    assert got.exceptAll(plain).isEmpty() and plain.exceptAll(got).isEmpty()
+
+
+def test_the_size_is_told_better_than_the_answers(spark, tiny):
+    """And the bound on a sample's size doesn't depend on the input's."""
+    rows = catalog.distinct_error_by_budget(spark, "/root/testdata/sf0.01").collect()
+    assert all(r["size_error"] < 0.5 * r["estimate_error"] for r in rows)
+    sizes = {sf: catalog.sample_size_bound(spark, f"/root/testdata/{sf}").collect() for sf in ("sf0.001", "sf0.01")}
+    assert sizes["sf0.001"] == sizes["sf0.01"]
