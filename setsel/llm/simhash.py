@@ -8,8 +8,9 @@ pairs within t bits in each part, and dynamic programming over the parts allocat
 
 Probing: a fingerprint gets a key for each choice of t_i bits of part i to leave out (two values within t_i bits agree
 on one of those); rows that share a key are candidates and are verified on all 64 bits. Equal fingerprints are merged
-first. A key with more than BLOCK rows is cut into blocks that meet in pairs, and each group of candidates gives only
-links that connect it, never all pairs.
+first. The rows of a key with more than BLOCK get further keys from their other bits, again by the pigeonhole principle;
+what has more than BLOCK even then is cut into blocks that meet in pairs. Each group of candidates gives only links that
+connect it, never all pairs.
 """
 
 from __future__ import annotations
@@ -183,11 +184,20 @@ def linked(key: np.ndarray, node: np.ndarray, fp: np.ndarray, radius: int) -> tu
     return np.concatenate(out_a), np.concatenate(out_b)
 
 
-def connect(keyed: DataFrame, words: list[str], radius: int, find: Callable = linked) -> DataFrame:
+def connect(keyed: DataFrame, words: list[str], radius: int, find: Callable = linked, narrow: Callable[[], F.Column] | None = None) -> DataFrame:
     """(a, b) links between the nodes of rows (key, node, words...) that share a key; heavy keys meet block by block.
-    find: as linked(), gives the links among rows in order of their keys."""
-    large = written(keyed.groupBy("key").count().where(F.col("count") > BLOCK), "large-keys")
-    n_large = large.count()
+    find: as linked(), gives the links among rows in order of their keys. narrow: further keys for the rows of a heavy
+    key, of which linked rows share one; only what's still heavy under them meets in blocks."""
+
+    def heavy(rows: DataFrame) -> tuple[DataFrame, int]:
+        found = written(rows.groupBy("key").count().where(F.col("count") > BLOCK), "large-keys")
+        return found, found.count()
+
+    large, n_large = heavy(keyed)
+    if n_large and narrow is not None:
+        wide = keyed.join(small(large.select("key"), n_large), "key", "left_semi")
+        keyed = keyed.join(small(large.select("key"), n_large), "key", "left_anti").unionByName(wide.withColumn("key", F.explode(narrow())))
+        large, n_large = heavy(keyed)
     if n_large:
         blocks = F.ceil(F.col("count") / BLOCK).cast("int")
         cut = keyed.join(small(large.select("key", blocks.alias("n")), n_large), "key", "left")
@@ -224,7 +234,18 @@ def links(distinct: DataFrame, n: int, radius: int = 3) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(k.view(np.int64)), pa.array(fp.view(np.int64))], names=["key", "fp"])
 
     keyed = distinct.select("fp").mapInArrow(spread, "key long, fp long")
-    return connect(keyed.select("key", F.col("fp").alias("node"), "fp"), ["fp"], radius)
+    return connect(keyed.select("key", F.col("fp").alias("node"), "fp"), ["fp"], radius, narrow=lambda: narrower(parts, radius))
+
+
+def narrower(parts: list[tuple[list[int], int]], radius: int) -> F.Column:
+    """Further keys under a key: the bits outside of its part, in radius + 1 lots. Linked rows agree on one of them."""
+    lots = []
+    for part, _ in parts:
+        rest = [b for b in range(64) if b not in part]
+        masks = [sum(1 << b for b in rest[i :: radius + 1]) for i in range(radius + 1)]
+        lots.append(F.array(*[F.lit(m - 2**64 if m >= 2**63 else m) for m in masks]))
+    own = F.element_at(F.array(*lots), (F.shiftrightunsigned("key", 60) + 1).cast("int"))
+    return F.transform(own, lambda m, i: F.xxhash64(F.col("key"), i, F.col("fp").bitwiseAND(m)))
 
 
 def near_duplicates(prints: DataFrame, radius: int = 3) -> DataFrame:
