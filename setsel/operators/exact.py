@@ -108,7 +108,8 @@ def nra(query_tokens: DataFrame, ranked: DataFrame, tau: float, prune: str | Non
 
     A depth is enough once no set seen is undecided and no unseen one can reach tau. That's monotone in the depth, so
     the depth is doubled until it's enough and then bisected, for all queries at once; a probe is one aggregation over
-    the entries above the queries' depths. What comes to the driver is a row for each query.
+    the entries above the queries' depths. What comes to the driver is a row for each query. max_candidates: of the
+    depths that are probed.
     """
     spark = query_tokens.sparkSession
     if query_tokens.select("qid").distinct().limit(NRA_QUERIES + 1).count() > NRA_QUERIES:
@@ -121,10 +122,13 @@ def nra(query_tokens: DataFrame, ranked: DataFrame, tau: float, prune: str | Non
     if prune == "candidates":
         g = length_gates(query_tokens, tau).where("rk = 1").select("qid", "gate")
         gates = settled(g.join(rows.groupBy("qid").agg(F.max("tf").alias("most_tf")), "qid"), "nra-gates")
-    ends = {r["qid"]: (int(r["last"]), int(r["total"])) for r in rows.groupBy("qid").agg(F.max("pos").alias("last"), F.count("*").alias("total")).collect()}
-    low, high, state = dict.fromkeys(ends, 0), {}, {}
-    depth = dict.fromkeys(ends, 1)
     at = tau_units(tau)
+    # no depth is enough before the lists that go on have a front below tau
+    fronts = rows.groupBy("qid", "pos").agg(F.coalesce(F.sum(F.when(F.col("pos") < F.col("size_"), F.col("part"))), F.lit(0)).alias("front"), F.count("*").alias("n"))
+    known = fronts.groupBy("qid").agg(F.max("pos").alias("last"), F.sum("n").alias("total"), F.min(F.when(F.col("front") < F.lit(at), F.col("pos"))).alias("first")).collect()
+    ends = {r["qid"]: (int(r["last"]), int(r["total"])) for r in known}
+    depth = {r["qid"]: int(r["first"]) for r in known}
+    low, high, state = {q: d - 1 for q, d in depth.items()}, {}, {}
     peak = dict.fromkeys(ends, 0)
     while depth:
         table = spark.createDataFrame(list(depth.items()), "qid long, depth long")
@@ -138,7 +142,7 @@ def nra(query_tokens: DataFrame, ranked: DataFrame, tau: float, prune: str | Non
         depth = {}
         for q, (last, _) in ends.items():
             if q not in high:
-                depth[q] = min(last, 2 * low[q])
+                depth[q] = min(last, 2 * low[q] + 1)
             elif high[q] - low[q] > 1:
                 depth[q] = (low[q] + high[q]) // 2
     out = [(q, tau, int(r["sure"]), high[q], int(r["sorted_acc"]), peak[q], ends[q][1]) for q, r in state.items()]

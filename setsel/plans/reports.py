@@ -1,4 +1,5 @@
-"""The experiments, one function each; run with `python -m setsel.plans.reports SF_DIR [NAME...]`.
+"""The experiments, one function each; run with
+`python -m setsel.plans.reports SF_DIR [NAME...] [--collection=...] [--queries=N] [--per_cell=N]`.
 
 Each returns a DataFrame of averages over the workload's queries, by the parameter that the experiment varies. `ix` is any
 collection's index, so the same experiments run on all of them.
@@ -6,6 +7,7 @@ collection's index, so the same experiments run on all of them.
 
 from __future__ import annotations
 
+import os
 import sys
 import time
 from collections.abc import Callable
@@ -297,10 +299,11 @@ REPORTS: dict[str, Callable[[Bench], DataFrame]] = {
 
 
 def main(args: list[str]) -> None:
-    spark = SparkSession.builder.master("local[*]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "12g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
-    collection = next((a.removeprefix("--collection=") for a in args if a.startswith("--collection=")), "sentence_words")
+    spark = SparkSession.builder.master(f"local[{os.environ.get('BENCH_CPUS', '*')}]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "12g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
+    options = dict(a[2:].split("=", 1) for a in args if a.startswith("--"))
+    collection = options.get("collection", "sentence_words")
     names = [a for a in args[1:] if not a.startswith("--")] or list(REPORTS)
-    b = Bench(spark, args[0], collection, m=next((int(a.removeprefix("--queries=")) for a in args if a.startswith("--queries=")), 2000))
+    b = Bench(spark, args[0], collection, m=int(options.get("queries", 2000)), per_cell=int(options.get("per_cell", 100)))
     for name in names:
         print(f"## {name} ({collection})")
         REPORTS[name](b).show(60, False)
