@@ -25,6 +25,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import lean
+
 #: Hashed features, one half for words and one for stems. DENSE: properties of the text.
 BUCKETS, DENSE = 1 << 19, 10
 #: Lengths in bytes of the stems.
@@ -189,7 +191,7 @@ def learn(docs: DataFrame, grades: DataFrame, most: int = MOST) -> Ordinal | Non
             found = [features(t.as_py()) for t in batch.column(1).cast(pa.binary())]
             yield pa.RecordBatch.from_arrays([batch.column(0).cast(pa.int32()), pa.array([x.astype(np.int32).tobytes() for x, _ in found], pa.binary()), pa.array([d.tobytes() for _, d in found], pa.binary())], names=["grade", "x", "d"])
 
-    got = sample.mapInArrow(run, "grade int, x binary, d binary").toPandas()
+    got = sample.mapInArrow(lean(run), "grade int, x binary, d binary").toPandas()
     if got["grade"].nunique() < 2:
         return None
     found = sorted(zip(got["grade"], got["x"], got["d"], strict=True))
@@ -216,4 +218,4 @@ def classify(docs: DataFrame, model: Ordinal | None, grade: int = 2, least: floa
             tail = tails[:, min(grade, tails.shape[1]) - 1]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(tails.sum(axis=1)), pa.array(tail), pa.array((tail >= least) & words)], names=["row", "expected_grade", "tail", "keep"])
 
-    return given.mapInArrow(run, schema)
+    return given.mapInArrow(lean(run), schema)

@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import small, written
+from .common import lean, small, written
 from .components import components
 
 #: Rows of one key that meet in one task at a time; fingerprints that the estimates look at (both documented bounds).
@@ -64,7 +64,7 @@ def fingerprints(docs: DataFrame, k: int = 3) -> DataFrame:
             own = batch.column("doc_id") if ids is None else batch.column("doc_id").cast(ids)
             yield pa.RecordBatch.from_arrays([own, pa.array(fps)], names=["doc_id", "fp"])
 
-    return docs.select("doc_id", F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
+    return docs.select("doc_id", F.col("text").cast("string").alias("text")).mapInArrow(lean(run), schema)
 
 
 # --- the plan: parts, thresholds ---------------------------------------------------------------------------------
@@ -219,7 +219,7 @@ def connect(keyed: DataFrame, words: list[str], radius: int, find: Callable = li
                 yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
                 key, node, fp = key[whole:], node[whole:], fp[whole:]
 
-    return keyed.repartition("key").sortWithinPartitions("key").select("key", "node", *words).mapInArrow(verify, "a long, b long").distinct()
+    return keyed.repartition("key").sortWithinPartitions("key").select("key", "node", *words).mapInArrow(lean(verify), "a long, b long").distinct()
 
 
 def links(distinct: DataFrame, n: int, radius: int = 3) -> DataFrame:

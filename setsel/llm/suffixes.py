@@ -35,11 +35,11 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .anchors import SPAN, segments
-from .common import n_bytes, small, written
+from .common import lean, n_bytes, small, written
 from .induced import IN_MEMORY, PADDING, spill_file, suffix_groups
 
 #: Input bytes for each bucket of anchors, contested bytes for each suffix shard: sizes of tasks, not limits.
-BUCKET_BYTES, SHARD_BYTES = 48 << 20, 12 << 20
+BUCKET_BYTES, SHARD_BYTES = 24 << 20, 6 << 20
 #: Different segments of one anchor in a batch above which they are spread over buckets, contested segments of one anchor
 #: above which they are split by window; either way gives the same result.
 WIDE, HOT = 64, 2048
@@ -303,16 +303,16 @@ def removals(docs: DataFrame, span: int = SPAN, memory: int = IN_MEMORY) -> Data
     flag = "doc long, t long, lo int, hi int, anchor long"
     buckets = 1 + total // BUCKET_BYTES
     parts = max(buckets, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    records = texts.mapInArrow(_scan(parts, span, WIDE), "bucket int, kind int, blob binary")
-    flags = written(records.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_resolve, flag), "flags")
+    records = texts.mapInArrow(lean(_scan(parts, span, WIDE)), "bucket int, kind int, blob binary")
+    flags = written(records.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(lean(_resolve), flag), "flags")
     contested = flags.where("anchor is not null")
     size = contested.agg(F.coalesce(F.sum(F.col("hi") - F.col("lo") + span), F.lit(0))).first()[0]
     shards = max(1 + size // SHARD_BYTES, parts)
     hot = written(contested.groupBy("anchor").count().where(F.col("count") > HOT).select("anchor", F.lit(True).alias("hot")), "hot-anchors")
     marked = contested.join(small(hot, hot.count()), "anchor", "left").withColumn("hot", F.coalesce("hot", F.lit(False)))
     wants = marked.groupBy("doc", "t").agg(F.collect_list(F.struct("lo", "hi", "anchor", "hot")).alias("wants"))
-    pieces = texts.join(wants.hint("shuffle_hash"), ["doc", "t"]).select("doc", "t", "text", "wants").mapInArrow(_fetch(shards, span), "bucket int, anchor long, second long, doc long, t long, lo int, hi int, piece binary")
-    sifted = written(pieces.repartition(shards, "bucket").sortWithinPartitions("bucket", "anchor", "second", "doc", "t", "lo").mapInArrow(_shards(span, memory), flag), "sifted")
+    pieces = texts.join(wants.hint("shuffle_hash"), ["doc", "t"]).select("doc", "t", "text", "wants").mapInArrow(lean(_fetch(shards, span)), "bucket int, anchor long, second long, doc long, t long, lo int, hi int, piece binary")
+    sifted = written(pieces.repartition(shards, "bucket").sortWithinPartitions("bucket", "anchor", "second", "doc", "t", "lo").mapInArrow(lean(_shards(span, memory)), flag), "sifted")
     gone = flags.where("anchor is null").unionByName(sifted)
     return gone.groupBy("doc", "t").agg(F.collect_list(F.struct("lo", "hi")).alias("ranges"))
 
@@ -355,7 +355,7 @@ def report(docs: DataFrame, span: int = SPAN, memory: int = IN_MEMORY) -> DataFr
             cols = list(zip(*out, strict=True)) or [(), (), (), ()]
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.int64(), pa.string()), strict=True))], names=schema.names)
 
-    return _joined(docs.select("doc_id", "text"), span, memory).select("doc_id", "text", "__ranges").mapInArrow(run, schema)
+    return _joined(docs.select("doc_id", "text"), span, memory).select("doc_id", "text", "__ranges").mapInArrow(lean(run), schema)
 
 
 def kept_text(text: bytes, ranges: list[dict] | None, span: int = SPAN) -> bytes:
@@ -384,4 +384,4 @@ def clean(docs: DataFrame, span: int = SPAN, memory: int = IN_MEMORY) -> DataFra
             cols[at] = pa.array(cut, pa.string())
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
-    return _joined(docs, span, memory).select(*[F.col(f"`{c}`") for c in names], "__ranges").mapInArrow(run, docs.schema)
+    return _joined(docs, span, memory).select(*[F.col(f"`{c}`") for c in names], "__ranges").mapInArrow(lean(run), docs.schema)
