@@ -669,6 +669,35 @@ def test_simhash_against_brute_force(spark, texts):
     assert got == _classes(texts)
 
 
+@pytest.mark.parametrize("block", [2, 6])
+def test_simhash_with_heavy_keys(spark, monkeypatch, block):
+    """Keys that very many rows share get narrower ones, and then blocks; no link is lost."""
+    monkeypatch.setattr(simhash, "BLOCK", block)
+    rng = random.Random(8)
+    fps = set()
+    for base in (0, 0xFFFF << 48, rng.getrandbits(64)):
+        for _ in range(60):
+            fp = base
+            for b in rng.sample(range(64), rng.randint(0, 5)):
+                fp ^= 1 << b
+            fps.add(fp)
+    signed = {x - 2**64 if x >= 2**63 else x: x for x in fps}
+    distinct = spark.createDataFrame([(x,) for x in signed], "fp long")
+    root = {x: x for x in signed}
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for x, y in itertools.combinations(sorted(signed), 2):
+        if (signed[x] ^ signed[y]).bit_count() <= 3:
+            a, b = sorted((find(x), find(y)))
+            root[b] = a
+    got = {r["node"]: r["root"] for r in components.components(simhash.links(distinct, 10**6)).collect()}
+    assert {x: got.get(x, x) for x in signed} == {x: find(x) for x in signed} and len(set(got.values())) > 1
+
+
 def test_every_plan_finds_every_link():
     rng = np.random.default_rng(3)
     base = rng.integers(0, 2**63, 300, dtype=np.uint64)
@@ -830,6 +859,48 @@ def test_near_dedup_of_a_large_group_connects_all_of_it(spark, monkeypatch):
     assert [r["doc_id"] for r in neardup.survivors(frame(spark, rows)).collect()] == [0]
 
 
+def _exact_groups(rows):
+    """Groups by all pairs of shingle sets at 0.8 or more."""
+    sets = {i: set(neardup.shingles(t.encode()).tolist()) for i, t in rows}
+    root = {i: i for i in sets}
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i, j in itertools.combinations(sorted(sets), 2):
+        if 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j]):
+            a, b = sorted((find(i), find(j)))
+            root[b] = a
+    return {i: find(i) for i in sets}
+
+
+@pytest.mark.parametrize("limit", [200, neardup.SETS])
+def test_near_dedup_of_a_large_group_below_the_similarity(spark, monkeypatch, limit):
+    """Copies of one text, each with a word changed: those changed at one place are similar enough, the others aren't quite.
+    What meets grows with the rows, not with the pairs."""
+    monkeypatch.setattr(neardup, "SETS", limit)
+    rng = random.Random(15)
+    base = [f"v{i}" for i in range(88)]
+    rows = []
+    for i in range(150):
+        w = list(base)
+        w[6 * rng.randrange(1, 14)] = f"o{i}"
+        rows.append((i, " ".join(w)))
+    want = _exact_groups(rows)
+    docs = frame(spark, rows)
+    prints = neardup.written(neardup.fingerprints(docs), "t-prints")
+    distinct = neardup.written(prints.groupBy("node").agg(*[F.min(c).alias(c) for c in ("size", "t0", *neardup.WORDS)]), "t-distinct")
+    chosen = neardup.parts(distinct.count(), np.ascontiguousarray(distinct.select(*neardup.WORDS).toPandas().to_numpy(np.int64)).view(np.uint64))
+    masks = np.array([np.packbits(np.isin(np.arange(neardup.BITS), p), bitorder="little").view(np.uint64) for p in chosen])
+    members = neardup.candidates(distinct.withColumn("group", F.col("node")), chosen, neardup._unsettled(masks))
+    assert 150 <= members.count() <= 150 * len(chosen)
+    got = {r["doc"]: r["root"] for r in neardup.classes(docs).collect()}
+    pairs = lambda c: {(i, j) for i, j in itertools.combinations(sorted(c), 2) if c[i] == c[j]}
+    assert pairs(got) <= pairs(want) and len(pairs(got)) >= 0.95 * len(pairs(want)) > 50
+
+
 def test_near_dedup_keeps_different_texts_under_one_id(spark):
     rng = random.Random(14)
     rows = [(None if i % 3 else 5, " ".join(f"v{rng.randrange(10**6)}" for _ in range(60))) for i in range(30)]
