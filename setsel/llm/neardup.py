@@ -3,19 +3,21 @@
 Nodes are distinct sets of shingles, named by 64 bits of hash over the set; rows with equal sets share a node. Two nodes
 are linked if the exact Jaccard similarity of their sets is 0.8 or more. Fingerprints only give candidates: a Jaccard
 similarity of 0.8 is a cosine of 0.89, at which 15 % of a SimHash's bits differ, so the fingerprint has 256 bits and a
-candidate may differ in RADIUS of them: that share and three deviations. The sizes of the sets must allow 0.8 too.
+candidate may differ in RADIUS of them: that share and four deviations. The sizes of the sets must allow 0.8 too.
 
-Candidates by the pigeonhole principle: the bits are cut into parts of equal width, correlated bits together, in several
-such groupings; rows that agree on a whole part are compared. A grouping of m parts finds every pair within m - 1 bits.
-Beyond that the number of groupings is the least at which a pair at similarity 0.8 shares a part with probability RECALL.
-The width of a part grows with the logarithm of the input, so a document has the same number of candidates at any size.
+Candidates by the generalised pigeonhole principle, planned with the functions of op9: the bits are grouped into m parts,
+correlated bits together, and dynamic programming over the parts gives each a threshold, by costs from a sample. A
+fingerprint gets a key for each choice of as many bits of a part to leave out as its threshold says; rows that share a key
+are compared. A grouping whose thresholds sum to r - m + 1 finds every pair within r bits, whatever the data. Beyond that
+there are as many further groupings as a pair at similarity 0.8 needs to be found with probability RECALL; the chance that
+a grouping misses a pair is counted exactly for each number of differing bits. m and r are those of the least total cost.
 
 Candidates are verified in two rounds, so that a large group of near copies doesn't make all its pairs. First each row's
-nearest in its part, and its nearest among those before it. Then every candidate pair whose ends aren't connected yet:
-the rows that have such pairs come together with their sets, once for each part, and are compared where they meet, each
-pair in the first part that both share; only links that connect leave the task. So each candidate pair is either
+nearest under its key, and its nearest among those before it. Then every candidate pair whose ends aren't connected yet:
+the rows that have such pairs come together with their sets, once for each key, and are compared where they meet, each
+pair under the first key that both share; only links that connect leave the task. So each candidate pair is either
 verified or already connected by verified links, and what is shuffled grows with the rows, not with their pairs. Where
-the sets of one part are more than SETS shingles, blocks of them meet in pairs.
+the sets of one key are more than SETS shingles, blocks of them meet in pairs.
 
 Of each group of linked rows the one with the smallest doc_id stays (null first, then by the text's hash); the others go,
 whatever ids they have. Texts without words have the empty set and are one group. Rows that share a doc_id are rows of
@@ -36,19 +38,22 @@ from pyspark.sql import functions as F
 
 from .common import lean, small, written
 from .components import components
-from .simhash import SAMPLE, connect
+from .simhash import SAMPLE, allocate, connect, costs, group_bits
 
 #: Least similarity as a fraction, so that it is decided on whole numbers.
 LEAST, OF = 4, 5
-BITS, SHINGLE, SIMILARITY, RECALL = 256, 5, LEAST / OF, 0.97
-#: Share of differing bits at that similarity for sets of equal size, and the bits allowed: that share, three deviations.
+BITS, SHINGLE, SIMILARITY, RECALL = 256, 5, LEAST / OF, 0.998
+#: Share of differing bits at that similarity for sets of equal size, and the bits allowed: that share, four deviations.
 SHARE = math.acos(2 * SIMILARITY / (1 + SIMILARITY)) / math.pi
-RADIUS = round(BITS * SHARE + math.sqrt(BITS * SHARE * (1 - SHARE)) * 3)
+RADIUS = round(BITS * SHARE + math.sqrt(BITS * SHARE * (1 - SHARE)) * 4)
 WORDS = ["w0", "w1", "w2", "w3"]
 ROW = ["doc", "t0", "t1"]
 NULL_ID = -(2**63)
 #: Shingles of the sets that meet in one place at a time, about.
 SETS = 1 << 21
+#: Of the plan: the largest threshold of a part, the most groupings and keys of a fingerprint, and the cost of a candidate
+#: beside that of a key, which is a row of nine numbers here.
+MOST, GROUPINGS, KEYS, WEIGHT = 2, 64, 1000, 0.05
 _NEVER, _PART = BITS + 1, 12
 
 _SALT = np.array([0x9E3779B97F4A7C15, 0xD1B54A32D192ED03, 0x8CB92BA72F3D8DD7, 0xABC98388FB8FAC03], np.uint64)
@@ -111,26 +116,55 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     return given.mapInArrow(lean(run), ", ".join(f"{c} long" for c in [*ROW, "node", "size", *WORDS]))
 
 
+def _missed(grouping: list[tuple[list[int], int]]) -> np.ndarray:
+    """By number of differing bits, the share of pairs that differ in more bits than its threshold in every part."""
+    ways = np.ones(1)
+    for part, t in grouping:
+        ways = np.convolve(ways, [math.comb(len(part), j) if j > t else 0.0 for j in range(len(part) + 1)])
+    return ways / np.array([float(math.comb(BITS, d)) for d in range(BITS + 1)])
+
+
+def _found(missed: np.ndarray) -> float:
+    """The chance that a pair at the similarity lies within RADIUS and isn't missed."""
+    return sum(math.comb(BITS, d) * SHARE**d * (1 - SHARE) ** (BITS - d) * (1 - missed[d]) for d in range(RADIUS + 1))
+
+
+def plan(n: int, sample: np.ndarray) -> list[list[tuple[list[int], int]]]:
+    """The groupings, each as [(bits, threshold)] of all its parts, for n distinct fingerprints."""
+    few = sample[: SAMPLE // 2]
+    idle = sum(np.bitwise_count(w[:, None] ^ w[None, :]).astype(np.int32) for w in few.T) > RADIUS  # the others are wanted
+    priced = lambda parts: costs(few, parts, n, MOST, WEIGHT, idle)
+    middle = min(29, max(9, round(math.log2(max(2, n))) - 3))
+    best: tuple[float, int, int] | None = None
+    for m in sorted({BITS // w for w in range(middle - 3, middle + 4)}):
+        parts = group_bits(sample, m)
+        cost = priced(parts)
+        for total in range(-8, 7):
+            thresholds = allocate(cost, total)
+            missed = _missed(list(zip(parts, thresholds, strict=True)))
+            times = next((k for k in range(1, GROUPINGS + 1) if _found(missed**k) >= RECALL), None)
+            keys = sum(math.comb(len(p), t) for p, t in zip(parts, thresholds, strict=True) if t >= 0)
+            if times is None or times * keys > KEYS:
+                continue
+            at = times * sum(row[t + 1] for row, t in zip(cost, thresholds, strict=True))
+            if best is None or at < best[0]:
+                best = at, m, total
+    if best is None:
+        raise RuntimeError(f"no plan within {KEYS} keys reaches a recall of {RECALL} for {n} fingerprints")
+    out, missed, rng = [], np.ones(BITS + 1), np.random.default_rng(3)
+    while _found(missed) < RECALL:
+        parts = group_bits(sample, best[1], rng if out else None)
+        out.append(list(zip(parts, allocate(priced(parts), best[2]), strict=True)))
+        missed = missed * _missed(out[-1])
+    return out
+
+
 def parts(n: int, sample: np.ndarray) -> list[np.ndarray]:
-    """The parts of all groupings, as arrays of bit numbers, for n distinct fingerprints."""
-    width = min(32, max(6, round(math.log2(max(2, n))) - 4))
-    # a pair that differs in d bits shares a given part with the chance that none of them lies there
-    odds = [(math.comb(BITS, d) * SHARE**d * (1 - SHARE) ** (BITS - d), math.comb(BITS - d, width) / math.comb(BITS, width)) for d in range(BITS + 1)]
-    tables = next(m for m in range(1, 10_000) if sum(p * (1 - q) ** m for p, q in odds) <= 1 - RECALL)
-    bits = np.unpackbits(sample.view(np.uint8).reshape(len(sample), 32), axis=1, bitorder="little").astype(float)
-    spread = bits - bits.mean(axis=0)
-    near = np.abs(spread.T @ spread)
-    out, rng = [], np.random.default_rng(3)
-    while len(out) < tables:
-        free = list(rng.permutation(BITS))
-        for _ in range(BITS // width):
-            part = [free.pop(0)]
-            if not len(out) // (BITS // width):  # the first grouping puts correlated bits together
-                part += sorted(free, key=lambda b: -near[part[0], b])[: width - 1]
-                free = [b for b in free if b not in part]
-            else:
-                part += [free.pop(0) for _ in range(width - 1)]
-            out.append(np.array(part))
+    """The bits of each key that all fingerprints get: a part but for as many bits as its threshold."""
+    out = []
+    for part, t in itertools.chain.from_iterable(plan(n, sample)):
+        if t >= 0:
+            out += [np.array([b for b in part if b not in without]) for without in itertools.combinations(part, t)]
     return out
 
 

@@ -70,32 +70,55 @@ def fingerprints(docs: DataFrame, k: int = 3) -> DataFrame:
 # --- the plan: parts, thresholds ---------------------------------------------------------------------------------
 
 
-def group_bits(sample: np.ndarray, m: int) -> list[list[int]]:
-    """m parts of nearly equal width; each starts from a free bit and takes the free bits most correlated with it."""
-    bits = ((sample[:, None] >> np.arange(64, dtype=np.uint64)) & np.uint64(1)).astype(float)
+def group_bits(sample: np.ndarray, m: int, rng: np.random.Generator | None = None) -> list[list[int]]:
+    """m parts of nearly equal width; each starts from a free bit and takes the free bits most correlated with it.
+    sample: fingerprints, or a row of 64-bit words for each. rng: starts in any order and takes from any half of the free
+    bits, for another grouping of the same bits."""
+    bits = np.unpackbits(np.ascontiguousarray(sample).view(np.uint8).reshape(len(sample), -1), axis=1, bitorder="little").astype(float)
     spread = bits - bits.mean(axis=0)
     norm = np.sqrt((spread**2).sum(axis=0)) + 1e-9
     near = np.abs(spread.T @ spread) / norm[:, None] / norm[None, :]
-    free, out = list(range(64)), []
+    n = bits.shape[1]
+    free, out = list(range(n)) if rng is None else rng.permutation(n).tolist(), []
     for i in range(m):
-        width = 64 // m + (i < 64 % m)
+        width = n // m + (i < n % m)
         part = [free.pop(0)]
+        among = free if rng is None else free[: max(width - 1, len(free) // 2)]
         while len(part) < width:
-            best = max(free, key=lambda b: near[b, part].sum())
-            free.remove(best)
-            part.append(best)
+            part.append(among.pop(int(np.argmax(near[np.ix_(among, part)].sum(axis=1)))))
+        if rng is not None:
+            free = rng.permutation([b for b in free if b not in part]).tolist()
         out.append(sorted(part))
     return out
 
 
 def take(fps: np.ndarray, part: list[int]) -> np.ndarray:
-    """The part's bits, packed."""
+    """The part's bits, packed. fps: fingerprints, or a row of 64-bit words for each."""
+    words = fps.reshape(len(fps), -1)
     out = np.zeros(len(fps), np.uint64)
     for j, b in enumerate(part):
-        out |= ((fps >> np.uint64(b)) & np.uint64(1)) << np.uint64(j)
+        out |= ((words[:, b // 64] >> np.uint64(b % 64)) & np.uint64(1)) << np.uint64(j)
     return out
 
 
+def costs(sample: np.ndarray, parts: list[list[int]], n: int, most: int, weight: float = 0.2, counted: np.ndarray | None = None) -> list[list[float]]:
+    """For each part the estimated cost of each threshold from -1 to `most`, for n distinct fingerprints. weight: the cost
+    of a candidate beside that of a key; counted: which pairs of the sample count (default: all)."""
+    cost = []
+    for part in parts:
+        v = take(sample, part)
+        apart = np.bitwise_count(v[:, None] ^ v[None, :])
+        if counted is not None:
+            apart = np.where(counted, apart, np.uint8(255))
+        np.fill_diagonal(apart, 255)
+        row, w, pairs = [0.0], len(part), max(1, len(v) * (len(v) - 1))
+        for t in range(most + 1):
+            share = (apart <= t).sum() / pairs + sum(math.comb(w, i) for i in range(t + 1)) / 2.0**w
+            row.append(n * math.comb(w, t) + weight * n * n * share / 2)  # a key is shuffled, a candidate only compared
+        cost.append(row)
+    return cost
+
+
 def allocate(cost: list[list[float]], total: int) -> list[int]:
     """Thresholds, -1 or more each, that sum to `total` with the least cost; cost[i][t + 1] is that of t in part i."""
     best: dict[int, tuple[float, list[int]]] = {0: (0.0, [])}
@@ -113,15 +136,8 @@ def plan(sample: np.ndarray, n: int, radius: int = 3) -> list[tuple[list[int], i
     """[(bits, threshold)] of the parts in use, for n distinct fingerprints of which `sample` is a sample."""
     found: tuple[float, list[tuple[list[int], int]]] | None = None
     for m in range(2, radius + 2):
-        parts, cost = group_bits(sample, m), []
-        for part in parts:
-            v = take(sample[:SAMPLE], part)
-            apart = np.bitwise_count(v[:, None] ^ v[None, :])
-            row, w, pairs = [0.0], len(part), max(1, len(v) * (len(v) - 1))
-            for t in range(radius + 1):
-                share = ((apart <= t).sum() - len(v)) / pairs + sum(math.comb(w, i) for i in range(t + 1)) / 2.0**w
-                row.append(n * math.comb(w, t) + 0.2 * n * n * share / 2)  # a key is shuffled, a candidate only compared
-            cost.append(row)
+        parts = group_bits(sample, m)
+        cost = costs(sample[:SAMPLE], parts, n, radius)
         chosen = allocate(cost, radius - m + 1)
         total = sum(row[t + 1] for row, t in zip(cost, chosen, strict=True))
         if found is None or total < found[0]:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import hashlib
 import itertools
+import math
 import random
 import re
 
@@ -901,6 +902,56 @@ def test_near_dedup_of_a_large_group_below_the_similarity(spark, monkeypatch, li
     assert pairs(got) <= pairs(want) and len(pairs(got)) >= 0.95 * len(pairs(want)) > 50
 
 
+def _prints(n: int, copies: int = 1, seed: int = 21) -> np.ndarray:
+    """Random wide fingerprints, the first bits of which are copies of bit 0."""
+    bits = np.random.default_rng(seed).integers(0, 2, (n, neardup.BITS), dtype=np.uint8)
+    bits[:, :copies] = bits[:, :1]
+    return np.packbits(bits, axis=1, bitorder="little").view(np.uint64)
+
+
+def test_near_dedup_gives_parts_that_tell_nothing_no_keys():
+    """Bits that are copies of each other come together, and the thresholds leave their parts out."""
+    base = _prints(1500, copies=64)
+    bits = np.unpackbits(base.view(np.uint8), axis=1, bitorder="little")
+    for key in neardup.parts(200_000, base):
+        assert len(np.unique(bits[:, key], axis=0)) > 64
+
+
+@pytest.mark.parametrize(("weight", "most"), [(0.05, 64), (20, 1)])  # the second needs thresholds of 1 and more
+def test_near_dedup_groupings_find_all_pairs_within_their_radius(monkeypatch, weight, most):
+    monkeypatch.setattr(neardup, "WEIGHT", weight)
+    monkeypatch.setattr(neardup, "GROUPINGS", most)
+    n, base, rng = 60_000, _prints(1500), np.random.default_rng(22)
+    groupings = neardup.plan(n, base)
+    assert max(t for g in groupings for _, t in g) >= (most == 1)
+    assert sum(math.comb(len(p), t) for g in groupings for p, t in g if t >= 0) == len(keys := neardup.parts(n, base))
+    for g in groupings:
+        assert sorted(b for p, _ in g for b in p) == list(range(neardup.BITS))
+        radius = sum(t + 1 for _, t in g) - 1
+        for _ in range(300):
+            flips = set(rng.choice(neardup.BITS, radius, replace=False).tolist())
+            assert any(len(flips & set(p)) <= t for p, t in g)
+    apart = rng.random((3000, neardup.BITS)) < neardup.SHARE
+    met = np.array([~apart[:, k].any(axis=1) for k in keys]).any(axis=0)
+    assert met.mean() >= neardup.RECALL - 0.01
+
+
+def test_near_dedup_by_keys_that_leave_bits_out(spark, monkeypatch):
+    monkeypatch.setattr(neardup, "WEIGHT", 2000)
+    monkeypatch.setattr(neardup, "GROUPINGS", 1)
+    rng = random.Random(23)
+    rows = []
+    for i in range(40):
+        w = [f"v{rng.randrange(10**6)}" for _ in range(100)]
+        rows += [(i, " ".join(w)), (100 + i, " ".join(w[: 100 - 6 - i % 8] + [f"o{rng.randrange(10**6)}" for _ in range(6 + i % 8)]))]
+    docs = frame(spark, rows)
+    chosen = neardup.plan(len(rows), np.ascontiguousarray(neardup.fingerprints(docs).select(*neardup.WORDS).toPandas().to_numpy(np.int64)).view(np.uint64))
+    assert max(t for g in chosen for _, t in g) >= 1
+    got, want = {r["doc"]: r["root"] for r in neardup.classes(docs).collect()}, _exact_groups(rows)
+    pairs = lambda c: {(i, j) for i, j in itertools.combinations(sorted(c), 2) if c[i] == c[j]}
+    assert pairs(got) <= pairs(want) and len(pairs(got)) >= 0.95 * len(pairs(want)) > 20
+
+
 def test_near_dedup_keeps_different_texts_under_one_id(spark):
     rng = random.Random(14)
     rows = [(None if i % 3 else 5, " ".join(f"v{rng.randrange(10**6)}" for _ in range(60))) for i in range(30)]
