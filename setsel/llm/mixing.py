@@ -13,7 +13,8 @@ The stream's last block, which may be shorter, keeps the last place, so it's dra
 
 Null texts and texts without words have size 0 and take no part. Null sources form one source of their own, in the last place. An empty
 table gives an empty plan. Repeated rows count each for itself. Further columns of the input travel in a struct, so
-their names clash with none of the plan's.
+their names clash with none of the plan's. They are read with the rows and not stored with the sizes, so the input must
+give the same rows when it is read again.
 """
 
 from __future__ import annotations
@@ -123,8 +124,8 @@ class Mix:
         order, null last. block_words: 1024, and longer for mixes of more than 2^38 words."""
         spark = docs.sparkSession
         row = F.struct(*[F.col(f"`{c}`") for c in carry]) if carry else F.lit(None).cast("boolean")
-        base = docs.select("doc_id", "source", row.alias("row"), n_words(F.col("text")).alias("size"))
-        base = written(base.withColumn("h", h60(F.lit(f"mix{seed}"), F.col("doc_id"))), "mix-sizes")
+        sized = docs.select("doc_id", "source", row.alias("row"), n_words(F.col("text")).alias("size")).withColumn("h", h60(F.lit(f"mix{seed}"), F.col("doc_id")))
+        base = written(sized.drop("row"), "mix-sizes")
         per = base.groupBy("source").agg(F.count("*").alias("n"), F.sum("size").alias("s")).limit(MAX_SOURCES + 1).collect()
         if len(per) > MAX_SOURCES:
             raise ValueError(f"more than {MAX_SOURCES} sources")
@@ -142,8 +143,9 @@ class Mix:
             [(i, r["source"], int(r["n"]), s, t) for i, (r, s, t) in enumerate(zip(per, sizes, goal, strict=True))],
             f"gid int, _source {base.schema['source'].dataType.simpleString()}, n long, source_size long, target double",
         )
-        named = base.join(small(catalogue.drop("n"), len(per)), F.col("source").eqNullSafe(F.col("_source"))).drop("_source")
-        self.docs = running(named, "gid", "h", ["doc_id", "size"], "size", catalogue.select("gid", "n"), len(per)).drop("h", "n")
+        named = lambda rows: rows.join(small(catalogue.drop("n"), len(per)), F.col("source").eqNullSafe(F.col("_source"))).drop("_source")
+        full, light = named(sized if carry else base.withColumn("row", row)), named(base).select("gid", "h", "size")
+        self.docs = running(full, "gid", "h", ["doc_id", "size"], "size", catalogue.select("gid", "n"), len(per), light).drop("h", "n")
 
     def _on(self, pieces: DataFrame) -> DataFrame:
         return pieces.join(small(self.drawn, sum(self.quotas)), ["gid", "block"], "left")

@@ -17,7 +17,11 @@ nearest under its key, and its nearest among those before it. Then every candida
 the rows that have such pairs come together with their sets, once for each key, and are compared where they meet, each
 pair under the first key that both share; only links that connect leave the task. So each candidate pair is either
 verified or already connected by verified links, and what is shuffled grows with the rows, not with their pairs. Where
-the sets of one key are more than SETS shingles, blocks of them meet in pairs.
+the sets of one key are more than SETS shingles, blocks of them meet in pairs. The second round only looks at rows that
+the first has found a candidate for: the others have none.
+
+The number of keys grows with the table. Rows meet under AT_ONCE keys at a time, whose shuffle is gone before the next
+keys begin, so the disk that candidates need is in proportion to the rows.
 
 Of each group of linked rows the one with the smallest doc_id stays (null first, then by the text's hash); the others go,
 whatever ids they have. Texts without words have the empty set and are one group. Rows that share a doc_id are rows of
@@ -26,6 +30,7 @@ their own: only copies of id and text count as one.
 
 from __future__ import annotations
 
+import functools
 import itertools
 import math
 from collections.abc import Callable, Iterator
@@ -36,7 +41,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import lean, small, written
+from .common import lean, passing, small, written
 from .components import components
 from .simhash import SAMPLE, allocate, connect, costs, group_bits
 
@@ -51,6 +56,8 @@ ROW = ["doc", "t0", "t1"]
 NULL_ID = -(2**63)
 #: Shingles of the sets that meet in one place at a time, about.
 SETS = 1 << 21
+#: Keys of a fingerprint that are shuffled at a time.
+AT_ONCE = 32
 #: Of the plan: the largest threshold of a part, the most groupings and keys of a fingerprint, and the cost of a candidate
 #: beside that of a key, which is a row of nine numbers here.
 MOST, GROUPINGS, KEYS, WEIGHT = 2, 64, 1000, 0.05
@@ -237,19 +244,30 @@ def _unsettled(masks: np.ndarray):
 
 
 def candidates(grouped: DataFrame, chosen: list[np.ndarray], find: Callable) -> DataFrame:
-    """(a, b) as `find` gives them among the rows (node, w0..w3, size, group) that share a part."""
+    """(a, b) as `find` gives them among the rows (node, w0..w3, size, group) that share a part, in turns of AT_ONCE parts
+    at most."""
     rest = ["node", *WORDS, "size", "group"]
 
-    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            fp = np.stack([c.to_numpy(zero_copy_only=False) for c in batch.columns[1:5]], axis=1)
-            bits = np.unpackbits(np.ascontiguousarray(fp).view(np.uint8).reshape(len(fp), 32), axis=1, bitorder="little")
-            for i, part in enumerate(chosen):
-                key = bits[:, part].astype(np.int64) @ (np.int64(1) << np.arange(len(part), dtype=np.int64)) + (i << 32)
-                yield pa.RecordBatch.from_arrays([pa.array(key), *batch.columns, pa.array(np.full(len(key), i, np.int64))], names=["key", *rest, "part"])
+    def spread(own: range):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                fp = np.stack([c.to_numpy(zero_copy_only=False) for c in batch.columns[1:5]], axis=1)
+                bits = np.unpackbits(np.ascontiguousarray(fp).view(np.uint8).reshape(len(fp), 32), axis=1, bitorder="little")
+                for i in own:
+                    key = bits[:, chosen[i]].astype(np.int64) @ (np.int64(1) << np.arange(len(chosen[i]), dtype=np.int64)) + (i << 32)
+                    yield pa.RecordBatch.from_arrays([pa.array(key), *batch.columns, pa.array(np.full(len(key), i, np.int64))], names=["key", *rest, "part"])
+
+        return run
+
+    def turn(own: range) -> DataFrame:
+        keyed = grouped.select(*rest).mapInArrow(lean(spread(own)), ", ".join(f"{c} long" for c in ["key", *rest, "part"]))
+        return connect(keyed, [*rest[1:], "part"], RADIUS, find)
 
-    keyed = grouped.select(*rest).mapInArrow(lean(spread), ", ".join(f"{c} long" for c in ["key", *rest, "part"]))
-    return connect(keyed, [*rest[1:], "part"], RADIUS, find)
+    turns = max(1, -(-len(chosen) // AT_ONCE))
+    cuts = [len(chosen) * i // turns for i in range(turns + 1)]
+    if turns == 1:
+        return turn(range(len(chosen)))
+    return functools.reduce(DataFrame.unionByName, [written(turn(range(a, b)), "wide-turn") for a, b in itertools.pairwise(cuts)]).distinct()
 
 
 def sets_of(nodes: DataFrame, distinct: DataFrame, docs: DataFrame) -> DataFrame:
@@ -270,8 +288,8 @@ def sets_of(nodes: DataFrame, distinct: DataFrame, docs: DataFrame) -> DataFrame
                 cuts = np.concatenate([[0], np.cumsum([len(x) for x in sets])]).astype(np.int32)
                 yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.ListArray.from_arrays(pa.array(cuts), pa.array(np.concatenate(sets)))], names=["node", "set"])
 
-    found = texts.join(small(wanted, wanted.count()), "t0").select("node", "text").mapInArrow(lean(run), "node long, set array<long>")
-    return written(found.dropDuplicates(["node"]), "wide-sets")
+    found = texts.join(small(wanted, wanted.count()), "t0").select("node", "text").distinct()  # a text is smaller than its set
+    return written(found.mapInArrow(lean(run), "node long, set array<long>"), "wide-sets")
 
 
 def verified(pairs: DataFrame, distinct: DataFrame, docs: DataFrame) -> DataFrame:
@@ -361,7 +379,8 @@ def groups(distinct: DataFrame, docs: DataFrame) -> DataFrame:
     near = written(candidates(distinct.withColumn("group", F.col("node")), chosen, _nearest), "wide-nearest")
     root = components(verified(near, distinct, docs))
     grouped = written(distinct.join(root, "node", "left").withColumn("group", F.coalesce("root", "node")).drop("root"), "wide-grouped")
-    members = written(candidates(grouped, chosen, _unsettled(masks)), "wide-members")
+    ends = written(near.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "wide-ends")  # no other row has candidates
+    members = written(candidates(grouped.join(small(ends, ends.count()), "node", "left_semi"), chosen, _unsettled(masks)), "wide-members")
     more = written(settled(members, grouped, distinct, docs, masks), "wide-more") if not members.isEmpty() else None
     if more is None or more.isEmpty():
         return grouped.select("node", F.col("group").alias("root"))
@@ -378,7 +397,8 @@ def classes(docs: DataFrame) -> DataFrame:
 
 def survivors(docs: DataFrame) -> DataFrame:
     """The rows of `docs` that stay, with all their columns."""
-    found = written(classes(docs), "wide-classes")
+    with passing(docs.sparkSession):
+        found = written(classes(docs), "wide-classes", lasts=True)
     row = F.struct(*ROW)
     firsts = found.groupBy("root").agg(F.min(row).alias("first"), F.max(row).alias("last")).where("first <> last").select("root", "first")
     gone = written(found.join(written(firsts, "wide-firsts"), "root").where(row != F.col("first")).select(*ROW).distinct(), "wide-gone")

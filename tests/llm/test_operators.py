@@ -7,6 +7,7 @@ import itertools
 import math
 import random
 import re
+import time
 
 import numpy as np
 import pandas as pd
@@ -15,7 +16,7 @@ import xxhash
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from setsel.llm import ann, components, fingerprints, induced, licenses, mixing, neardup, packing, quality, queries, sharding, simhash, suffixes, urls
+from setsel.llm import ann, common, components, fingerprints, induced, licenses, mixing, neardup, packing, quality, queries, sharding, simhash, suffixes, urls
 
 DOCS = "doc_id bigint, text string, lang string, source string, n_chars bigint, size int, h string, bucket int, keep string, shard int, row int, key int, doc int"
 
@@ -959,6 +960,60 @@ def test_near_dedup_keeps_different_texts_under_one_id(spark):
     assert sorted(r["text"] for r in stay) == sorted(t for _, t in rows)
 
 
+def _on_disk(spark):
+    """Names of the shuffle files that there are."""
+    found = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles().mkString("\n")
+    return {f.rsplit("/", 1)[-1] for f in found.split("\n") if "/shuffle_" in f}
+
+
+def test_written_tables_leave_no_shuffle_files(spark):
+    before = _on_disk(spark)
+    setting = spark.conf.get(common.FREED, None)
+    out = common.written(spark.range(5000).repartition(4, "id"), "t-freed")
+    for _ in range(50):  # files go in the background
+        if _on_disk(spark) <= before:
+            break
+        time.sleep(0.1)
+    assert _on_disk(spark) <= before and out.count() == 5000 and spark.conf.get(common.FREED, None) == setting
+
+
+def _near_rows():
+    rng = random.Random(31)
+    rows = [(i, " ".join(f"v{rng.randrange(10**6)}" for _ in range(100))) for i in range(200)]
+    for i in range(8):
+        w = rows[i][1].split()
+        w[10 * i + 5] = "other"
+        rows.append((1000 + i, " ".join(w)))
+    return rows
+
+
+def test_near_dedup_meets_in_turns_and_looks_twice_only_at_rows_with_candidates(spark, monkeypatch):
+    docs, seen, whole = frame(spark, _near_rows()), [], neardup.candidates
+    want = {(r["doc"], r["root"]) for r in neardup.classes(docs).collect()}
+    monkeypatch.setattr(neardup, "AT_ONCE", 5)
+    monkeypatch.setattr(neardup, "candidates", lambda grouped, *more: seen.append(grouped.count()) or whole(grouped, *more))
+    turns, into = [], neardup.written
+    monkeypatch.setattr(neardup, "written", lambda df, name, **how: turns.append(name) or into(df, name, **how))
+    assert {(r["doc"], r["root"]) for r in neardup.classes(docs).collect()} == want
+    assert len({r for _, r in want}) == 200 and seen[0] == 208 and 16 <= seen[1] < 100 and turns.count("wide-turn") >= 4
+
+
+def test_near_dedup_deletes_its_own_tables(spark, tmp_path, monkeypatch):
+    monkeypatch.setattr(common, "shared_dir", lambda _: f"file://{tmp_path}")
+    out = neardup.survivors(frame(spark, _near_rows()))
+    left = {p.name.rsplit("-", 1)[0] for p in tmp_path.iterdir() if not p.name.startswith(".")}
+    assert left == {"wide-classes", "wide-firsts", "wide-gone"} and out.count() == 200
+
+
+def test_mix_stores_no_texts(spark, monkeypatch):
+    stored, into = [], mixing.written
+    monkeypatch.setattr(mixing, "written", lambda df, name: stored.append(df.columns) or into(df, name))
+    docs = frame(spark, [(i, f"word{i} " * (1 + i % 7), "ab"[i % 2]) for i in range(40)])
+    rows = mixing.mixed(docs, block_words=4).collect()
+    assert rows and {(r["doc_id"], r["text"]) for r in rows} <= {(r["doc_id"], r["text"]) for r in docs.collect()}
+    assert stored == [["doc_id", "source", "size", "h"]]
+
+
 def test_pipeline_stages(spark, texts, tmp_path):
     rows = _graded(300, 3)
     frame(spark, [(i, t) for i, t, _ in rows] + [(1000, rows[2][1]), (1001, rows[2][1])]).select("doc_id", "text", "lang", "source", "n_chars").write.parquet(f"{tmp_path}/documents.parquet")
