@@ -47,8 +47,9 @@ def no_index(folder):
     return not {p.name.split("-")[0] for p in folder.iterdir()} & {"tokens", "lengths", "postings"}
 
 
-def test_idf_sizes_need_no_index(spark, tiny, fresh):
-    equals_twin(spark, tiny, "idf_cumulative_size")
+@pytest.mark.parametrize("name", ["idf_cumulative_size", "dictionary_sentence_grams"])
+def test_no_index_is_stored(spark, tiny, fresh, name):
+    equals_twin(spark, tiny, name)
     assert no_index(fresh)
 
 
@@ -56,7 +57,7 @@ def test_idf_sizes_need_no_index(spark, tiny, fresh):
 @pytest.mark.parametrize("collection", ["sentence_words", "sentence_grams"])
 def test_whole_sets_equal_the_index(spark, odd, fresh, monkeypatch, collection, held):
     monkeypatch.setattr(sets, "HELD_TOKENS", held)
-    whole, ix = sets.Sets(tables.BAGS[collection](spark, odd)), index.build(tables.COLLECTIONS[collection](spark, odd), store=True)
+    whole, ix = sets.Sets(tables.BAGS[collection](spark, odd), cut=collection == "sentence_grams"), index.build(tables.COLLECTIONS[collection](spark, odd), store=True)
     assert rows(whole.dictionary) == rows(ix.dictionary)
     assert whole.fits == (held > 7)
     if whole.fits:
