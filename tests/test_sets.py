@@ -47,7 +47,7 @@ def no_index(folder):
     return not {p.name.split("-")[0] for p in folder.iterdir()} & {"tokens", "lengths", "postings"}
 
 
-@pytest.mark.parametrize("name", ["idf_cumulative_size", "list_skip_estimate", "dictionary_sentence_grams"])
+@pytest.mark.parametrize("name", ["idf_cumulative_size", "list_skip_estimate", "two_rate_membership", "dictionary_sentence_grams"])
 def test_no_index_is_stored(spark, tiny, fresh, name):
     equals_twin(spark, tiny, name)
     assert no_index(fresh)
