@@ -10,6 +10,8 @@ from setsel.functions import tokens
 from setsel.operators import index, sets, weights
 from setsel.sources import scratch, tables
 
+SMALL = "/root/testdata/sf0.01"
+
 
 def rows(df):
     return sorted(map(tuple, df.collect()), key=repr)
@@ -53,6 +55,11 @@ def test_no_index_is_stored(spark, tiny, fresh, name):
     assert no_index(fresh)
 
 
+def test_the_protocol_needs_no_index(spark, fresh):
+    equals_twin(spark, SMALL, "protocol_errors")
+    assert no_index(fresh)
+
+
 @pytest.mark.parametrize("held", [sets.HELD_TOKENS, 7, 0])
 @pytest.mark.parametrize("collection", ["sentence_words", "sentence_grams"])
 def test_whole_sets_equal_the_index(spark, odd, fresh, monkeypatch, collection, held):
